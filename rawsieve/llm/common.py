@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -11,10 +12,14 @@ from pyspark.sql import functions as F
 #: Word separators of the contracts: space and \x09-\x0D. Fixed values.
 SEPARATORS = " \t\n\x0b\x0c\r"
 WORD_PATTERN = r"[^\x20\x09-\x0D]+"
+ROOT = str(Path(__file__).resolve().parents[2])
 SEPARATOR_PATTERN = r"[\x20\x09-\x0D]+"
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """One of the given tables. Python workers get this checkout on their path, where the driver did not set it."""
+    known = spark.sparkContext.environment
+    known["PYTHONPATH"] = ":".join(dict.fromkeys([*filter(None, known.get("PYTHONPATH", "").split(":")), ROOT]))
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 

@@ -16,8 +16,8 @@ import math
 import zlib
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
+import pyarrow.compute
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -81,14 +81,17 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY, group_pieces: int = GROUP_
     # the deal is a hash of whole rows: the same on a retried task, and free of order and of hot keys
     dealt = pieces.withColumn("_group", F.pmod(F.xxhash64("doc_id", "start", "ids_crc32", F.lit(5)), F.lit(groups)).cast("long"))
 
-    def fill(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values(["doc_id", "start", "ids_crc32"], kind="stable")
-        bins, offsets = first_fit_decreasing(pdf["length"].to_numpy(), capacity)
-        return pdf.assign(sequence_id=pdf["_group"].to_numpy() * (1 << 24) + bins, offset=offsets).drop(columns="_group")
+    def fill(rows: pa.Table) -> pa.Table:
+        rows = rows.combine_chunks()
+        order = pa.compute.sort_indices(rows, [("doc_id", "ascending"), ("start", "ascending"), ("ids_crc32", "ascending")])
+        rows = rows.take(order)
+        bins, offsets = first_fit_decreasing(rows["length"].to_numpy(), capacity)
+        rows = rows.append_column("sequence_id", pa.array(rows["_group"].to_numpy() * (1 << 24) + bins))
+        return rows.append_column("offset", pa.array(offsets)).drop_columns(["_group"])
 
     cols = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
     names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "_group"]
-    return dealt.select(*names).groupBy("_group").applyInPandas(fill, cols)
+    return dealt.select(*names).groupBy("_group").applyInArrow(fill, cols)
 
 
 def packed(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, group_pieces: int = GROUP_PIECES) -> DataFrame:

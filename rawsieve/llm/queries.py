@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import language, mixing, packing, quality, sharding, telephony, token_counts
+from . import chaining, language, minhash, mixing, packing, quality, runlength, sharding, telephony, token_counts
 from .common import scratch, table
 
 
@@ -27,12 +27,21 @@ def op2_telephony(spark: SparkSession, sf_dir: str) -> DataFrame:
     return telephony.decode_media(telephony.store_media(table(spark, sf_dir, "documents")))
 
 
+def op3_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two-word shingles, as the query's contract fixes them."""
+    return minhash.link(table(spark, sf_dir, "documents"), k=2, percent=80)
+
+
 def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     n = token_counts.cached_counts(docs, tokenizer_path("byte_bpe_50k.json"), scratch(spark, "token-cache"))
     return n.select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > 1024).alias("over_limit"))
 
 
+def op5_chaining(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chaining.shared_passages(table(spark, sf_dir, "documents"))
+
+
 def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source")
     return quality.judge(docs).select(
@@ -40,6 +49,10 @@ def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
         F.col("_kept").alias("kept"))
 
 
+def op7_runlength(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return runlength.remove_repeats(table(spark, sf_dir, "documents"))
+
+
 def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.packed(table(spark, sf_dir, "documents"), tokenizer_path("word_bpe_49k.json"))
 
@@ -57,5 +70,5 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return d.select("doc_id", F.col("_size").alias("size"), "source_size", "target", (F.col("_copies") * F.col("_size")).alias("taken"))
 
 
-QUERIES = {f.__name__: f for f in (op1_language_id, op2_telephony, op4_token_counts, op6_quality, op8_packing, op9_sharding, op10_mixing)}
+QUERIES = {f.__name__: f for f in (op1_language_id, op2_telephony, op3_minhash, op4_token_counts, op5_chaining, op6_quality, op7_runlength, op8_packing, op9_sharding, op10_mixing)}
 ORACLES: dict[str, str] = {}
