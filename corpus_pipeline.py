@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from rawsieve.llm import chaining, minhash, mixing, packing, quality
-from rawsieve.llm.common import materialise, table
+from rawsieve.llm.common import materialise, reach, table
 from rawsieve.llm.queries import tokenizer_path
 
 
@@ -26,6 +26,7 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of similarity 0.8 on five-word shingles: the least id."""
+    reach(spark)
     kept = minhash.link(docs).where("kept").select(F.col("doc_id").alias("_kept_id")).distinct()
     rows = docs.join(kept, F.col("doc_id").eqNullSafe(F.col("_kept_id")), "left_semi")
     once = Window.partitionBy("doc_id", F.xxhash64("text")).orderBy(F.lit(1))
@@ -34,6 +35,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def shared_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Cut passages that a document of lesser id holds too; drop documents of which nothing is left."""
+    reach(spark)
     cut = chaining.without_passages(docs, chaining.shared_passages(docs))
     cut = cut.where(~F.col("_cut") | (F.btrim(F.col("text"), F.lit(" \t\n\x0b\x0c\r")) != ""))
     if "n_chars" in docs.columns:
@@ -44,12 +46,14 @@ def shared_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def mixed_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each document as many times as its source's target weight asks for."""
+    reach(spark)
     drawn = mixing.mix(docs, carry=docs.columns).where("_copies > 0")
     return drawn.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies").cast("int")))).select(*docs.columns)
 
 
 def packed_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of sequences of at most 2048 tokens."""
+    reach(spark)
     return packing.packed(docs, tokenizer_path("word_bpe_49k.json"))
 
 

@@ -16,10 +16,14 @@ ROOT = str(Path(__file__).resolve().parents[2])
 SEPARATOR_PATTERN = r"[\x20\x09-\x0D]+"
 
 
-def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """One of the given tables. Python workers get this checkout on their path, where the driver did not set it."""
+def reach(spark: SparkSession) -> None:
+    """Python workers get this checkout on their path, where the driver did not set it."""
     known = spark.sparkContext.environment
     known["PYTHONPATH"] = ":".join(dict.fromkeys([*filter(None, known.get("PYTHONPATH", "").split(":")), ROOT]))
+
+
+def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    reach(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
