@@ -23,8 +23,8 @@ from .common import SEPARATOR_PATTERN, SEPARATORS, WORD_PATTERN, materialise
 #: Measure -> (fence below, fence above, least spread). Ratios are per mille, word length is in hundredths.
 MEASURES = {
     "symbol_rate": (False, True, 10),
-    "dup_line_rate": (False, True, 60),
-    "repeat_rate": (False, True, 60),
+    "dup_line_rate": (False, True, 100),
+    "repeat_rate": (False, True, 80),
     "word_length": (True, True, 40),
 }
 SPREAD = 4
