@@ -2,14 +2,23 @@
 
 from __future__ import annotations
 
+from pyspark.sql import functions as F
+
+from . import workloads
+from .operators.engine import raw_scan
+from .plans.predicates import P
+from .sources import encode
+
 
 def flagship(spark, sf_dir):
-    raise NotImplementedError
+    pred = P.eq("event_type", "purchase") & P.eq("user_id", 8)
+    rows = raw_scan(spark, encode.raw(spark, sf_dir, "events"), "json", pred, encode.EVENTS, columns=["event_id", "user_id", "event_type"])
+    return rows.agg(F.count("*").alias("n"))
 
 
 def queries():
-    return {}
+    return {"flagship": flagship} | workloads.WORKLOADS
 
 
 def oracle_sql():
-    return {}
+    return {"flagship": "SELECT count(*) AS n FROM events WHERE event_type = 'purchase' AND user_id = 8"} | workloads.ORACLES
