@@ -8,22 +8,22 @@ import struct
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
+from ..schemas import struct as struct_of
 from ..session import local_path, reach, scratch
 
 STAMP = {"timestampFormat": "yyyy-MM-dd HH:mm:ss.SSSSSS", "timestampNTZFormat": "yyyy-MM-dd HH:mm:ss.SSSSSS", "ignoreNullFields": "true"}
 _MADE: dict[tuple, str] = {}
 
-FEED = T.StructType.fromDDL("id bigint, created_at string, text string, source string, user struct<id: bigint, lang: string>, event_type string, "
+FEED = struct_of("id bigint, created_at string, text string, source string, user struct<id: bigint, lang: string>, event_type string, "
                             "value double, k bigint, flags struct<is_big: boolean, is_any: boolean, is_even: boolean>")
-EVENTS = T.StructType.fromDDL("event_id bigint, ts string, user_id bigint, event_type string, value double, props struct<k: bigint>")
-ACCOUNT = T.StructType.fromDDL(
+EVENTS = struct_of("event_id bigint, ts string, user_id bigint, event_type string, value double, props struct<k: bigint>")
+ACCOUNT = struct_of(
     "c_custkey bigint, name string, segment string, nation struct<key: int, name: string, region: string>, "
     "flags struct<vip: struct<banner: string>, debt: struct<since: string>, audit: struct<note: string>, big: struct<support: boolean>>, "
     "orders array<struct<key: bigint, total: double, day: string, priority: string, lines: array<struct<part: bigint, qty: double, flag: string, status: string>>>>")
-PAGE = T.StructType.fromDDL("page_id bigint, http struct<get: struct<url: string, body: string>>")
-DOC = T.StructType.fromDDL("doc_id bigint, text string, lang string, source string")
+PAGE = struct_of("page_id bigint, http struct<get: struct<url: string, body: string>>")
+DOC = struct_of("doc_id bigint, text string, lang string, source string")
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -14,6 +14,7 @@ from ..operators import parse
 from ..operators.adaptive import Drift, Ewma
 from ..plans.planner import plan_cascade
 from ..plans.predicates import Pred
+from ..schemas import struct as struct_of
 from ..session import scratch
 
 
@@ -69,13 +70,13 @@ def drain(stream: DataFrame, mode: str = "append") -> DataFrame:
     return spark.table(name)
 
 
-EVENT = T.StructType.fromDDL("event_id bigint, ts timestamp, user_id bigint, event_type string, value double, props string")
+EVENT = struct_of("event_id bigint, ts timestamp, user_id bigint, event_type string, value double, props string")
 
 
 def events_stream(spark: SparkSession, path: str, files_per_batch: int = 2) -> DataFrame:
     """The raw events as a typed stream."""
     raw = lines_stream(spark, path, files_per_batch)
-    schema = T.StructType.fromDDL("event_id bigint, ts timestamp, user_id bigint, event_type string, value double")
+    schema = struct_of("event_id bigint, ts timestamp, user_id bigint, event_type string, value double")
     return raw.select(F.inline(F.array(F.from_json("raw", schema, parse.JSON_OPTIONS))))
 
 

@@ -18,6 +18,7 @@ from .plans.cost import Choice, Costs
 from .plans.planner import plan_cascade
 from .plans.predicates import P, Pred
 from .plans.sampling import draw, read_lines
+from .schemas import struct as struct_of
 from .sources import encode
 from .sources.binary import PACKET  # noqa: F401  (schema of packet rows)
 from .sources.columns import scan_columns
@@ -127,7 +128,7 @@ FLAT = {
     "lineitem": "l_orderkey bigint, l_partkey bigint, l_suppkey bigint, l_linenumber int, l_quantity double, l_extendedprice double, l_discount double, l_tax double, l_returnflag string, l_linestatus string, l_shipdate timestamp",
     "part": "p_partkey bigint, p_name string, p_brand string, p_type string, p_size int, p_retailprice double",
 }
-_SCHEMAS = {k: T.StructType.fromDDL(v) for k, v in FLAT.items()}
+_SCHEMAS = {k: struct_of(v) for k, v in FLAT.items()}
 
 
 def flat(spark, sf_dir, table, pred, columns, options=O):
