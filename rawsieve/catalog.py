@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from . import workloads
+from . import methods, workloads
 from .operators.engine import raw_scan
 from .plans.predicates import P
 from .sources import encode
@@ -17,8 +17,8 @@ def flagship(spark, sf_dir):
 
 
 def queries():
-    return {"flagship": flagship} | workloads.WORKLOADS
+    return {"flagship": flagship} | workloads.WORKLOADS | methods.QUERIES
 
 
 def oracle_sql():
-    return {"flagship": "SELECT count(*) AS n FROM events WHERE event_type = 'purchase' AND user_id = 8"} | workloads.ORACLES
+    return {"flagship": "SELECT count(*) AS n FROM events WHERE event_type = 'purchase' AND user_id = 8"} | workloads.ORACLES | methods.ORACLES

@@ -40,11 +40,11 @@ def scan(buffer: bytes, locator: Locator, tree, first: int, last: int) -> Iterat
         return
     if tree == PARSE or tree.on_fail != DISCARD:
         # nothing to search ahead for: each record goes through the cascade
-        pos = first
-        while pos < last and (b := locator.at(pos)) is not None:
+        at = first
+        while at < last and (b := locator.next_record(at)) is not None:
             if bytes_test(tree, buffer[b[0]:b[1]]):
                 yield b
-            pos = b[1]
+            at = b[1]
         return
     needle, pos = tree.filter.needle, first
     while (hit := buffer.find(needle, pos, last)) >= 0:
