@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from . import methods, workloads
+from .operators import relational
 from .operators.engine import raw_scan
 from .plans.predicates import P
 from .sources import encode
@@ -17,8 +18,8 @@ def flagship(spark, sf_dir):
 
 
 def queries():
-    return {"flagship": flagship} | workloads.WORKLOADS | methods.QUERIES
+    return {"flagship": flagship} | workloads.WORKLOADS | methods.QUERIES | relational.QUERIES
 
 
 def oracle_sql():
-    return {"flagship": "SELECT count(*) AS n FROM events WHERE event_type = 'purchase' AND user_id = 8"} | workloads.ORACLES | methods.ORACLES
+    return {"flagship": "SELECT count(*) AS n FROM events WHERE event_type = 'purchase' AND user_id = 8"} | workloads.ORACLES | methods.ORACLES | relational.ORACLES
