@@ -21,8 +21,9 @@ import pyarrow.compute
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import kernels
 from .common import materialise
-from .token_counts import encoder
+from .token_counts import PART, encoder
 
 CAPACITY, END_ID, GROUP_PIECES = 2048, 1, 4096
 
@@ -59,8 +60,7 @@ def cut(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY) -> DataFrame:
         tokens = encoder(tokenizer, False)
         end = np.array([END_ID], "<u4").tobytes()
         for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                part = batch.slice(at, 256)
+            for part in kernels.pieces(batch, "text", PART):
                 cols = [[] for _ in range(5)]
                 for key, ids in zip(part.column("doc_id").to_pylist(), tokens.ids(part.column("text").to_pylist()), strict=True):
                     ids += end

@@ -26,13 +26,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import kernels
 from .common import materialise, table_exists
 
 #: A blank beside other white space: where the word cache below may not cut.
 _UNEVEN = re.compile(r" \s|\s ")
 _ODD = re.compile("[\x1c-\x1f]")  # Python splits there, the tokenizer does not
-CACHE_ENTRIES = 1_000_000
+_WIDE = re.compile("[^\x00-\xff]")
+_SIGNS = frozenset(".,;:!?|()-\"")  # none of them begins a contraction
+CACHE_ENTRIES = 600_000
 JOINT = 8192  #: pieces encoded in one call
+PART = 6 << 20  #: bytes of text handled at once
 
 
 def tokenizer_version(path: str) -> str:
@@ -49,6 +53,10 @@ def tokenizer_version(path: str) -> str:
     return h.hexdigest()
 
 
+#: Letters of Latin-1 only: one word to the tokenizer, unchanged by normalisation but for its case.
+_plain = re.compile("[A-Za-z\xaa\xb5\xba\xc0-\xd6\xd8-\xf6\xf8-\xff]+").fullmatch
+
+
 class Encoder:
     """Counts and ids as the library for the file gives them, without added tokens.
 
@@ -59,7 +67,7 @@ class Encoder:
     """
 
     def __init__(self, path: str, counting: bool):
-        self.cut, self.known, self.counting = None, {}, counting
+        self.cut, self.known, self.older, self.counting = None, {}, {}, counting
         if path.endswith(".model"):
             import sentencepiece
 
@@ -89,21 +97,37 @@ class Encoder:
 
     def split(self, text: str) -> list[str]:
         if self.cut == "space":
-            return [text] if _ODD.search(text) else text.split()
+            if _ODD.search(text):
+                return [text]
+            # of Latin-1 texts without marks of special tokens only the small letters count
+            return text.lower().split() if "<|" not in text and (text.isascii() or not _WIDE.search(text)) else text.split()
         if self.cut == "blank" and not _UNEVEN.search(text):
             first, *rest = text.split(" ")
             return [first, *[" " + w for w in rest]] if not text.endswith(" ") else [text]
         return [text]
 
     def learn(self, words: set[str]) -> dict:
-        known = self.known
+        known, old = self.known, self.older
         new = words - known.keys()
-        if len(known) + len(new) > CACHE_ENTRIES:
-            self.known = known = {w: known[w] for w in words if w in known}
+        if len(known) + len(new) > CACHE_ENTRIES:  # two generations: what is asked for again moves on
+            self.older = old = known
+            self.known = known = {w: old[w] for w in words if w in old}
+        if old:
+            again = new & old.keys()
+            known.update(zip(again, map(old.__getitem__, again), strict=True))
+            new -= again
+        ended = {}
         if self.cut == "blank":
             joint = [w for w in new if w[:1] == " "]
+        elif self.cut == "space":
+            joint = [w for w in new if _plain(w)]
+            # letters and one closing sign are two words to the tokenizer
+            ended = {w: (w[:-1], w[-1]) for w in new.difference(joint) if w[-1] in _SIGNS and len(w) > 1 and _plain(w[:-1])}
+            stems = {x for pair in ended.values() for x in pair} - known.keys()
+            joint = list(stems.difference(_SIGNS).union(joint))
+            new = new.difference(ended).union(stems)
         else:
-            joint = [w for w in new if w.isascii() and w.isalpha()] if self.cut else []
+            joint = []
         rest = list(new.difference(joint)) if joint else list(new)
         for at in range(0, len(joint), JOINT):
             part = joint[at:at + JOINT]
@@ -124,6 +148,8 @@ class Encoder:
         for at in range(0, len(rest), JOINT):
             part = rest[at:at + JOINT]
             known.update(zip(part, [len(x) if self.counting else np.array(x, np.uint32).tobytes() for x in self.batch(part)], strict=True))
+        for w, (stem, sign) in ended.items():
+            known[w] = known[stem] + known[sign]
         return known
 
     def packed(self, texts: list[str]) -> list[list]:
@@ -155,11 +181,9 @@ def count_misses(misses: DataFrame, path: str) -> DataFrame:
     def run(batches):
         tokens = encoder(path, True)
         for batch in batches:
-            texts = batch.column("text")
-            for at in range(0, batch.num_rows, 256):
-                part = texts.slice(at, 256).to_pylist()
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column("digest").slice(at, 256), pa.array(tokens.counts(part), pa.int64())], ["digest", "n_tokens"])
+            for part in kernels.pieces(batch, "text", PART):
+                counts = tokens.counts(part.column("text").to_pylist())
+                yield pa.RecordBatch.from_arrays([part.column("digest"), pa.array(counts, pa.int64())], ["digest", "n_tokens"])
 
     return misses.mapInArrow(run, "digest binary, n_tokens long")
 
