@@ -157,8 +157,9 @@ def candidates(simple, fmt: str, options: Options = Options()) -> list[RawFilter
         if options.anchored and seen == values[0] and not isinstance(simple.value, str):
             found.append(KeyValue(values[0], values[0], key=leaf, anchored=True))
         elif len(seen) >= 4:
-            found += [KeyValue(w, values[0], key=leaf) for w in T.windows(seen, 4)]
-        elif seen and len(values[0]) == len(seen):
+            # a pattern is text: windows that split a code point stay with the substring search
+            found += [KeyValue(w, values[0], key=leaf) for w in T.windows(seen, 4) if _text(w) is not None]
+        elif seen and len(values[0]) == len(seen) and _text(seen) is not None:
             found.append(KeyValue(seen, values[0], key=leaf))
     return list(dict.fromkeys(f for f in found if f.needle))
 

@@ -37,6 +37,7 @@ class BitMatrix:
 
 def fill(records: list[bytes], filters) -> BitMatrix:
     """Evaluate every filter on every record, in Arrow kernels."""
+    import numpy as np
     import pyarrow as pa
 
     try:
@@ -45,9 +46,9 @@ def fill(records: list[bytes], filters) -> BitMatrix:
         column = None
     rows = {}
     for f in filters:
-        hits = f.arrow(column).to_pylist() if column is not None else [f.bytes(r) for r in records]
-        mask = 0
-        for j, hit in enumerate(hits):
-            mask |= bool(hit) << j
-        rows[f] = mask
+        if column is not None:
+            hits = f.arrow(column).to_numpy(zero_copy_only=False).astype(bool)
+        else:
+            hits = np.fromiter((f.bytes(r) for r in records), bool, len(records))
+        rows[f] = int.from_bytes(np.packbits(hits, bitorder="little").tobytes(), "little")
     return BitMatrix(rows, len(records))
