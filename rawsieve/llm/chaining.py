@@ -29,10 +29,10 @@ from . import kernels
 from .common import materialise
 from .kernels import U64
 
-K, WINDOW = 5, 16
+K, WINDOW = 5, 12
 LEAST_WORDS, PERCENT = 50, 80
 GAP_COST, MISMATCH = 0.05, 4
-PART = 4 << 20
+PART = 1 << 20
 
 
 def seeds(raw: np.ndarray, offs: np.ndarray, k: int = K, window: int = WINDOW):
@@ -61,8 +61,18 @@ def seeds(raw: np.ndarray, offs: np.ndarray, k: int = K, window: int = WINDOW):
         least = np.minimum.reduceat(np.append(x, U64(2**64 - 1)), np.stack([a, b], 1).reshape(-1))[::2]
         at = np.concatenate([at, (least & low).astype(np.int64)])
     at = np.unique(at)
-    row = words.row[at]
-    return row, at - words.first[row], h[at]
+    row, h = words.row[at], h[at]
+    # the n-th time a row holds a shingle is a seed of its own: periodic text then chains with periodic text,
+    # and no seed has more rows than there are documents
+    order = np.lexsort((at, h, row))
+    same = np.zeros(len(at), bool)
+    same[1:] = (h[order][1:] == h[order][:-1]) & (row[order][1:] == row[order][:-1])
+    place = np.arange(len(at))
+    nth = np.empty(len(at), np.int64)
+    nth[order] = place - np.maximum.accumulate(np.where(same, 0, place))
+    again = nth > 0
+    h[again] = kernels.mix(h[again] + nth[again].astype(U64) * U64(0xD6E8FEB86659FD93))
+    return row, at - words.first[row], h
 
 
 def chains(x: np.ndarray, y: np.ndarray, weight: int = K, gap: float = GAP_COST) -> list[np.ndarray]:
@@ -168,6 +178,7 @@ def _known(docs: DataFrame) -> DataFrame:
 
 def _seed_rows(docs: DataFrame, k: int, window: int) -> DataFrame:
     def run(batches):
+        kernels.release()
         for batch in batches:
             for part in kernels.pieces(batch, "text", PART):
                 row, at, h = seeds(*kernels.buffers(part.column("text")), k, window)
@@ -202,6 +213,7 @@ def _chain_rows(pairs: DataFrame, k: int, least: int) -> DataFrame:
 
 def _word_rows(docs: DataFrame) -> DataFrame:
     def run(batches):
+        kernels.release()
         for batch in batches:
             for part in kernels.pieces(batch, "text", PART):
                 words = kernels.Words(*kernels.buffers(part.column("text")))
@@ -241,6 +253,7 @@ def shared_passages(docs: DataFrame, k: int = K, window: int = WINDOW, least: in
     known = _known(docs)
     found = _seed_rows(known, k, window)
     first = found.groupBy("h").agg(F.min(F.struct("doc_id", "at")).alias("o"), F.max("doc_id").alias("_last")).where("o.doc_id < _last").select(F.col("h").alias("_h"), "o")
+    first = materialise(first, "owners")  # plain exchanges below: a hot seed can be split
     hits = found.join(first, F.col("h") == F.col("_h")).where("doc_id <> o.doc_id")
     pairs = hits.groupBy("doc_id", F.col("o.doc_id").alias("other_id")).agg(F.collect_set(F.struct(F.col("at").alias("x"), F.col("o.at").alias("y"))).alias("m")).where(F.size("m") > 1)
     chained = materialise(_chain_rows(pairs, k, least), "chains")
@@ -260,6 +273,7 @@ def without_passages(docs: DataFrame, found: DataFrame, text: str = "text") -> D
     place = names.index(text)
 
     def run(batches):
+        kernels.release()
         for batch in batches:
             for part in kernels.pieces(batch, text, PART):
                 raw, offs = kernels.buffers(part.column(text))

@@ -8,6 +8,15 @@ import pyarrow as pa
 U64 = np.uint64
 
 
+#: Called by kernels that need memory, to free what other operators hold in a reused Python worker.
+HELD: list = []
+
+
+def release() -> None:
+    for free in HELD:
+        free()
+
+
 def mix(x: np.ndarray) -> np.ndarray:
     """A 64-bit finaliser (multiply and xor-shift)."""
     x = x.astype(U64, copy=True)
