@@ -41,7 +41,7 @@ from .kernels import U64
 
 LENGTH, GRAM, CORE = 400, 200, 361
 CORE_PIECES, BLOCK = 1024, 1 << 20
-SEGMENT = 1 << 22
+SEGMENT = 1 << 21
 _B2, _I2 = 0xD1342543DE82EF95, pow(0xD1342543DE82EF95, -1, 1 << 64)
 
 
@@ -209,24 +209,45 @@ def _with_id(docs: DataFrame) -> DataFrame:
 
 
 def _anchors(docs: DataFrame, length: int, gram: int) -> DataFrame:
+    """Stretches of each document. Those that a document holds several times (periodic text) are one row of weight
+    ``w``; the others are known repeats at once and come as merged spans without an anchor."""
     def run(batches):
+        kernels.release()
         for batch in batches:
             for part in kernels.pieces(batch, "text", SEGMENT // 2):
                 raw, offs = kernels.buffers(part.column("text"))
                 row, h, sh, first, size, at = stretches(raw, offs, length, gram)
-                take = pa.array(row)
+                order = np.lexsort((first, size, sh, h, row))
+                row, h, sh, first, size, at = (c[order] for c in (row, h, sh, first, size, at))
+                again = np.zeros(len(row), bool)
+                again[1:] = (row[1:] == row[:-1]) & (h[1:] == h[:-1]) & (sh[1:] == sh[:-1]) & (size[1:] == size[:-1])
+                one = np.flatnonzero(~again)
+                weight = np.diff(np.append(one, len(row)))
+                base = offs[row[again]] + row[again] + first[again]  # a gap of one keeps rows apart
+                s, e = kernels.merged(base, base + size[again])
+                r = np.searchsorted(offs[:-1] + np.arange(len(offs) - 1), s, "right") - 1
+                rows = np.concatenate([row[one], r])
+                known = np.arange(len(rows)) >= len(one)
+                take = pa.array(rows)
+                place = np.concatenate([first[one], s - offs[r] - r]).astype(np.int32)
+                hashes = [pa.array(np.concatenate([x[one], np.zeros(len(s), U64)]).view(np.int64), mask=known) for x in (h, sh)]
                 yield pa.RecordBatch.from_arrays(
-                    [part.column("doc_id").take(take), part.column("th").take(take), pa.array(h.view(np.int64)), pa.array(sh.view(np.int64)),
-                     pa.array(first.astype(np.int32)), pa.array(size.astype(np.int32)), pa.array(at.astype(np.int32))],
-                    ["doc_id", "th", "h", "sh", "first", "size", "at"])
+                    [part.column("doc_id").take(take), part.column("th").take(take), *hashes, pa.array(place), pa.array(np.concatenate([size[one], e - s]).astype(np.int32)),
+                     pa.array(np.concatenate([at[one], np.zeros(len(s), np.int64)]).astype(np.int32)), pa.array(np.concatenate([weight, np.full(len(s), 2)]).astype(np.int32))],
+                    ["doc_id", "th", "h", "sh", "first", "size", "at", "w"])
 
-    return docs.mapInArrow(run, f"{_ID}, h long, sh long, first int, size int, at int")
+    return docs.mapInArrow(run, f"{_ID}, h long, sh long, first int, size int, at int, w int")
 
 
 def _repeats(rows: DataFrame, key: str) -> DataFrame:
-    """Rows whose key occurs again, with whether all of its occurrences have one content."""
-    n = rows.groupBy(key).agg(F.count("*").alias("_n"), F.min("sh").alias("_lo"), F.max("sh").alias("_hi")).where("_n > 1")
-    return rows.join(n.select(F.col(key).alias("_k"), (F.col("_lo") == F.col("_hi")).alias("same")), F.col(key) == F.col("_k")).drop("_k")
+    """Rows whose key occurs again, with whether all of its occurrences have one content.
+
+    The counts are written before they are joined: with plain exchanges on both
+    sides, adaptive execution can split a hot key.
+    """
+    n = rows.where(F.col(key).isNotNull()).groupBy(key).agg(F.sum("w").alias("_n"), F.min("sh").alias("_lo"), F.max("sh").alias("_hi")).where("_n > 1")
+    n = materialise(n.select(F.col(key).alias("_k"), (F.col("_lo") == F.col("_hi")).alias("same")), "counts")
+    return rows.join(n, F.col(key) == F.col("_k")).drop("_k")
 
 
 def _by_document(rows: DataFrame, fields: list[str]) -> DataFrame:
@@ -238,6 +259,7 @@ def _cores(docs: DataFrame, length: int, core: int) -> DataFrame:
     wide = length - core + 1  # strings of a piece
 
     def run(batches):
+        kernels.release()
         for batch in batches:
             for part in kernels.pieces(batch, "text", SEGMENT):
                 raw, offs = kernels.buffers(part.column("text"))
@@ -266,12 +288,13 @@ def _cores(docs: DataFrame, length: int, core: int) -> DataFrame:
                      pa.array(begin.astype(np.int32)), pa.array((end - begin).astype(np.int32))],
                     ["doc_id", "th", "key", "sh", "first", "size"])
 
-    return docs.mapInArrow(run, f"{_ID}, key long, sh long, first int, size int")
+    return docs.mapInArrow(run, f"{_ID}, key long, sh long, first int, size int").withColumn("w", F.lit(1))
 
 
 def _pieces_of(docs: DataFrame) -> DataFrame:
     """The bytes of the listed spans, a row each."""
     def run(batches):
+        kernels.release()
         for batch in batches:
             for part in kernels.pieces(batch, "text", SEGMENT):
                 raw, offs = kernels.buffers(part.column("text"))
@@ -361,8 +384,11 @@ def _counted(pieces: DataFrame, length: int) -> DataFrame:
 def repeat_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, core: int = CORE, core_pieces: int = CORE_PIECES) -> DataFrame:
     """(doc_id, th, first, size): spans of bytes that long repeats cover; they may overlap."""
     known = _with_id(docs)
-    j = materialise(_repeats(_anchors(known, length, gram), "h"), "anchors")
+    anchors = materialise(_anchors(known, length, gram), "stretches")
+    sure = anchors.where("h is null").withColumn("same", F.lit(True))
+    j = materialise(_repeats(anchors.where("h is not null"), "h").unionByName(sure), "anchors")
     spans = j.where("same").select("doc_id", "th", "first", "size")
+    spans = spans.union(j.where("not same and w > 1").select("doc_id", "th", "first", "size"))
     open_docs = _by_document(j.where("not same"), ["first", "size", "at"]).withColumnRenamed("doc_id", "_d").withColumnRenamed("th", "_t")
     joined = known.join(open_docs, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("th") == F.col("_t"))).select("doc_id", "th", "text", "spans")
     cores = materialise(_repeats(_cores(joined, length, core), "key"), "cores")
@@ -388,6 +414,7 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, **options) -> DataFram
     rows = known.join(spans, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("th") == F.col("_t")), "left").select("doc_id", "text", "spans")
 
     def run(batches):
+        kernels.release()
         for batch in batches:
             for part in kernels.pieces(batch, "text", SEGMENT):
                 raw, offs = kernels.buffers(part.column("text"))
