@@ -21,7 +21,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import SEPARATOR_PATTERN, SEPARATORS, gapless, materialise, task_count
+from .common import SEPARATOR_PATTERN, SEPARATORS, gapless, materialise
 
 WEIGHTS = (3, 1, 2)
 SHARE, CEILING, SEED = 1.5, 2.0, 17
@@ -54,14 +54,20 @@ def offset(source: Column, seed: int = SEED) -> Column:
 
 
 def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", weights=WEIGHTS,
-        share: float = SHARE, ceiling: float = CEILING, seed: int = SEED, carry: list[str] | None = None) -> DataFrame:
-    """key, _size, source_size, target and _copies of every document, with the columns ``carry``."""
+        share: float = SHARE, ceiling: float = CEILING, seed: int = SEED, carry: list[str] | None = None,
+        slices: int = 256) -> DataFrame:
+    """key, _size, source_size, target and _copies of every document, with the columns ``carry``.
+
+    ``slices`` deals documents of one size band into so many ranked parts; it is
+    part of the order, so it is fixed by the caller and not by the cluster.
+    Without ``carry`` the sizes are written once; with it words are counted again
+    in each of three passes, so that no copy of the texts is written.
+    """
     carry = [c for c in (carry or []) if c != key]
     d = docs.select(key, *carry, F.col(source).alias("_source"), word_count(F.col(text)).alias("_size"))
-    d = materialise(d, "mix")
+    d = d if carry else materialise(d, "mix")
     sizes = d.groupBy(F.col("_source").alias("source")).agg(F.sum("_size").alias("source_size"))
     shares = targets(sizes, weights, share, ceiling).withColumnRenamed("source", "_t_source")
-    slices = max(64, min(4096, task_count(docs)))
     digest = F.md5(F.coalesce(F.col(key).cast("string"), F.lit("\x00")))
     d = d.withColumn("_h", digest)
     # cells in order of size: 8 to an octave, each dealt into slices of the key's digest

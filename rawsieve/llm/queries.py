@@ -71,4 +71,20 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (op1_language_id, op2_telephony, op3_minhash, op4_token_counts, op5_chaining, op6_quality, op7_runlength, op8_packing, op9_sharding, op10_mixing)}
-ORACLES: dict[str, str] = {}
+_MIXED = r"""
+WITH d AS (SELECT doc_id, source, len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))::BIGINT AS size, md5(coalesce(doc_id::VARCHAR, chr(0))) AS h FROM documents),
+s AS (SELECT source, sum(size)::BIGINT AS source_size FROM d GROUP BY 1),
+w AS (SELECT *, [3, 1, 2][((row_number() OVER (ORDER BY source NULLS LAST) - 1) % 3) + 1]::DOUBLE AS w, 2.0 * source_size AS cap FROM s),
+l AS (SELECT *, (1.5 * sum(source_size) OVER () - coalesce(sum(cap) OVER (ORDER BY cap / w, source NULLS LAST ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0))
+           / sum(w) OVER (ORDER BY cap / w, source NULLS LAST ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS t,
+           row_number() OVER (ORDER BY cap / w, source NULLS LAST) AS k FROM w),
+f AS (SELECT k AS fk, t AS ft FROM l WHERE cap > t * w ORDER BY k LIMIT 1),
+g AS (SELECT source, source_size, CASE WHEN fk IS NULL OR k < fk THEN cap ELSE ft * w END AS target,
+      ('0x' || substr(md5('17:' || coalesce(source, chr(0))), 1, 12))::UBIGINT::DOUBLE / 281474976710656.0 AS u FROM l LEFT JOIN f ON true),
+b AS (SELECT *, CASE WHEN size < 8 THEN size ELSE 8 * (length(bin(size)) - 4) + (size >> (length(bin(size)) - 4)::BIGINT) END AS band,
+      floor(('0x' || substr(h, 1, 8))::UBIGINT::DOUBLE / 4294967296.0 * 256) AS slice FROM d),
+p AS (SELECT *, row_number() OVER (PARTITION BY source ORDER BY band, slice, size, h, doc_id) - 1 AS place FROM b)
+SELECT doc_id, size, source_size, target, CASE WHEN source_size > 0 THEN least(2, floor(target / source_size * (place + 1) + u) - floor(target / source_size * place + u))::BIGINT * size ELSE 0 END AS taken
+FROM p JOIN g ON p.source IS NOT DISTINCT FROM g.source
+"""
+ORACLES: dict[str, str] = {"op10_mixing": _MIXED}
