@@ -87,4 +87,29 @@ p AS (SELECT *, row_number() OVER (PARTITION BY source ORDER BY band, slice, siz
 SELECT doc_id, size, source_size, target, CASE WHEN source_size > 0 THEN least(2, floor(target / source_size * (place + 1) + u) - floor(target / source_size * place + u))::BIGINT * size ELSE 0 END AS taken
 FROM p JOIN g ON p.source IS NOT DISTINCT FROM g.source
 """
-ORACLES: dict[str, str] = {"op10_mixing": _MIXED}
+_LEAST = ", ".join(f"('{m}', {str(low).lower()}, {least})" for m, (low, _, least) in quality.MEASURES.items())
+_JUDGED = rf"""
+WITH d AS (SELECT doc_id, lang, source, coalesce(text, '') AS t, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+g AS (SELECT doc_id, i, w[i] || ' ' || w[i + 1] || ' ' || w[i + 2] AS g FROM (SELECT doc_id, w, unnest(range(1, len(w) - 1)) AS i FROM d)),
+h AS (SELECT doc_id, i FROM (SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, g) AS n FROM g) WHERE n > 1),
+r AS (SELECT doc_id, count(DISTINCT j) AS n FROM (SELECT doc_id, unnest([i, i + 1, i + 2]) AS j FROM h) GROUP BY 1),
+l AS (SELECT doc_id, list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')) AS l FROM d),
+c AS (SELECT doc_id, lang, source, len(w)::BIGINT AS n_words, length(array_to_string(w, ''))::BIGINT AS word_chars, len(regexp_extract_all(t, '[#*$%&|<>]'))::BIGINT AS n_symbols,
+      len(l)::BIGINT AS n_lines, (len(l) - len(list_distinct(l)))::BIGINT AS n_dup_lines, coalesce(n, 0)::BIGINT AS n_repeat_words FROM d JOIN l USING (doc_id) LEFT JOIN r USING (doc_id)),
+b AS (SELECT *, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed FROM c),
+m AS (SELECT doc_id, lang, source, base_failed, unnest([
+      {{'m': 'symbol_rate', 'v': coalesce(1000 * n_symbols // nullif(word_chars, 0), 0)}}, {{'m': 'dup_line_rate', 'v': coalesce(1000 * n_dup_lines // nullif(n_lines, 0), 0)}},
+      {{'m': 'repeat_rate', 'v': coalesce(1000 * n_repeat_words // nullif(n_words, 0), 0)}}, {{'m': 'word_length', 'v': coalesce(100 * word_chars // nullif(n_words, 0), 0)}}], recursive := true) FROM b),
+k AS (SELECT *, CASE WHEN v < 32 THEN v ELSE 32 * (length(bin(v)) - 6) + (v >> (length(bin(v)) - 6)::BIGINT) END AS bucket FROM m),
+q AS (SELECT grouping(lang) AS gl, grouping(source) AS gs, lang, source, m, bucket, count(*) AS n FROM k WHERE NOT base_failed GROUP BY GROUPING SETS ((lang, source, m, bucket), (lang, m, bucket), (m, bucket))),
+u AS (SELECT *, sum(n) OVER (PARTITION BY gl, gs, lang, source, m ORDER BY bucket) AS run, sum(n) OVER (PARTITION BY gl, gs, lang, source, m) AS total FROM q),
+e AS (SELECT gl, gs, lang, source, m, max(total) AS total, min(bucket) FILTER (run >= 0.25 * total) AS b1, min(bucket) FILTER (run >= 0.75 * total) AS b3 FROM u GROUP BY 1, 2, 3, 4, 5),
+f AS (SELECT gl, gs, lang, source, m, total, CASE WHEN b1 < 64 THEN b1 ELSE (b1 - 32 * (b1 // 32 - 1)) << (b1 // 32 - 1) END AS q1, CASE WHEN b3 < 64 THEN b3 ELSE (b3 - 32 * (b3 // 32 - 1)) << (b3 // 32 - 1) END AS q3 FROM e),
+o AS (SELECT a.lang, a.source, a.m, CASE WHEN a.total >= {quality.LEAST_ROWS} THEN a.q1 WHEN b.total >= {quality.LEAST_ROWS} THEN b.q1 ELSE c.q1 END AS q1,
+      CASE WHEN a.total >= {quality.LEAST_ROWS} THEN a.q3 WHEN b.total >= {quality.LEAST_ROWS} THEN b.q3 ELSE c.q3 END AS q3
+      FROM f a JOIN f b ON a.lang IS NOT DISTINCT FROM b.lang AND a.m = b.m AND b.gl = 0 AND b.gs = 1 JOIN f c ON a.m = c.m AND c.gl = 1 WHERE a.gl = 0 AND a.gs = 0),
+y AS (SELECT k.doc_id, bool_and(o.m IS NULL OR (k.v <= q3 + {quality.SPREAD} * greatest(q3 - q1, least_) AND (NOT low OR k.v >= q1 - {quality.SPREAD} * greatest(q3 - q1, least_)))) AS ok
+      FROM k LEFT JOIN o ON k.lang IS NOT DISTINCT FROM o.lang AND k.source IS NOT DISTINCT FROM o.source AND k.m = o.m JOIN (VALUES {_LEAST}) x(m, low, least_) ON k.m = x.m GROUP BY 1)
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND ok AS kept FROM b JOIN y USING (doc_id)
+"""
+ORACLES: dict[str, str] = {"op6_quality": _JUDGED, "op10_mixing": _MIXED}
