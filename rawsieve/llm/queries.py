@@ -112,4 +112,16 @@ y AS (SELECT k.doc_id, bool_and(o.m IS NULL OR (k.v <= q3 + {quality.SPREAD} * g
       FROM k LEFT JOIN o ON k.lang IS NOT DISTINCT FROM o.lang AND k.source IS NOT DISTINCT FROM o.source AND k.m = o.m JOIN (VALUES {_LEAST}) x(m, low, least_) ON k.m = x.m GROUP BY 1)
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, NOT base_failed AND ok AS kept FROM b JOIN y USING (doc_id)
 """
-ORACLES: dict[str, str] = {"op6_quality": _JUDGED, "op10_mixing": _MIXED}
+_LINKED = r"""
+WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+s AS (SELECT DISTINCT doc_id, unnest(CASE WHEN len(w) >= 2 THEN list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1]) WHEN len(w) = 1 THEN w ELSE []::VARCHAR[] END) AS g FROM d),
+n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY 1),
+p AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS c FROM s a JOIN s b ON a.g = b.g AND a.doc_id < b.doc_id GROUP BY 1, 2),
+e AS (SELECT x, y FROM p JOIN n a ON p.x = a.doc_id JOIN n b ON p.y = b.doc_id WHERE 100 * c >= 80 * (a.n + b.n - c)),
+b AS (SELECT x, y FROM e UNION ALL SELECT y, x FROM e),
+r AS (SELECT x, y FROM b UNION SELECT r.x, b.y FROM r JOIN b ON r.y = b.x),
+m AS (SELECT x, min(y) AS y FROM r GROUP BY 1)
+SELECT d.doc_id, coalesce(n, 0)::BIGINT AS n_shingles, least(d.doc_id, coalesce(y, d.doc_id)) AS component_id, d.doc_id = least(d.doc_id, coalesce(y, d.doc_id)) AS kept
+FROM d LEFT JOIN n ON d.doc_id = n.doc_id LEFT JOIN m ON d.doc_id = m.x
+"""
+ORACLES: dict[str, str] = {"op3_minhash": _LINKED, "op6_quality": _JUDGED, "op10_mixing": _MIXED}
