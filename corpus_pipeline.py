@@ -15,40 +15,45 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from rawsieve.llm import chaining, minhash, mixing, packing, quality
-from rawsieve.llm.common import materialise, reach, table
+from rawsieve.llm.common import SEPARATORS, folded, materialise, reach, table, unfolded
 from rawsieve.llm.queries import tokenizer_path
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that pass the base rule and the fences of their language and source."""
-    return quality.judge(docs).where("_kept").select(*docs.columns)
+    reach(spark)
+    keep = ["text", "lang", "source"]
+    return unfolded(quality.judge(folded(docs, keep), store=False).where("_kept"), docs.columns, keep)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of similarity 0.8 on five-word shingles: the least id."""
     reach(spark)
+    keep = ["doc_id", "text"]
     kept = minhash.link(docs).where("kept").select(F.col("doc_id").alias("_kept_id")).distinct()
-    rows = docs.join(kept, F.col("doc_id").eqNullSafe(F.col("_kept_id")), "left_semi")
+    rows = folded(docs, keep).join(kept, F.col("doc_id").eqNullSafe(F.col("_kept_id")), "left_semi")
     once = Window.partitionBy("doc_id", F.xxhash64("text")).orderBy(F.lit(1))
-    return rows.withColumn("_copy", F.row_number().over(once)).where("_copy = 1").select(*docs.columns)
+    return unfolded(rows.withColumn("_copy", F.row_number().over(once)).where("_copy = 1"), docs.columns, keep)
 
 
 def shared_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Cut passages that a document of lesser id holds too; drop documents of which nothing is left."""
     reach(spark)
-    cut = chaining.without_passages(docs, chaining.shared_passages(docs))
-    cut = cut.where(~F.col("_cut") | (F.btrim(F.col("text"), F.lit(" \t\n\x0b\x0c\r")) != ""))
+    keep = ["doc_id", "text", "n_chars"]
+    cut = chaining.without_passages(folded(docs, keep), chaining.shared_passages(docs))
+    cut = cut.where(~F.col("_cut") | (F.btrim(F.col("text"), F.lit(SEPARATORS)) != ""))
     if "n_chars" in docs.columns:
         kind = docs.schema["n_chars"].dataType
         cut = cut.withColumn("n_chars", F.when(F.col("_cut"), F.char_length("text").cast(kind)).otherwise(F.col("n_chars")))
-    return cut.select(*docs.columns)
+    return unfolded(cut, docs.columns, keep)
 
 
 def mixed_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each document as many times as its source's target weight asks for."""
     reach(spark)
-    drawn = mixing.mix(docs, carry=docs.columns).where("_copies > 0")
-    return drawn.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies").cast("int")))).select(*docs.columns)
+    keep = ["doc_id", "text", "source"]
+    drawn = mixing.mix(folded(docs, keep), carry=["text", "source", "_rest"]).where("_copies > 0")
+    return unfolded(drawn.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies").cast("int")))), docs.columns, keep)
 
 
 def packed_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

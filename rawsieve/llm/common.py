@@ -54,6 +54,17 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def folded(docs: DataFrame, keep: list[str]) -> DataFrame:
+    """``docs`` with all but the columns ``keep`` in one struct, so that no name of theirs can clash."""
+    rest = [c for c in docs.columns if c not in keep]
+    return docs.select(*[F.col(f"`{c}`") for c in docs.columns if c in keep], (F.struct(*[F.col(f"`{c}`") for c in rest]) if rest else F.lit(None).cast("int")).alias("_rest"))
+
+
+def unfolded(df: DataFrame, columns: list[str], keep: list[str]) -> DataFrame:
+    """The columns that ``folded`` put away, in their old order."""
+    return df.select(*[F.col(f"`{c}`") if c in keep else F.col(f"_rest.`{c}`").alias(c) for c in columns])
+
+
 def task_count(df: DataFrame) -> int:
     """Shuffle partitions of the session; the unit by which slices are dealt."""
     return int(df.sparkSession.conf.get("spark.sql.shuffle.partitions", "200"))

@@ -39,7 +39,7 @@ _N = 2 * SUBKEYS * DEPTH
 _RNG = np.random.default_rng(77)
 _FLIP = _RNG.integers(1, 2**63, _N, dtype=np.int64).astype(U64)
 _TIMES = _RNG.integers(1, 2**63, _N, dtype=np.int64).astype(U64) | U64(1)
-PART = 4 << 20
+PART = 1 << 20
 
 
 def shingle_sets(raw: np.ndarray, offs: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -87,6 +87,7 @@ def table_keys(sig: np.ndarray) -> np.ndarray:
 
 def _signed(docs: DataFrame, k: int) -> DataFrame:
     def run(batches):
+        kernels.release()
         for batch in batches:
             for part in kernels.pieces(batch, "text", PART):
                 bounds, h = shingle_sets(*kernels.buffers(part.column("text")), k)
@@ -224,6 +225,7 @@ def _large_families(sets: DataFrame, percent: int) -> DataFrame:
 def _with_sets(docs: DataFrame, members: DataFrame, k: int) -> DataFrame:
     """Full sets of the member classes, from the text of the document that names the class."""
     def run(batches):
+        kernels.release()
         for batch in batches:
             for part in kernels.pieces(batch, "text", PART):
                 bounds, h = shingle_sets(*kernels.buffers(part.column("text")), k)
@@ -245,6 +247,7 @@ def link(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     classes = materialise(signed.where("n > 0").groupBy("d1", "d2").agg(F.min("doc_id").alias("cls"), F.min("sig").alias("sig")).where("cls is not null"), "classes")
     keys = _keys(classes)
     centres = keys.groupBy("key").agg(F.min("cls").alias("dst"), F.count("*").alias("_n")).where("_n > 1").select(F.col("key").alias("_k"), "dst")
+    centres = materialise(centres, "centres")  # plain exchanges below: a hot key can be split
     met = keys.join(centres, F.col("key") == F.col("_k")).where("cls <> dst").select(F.col("cls").alias("src"), "dst").distinct()
     a = classes.select(F.col("cls").alias("_a"), F.col("sig").alias("sig_a"))
     b = classes.select(F.col("cls").alias("_b"), F.col("sig").alias("sig_b"))

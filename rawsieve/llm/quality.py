@@ -57,12 +57,13 @@ def with_measures(docs: DataFrame, text: str = "text") -> DataFrame:
     # columns of their own, so that no count is worked out again where it is used
     d = d.withColumns({f"_q_{k}": c.cast("long") for k, c in counts.items()})
     rate = lambda times, a, b: F.expr(f"coalesce({times} * _q_{a} div nullif(_q_{b}, 0), 0)")
-    d = d.withColumn("_q", F.struct(
+    measures = F.struct(
         *[F.col(f"_q_{k}").alias(k) for k in counts], rate(1000, "n_symbols", "word_chars").alias("symbol_rate"),
         rate(1000, "n_dup_lines", "n_lines").alias("dup_line_rate"), rate(1000, "n_repeat_words", "n_words").alias("repeat_rate"),
         rate(100, "word_chars", "n_words").alias("word_length"),
-        F.expr("_q_n_words < 50 or 100 * _q_n_repeat_words > 50 * _q_n_words").alias("base_failed")))
-    return d.select(*docs.columns, "_q")
+        F.expr("_q_n_words < 50 or 100 * _q_n_repeat_words > 50 * _q_n_words").alias("base_failed"))
+    # behind a generator: a filter on the measures must not be pushed below it, where it would repeat all of the above
+    return d.select(*docs.columns, F.explode(F.array(measures)).alias("_q"))
 
 
 def bucket(v: str) -> str:
@@ -115,13 +116,18 @@ def fences(sk: DataFrame) -> DataFrame:
     return j.groupBy("lang", "source").agg(*out)
 
 
-def judge(docs: DataFrame, text: str = "text", lang: str = "lang", source: str = "source") -> DataFrame:
+def judge(docs: DataFrame, text: str = "text", lang: str = "lang", source: str = "source", store: bool = True) -> DataFrame:
     """``docs`` with the struct ``_q`` and boolean ``_kept``.
 
-    The measured rows are written once and read for the sketch and for the
-    filter. The fences are broadcast only after their rows have been counted.
+    With ``store`` the measured rows are written once, without their texts, and
+    the result has no texts either; without, measures are worked out where the
+    sketch is made and again where the filter runs, which costs processor time
+    and no disk. The fences are broadcast only after their rows have been
+    counted. Column names that begin with an underscore are the operator's own.
     """
-    measured = materialise(with_measures(docs, text), "quality")
+    measured = with_measures(docs, text)
+    if store:
+        measured = materialise(measured.drop(text), "quality")
     limits = materialise(fences(sketch(measured, lang, source)), "fences")
     few = limits.count() <= BROADCAST_ROWS
     limits = limits.withColumnRenamed("lang", "_f_lang").withColumnRenamed("source", "_f_source")

@@ -34,7 +34,7 @@ _UNEVEN = re.compile(r" \s|\s ")
 _ODD = re.compile("[\x1c-\x1f]")  # Python splits there, the tokenizer does not
 _WIDE = re.compile("[^\x00-\xff]")
 _SIGNS = frozenset(".,;:!?|()-\"")  # none of them begins a contraction
-CACHE_ENTRIES = 600_000
+CACHE_ENTRIES = 400_000
 JOINT = 8192  #: pieces encoded in one call
 PART = 6 << 20  #: bytes of text handled at once
 
@@ -166,6 +166,7 @@ class Encoder:
 
 
 _HELD: dict[tuple[str, bool], Encoder] = {}
+kernels.HELD.append(_HELD.clear)
 
 
 def encoder(path: str, counting: bool) -> Encoder:
@@ -179,9 +180,11 @@ def encoder(path: str, counting: bool) -> Encoder:
 def count_misses(misses: DataFrame, path: str) -> DataFrame:
     """(digest, text) to (digest, n_tokens)."""
     def run(batches):
-        tokens = encoder(path, True)
+        tokens, done = encoder(path, True), set()
         for batch in batches:
-            for part in kernels.pieces(batch, "text", PART):
+            # repeated rows of one id lie in one task: each text is encoded once
+            new = [d not in done and not done.add(d) for d in batch.column("digest").to_pylist()]
+            for part in kernels.pieces(batch.filter(pa.array(new, pa.bool_())), "text", PART):
                 counts = tokens.counts(part.column("text").to_pylist())
                 yield pa.RecordBatch.from_arrays([part.column("digest"), pa.array(counts, pa.int64())], ["digest", "n_tokens"])
 
@@ -197,7 +200,7 @@ def cached_counts(docs: DataFrame, tokenizer: str, cache: str) -> DataFrame:
     slim = materialise(keyed.select("doc_id", F.octet_length("text").cast("long").alias("n_bytes"), "digest"), "token-keys")
 
     def stored():
-        return (spark.read.parquet(cache).where(F.col("tokenizer") == version)
+        return (spark.read.schema("digest binary, n_tokens long, tokenizer string").parquet(cache).where(F.col("tokenizer") == version)
                 .groupBy("digest").agg(F.max("n_tokens").alias("n_tokens")))
 
     misses = slim.groupBy("digest").agg(F.min("doc_id").alias("chosen"))
