@@ -27,8 +27,10 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import kernels
+from .common import materialise
 
-PROFILE, BOUND, ORDERS = 400, 4000, 3
+PROFILE, BOUND = 400, 4000
+MOST_LANGUAGES = 10_000
 _DIRECT, _FOLDED = 592, 431  # letters below U+0250 stand for themselves, others share slots: 1023 in all
 _CODES: np.ndarray | None = None
 
@@ -81,6 +83,8 @@ def train(labelled: DataFrame, bound: int = BOUND, profile: int = PROFILE) -> di
     """{language: ranked keys} from (doc_id, text, lang). Reaches the driver: languages x ``profile`` keys."""
     rows = labelled.where("lang is not null and text is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text", "lang")
     share = rows.groupBy("lang").agg(F.count("*").alias("n")).select(F.col("lang").alias("_l"), F.least(F.lit(1.0), F.lit(float(bound)) / F.col("n")).alias("share"))
+    share = materialise(share, "shares")  # a row a language: broadcast after a count, so that texts stay where they lie
+    share = F.broadcast(share) if share.count() <= MOST_LANGUAGES else share
     luck = F.pmod(F.xxhash64("doc_id", F.lit(11)), F.lit(1 << 30)) / float(1 << 30)
     chosen = rows.join(share, F.col("lang") == F.col("_l")).where(luck < F.col("share")).select("lang", "text")
 
