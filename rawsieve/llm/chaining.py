@@ -14,7 +14,8 @@ a mismatch, with ``LEAST_WORDS`` words and ``PERCENT`` identity.
 
 Defined results: null or empty texts and texts under ``LEAST_WORDS`` words take
 no part; rows without an id neither; rows that share an id are taken to share a
-text; repeats inside one document are not reported; of two documents that share a
+text; repeats inside one document are not reported, but
+each place of a passage that a lesser document holds is; of two documents that share a
 passage the one with the least id owns it; an empty table gives no rows.
 """
 
@@ -36,11 +37,11 @@ PART = 1 << 20
 
 
 def seeds(raw: np.ndarray, offs: np.ndarray, k: int = K, window: int = WINDOW):
-    """(row, word place in the row, hash) of the thinned shingles."""
+    """(row, word place in the row, hash, first of its hash in the row) of the thinned shingles."""
     words = kernels.Words(raw, offs)
     n = len(words.hash) - k + 1
     if n <= 0:
-        return [np.zeros(0, np.int64)] * 3
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, U64), np.zeros(0, bool)
     h = np.zeros(n, U64)
     for j in range(k):
         h = h * U64(0x9E3779B97F4A7C15) + words.hash[j:j + n]
@@ -61,18 +62,24 @@ def seeds(raw: np.ndarray, offs: np.ndarray, k: int = K, window: int = WINDOW):
         least = np.minimum.reduceat(np.append(x, U64(2**64 - 1)), np.stack([a, b], 1).reshape(-1))[::2]
         at = np.concatenate([at, (least & low).astype(np.int64)])
     at = np.unique(at)
-    row, h = words.row[at], h[at]
-    # the n-th time a row holds a shingle is a seed of its own: periodic text then chains with periodic text,
-    # and no seed has more rows than there are documents
-    order = np.lexsort((at, h, row))
+    row, place, h = words.row[at], at - words.first[words.row[at]], h[at] & ~U64(1)
+    # all places of a shingle have one seed, so a passage is met each time a document holds it. Periodic text
+    # would only meet the first period of another one; close repeats have a second, odd, seed that counts them.
+    order = np.lexsort((place, h, row))
     same = np.zeros(len(at), bool)
     same[1:] = (h[order][1:] == h[order][:-1]) & (row[order][1:] == row[order][:-1])
-    place = np.arange(len(at))
-    nth = np.empty(len(at), np.int64)
-    nth[order] = place - np.maximum.accumulate(np.where(same, 0, place))
-    again = nth > 0
-    h[again] = kernels.mix(h[again] + nth[again].astype(U64) * U64(0xD6E8FEB86659FD93))
-    return row, at - words.first[row], h
+    lead = np.empty(len(at), bool)
+    lead[order] = ~same
+    close = same.copy()
+    close[1:] &= np.diff(place[order]) < LEAST_WORDS
+    count = np.arange(len(at))
+    count -= np.maximum.accumulate(np.where(close, 0, count))
+    again = order[close]
+    odd = kernels.mix(h[again] + count[close].astype(U64) * U64(0xD6E8FEB86659FD93)) | U64(1)
+    # a count can start again further on: its seed leads only the first time
+    first = np.zeros(len(again), bool)
+    first[np.unique(np.stack([row[again].astype(U64), odd]), axis=1, return_index=True)[1]] = True
+    return tuple(np.concatenate(c) for c in ((row, row[again]), (place, place[again]), (h, odd), (lead, first)))
 
 
 def chains(x: np.ndarray, y: np.ndarray, weight: int = K, gap: float = GAP_COST) -> list[np.ndarray]:
@@ -181,10 +188,10 @@ def _seed_rows(docs: DataFrame, k: int, window: int) -> DataFrame:
         kernels.release()
         for batch in batches:
             for part in kernels.pieces(batch, "text", PART):
-                row, at, h = seeds(*kernels.buffers(part.column("text")), k, window)
-                yield pa.RecordBatch.from_arrays([part.column("doc_id").take(pa.array(row)), pa.array(at.astype(np.int32)), pa.array(h.view(np.int64))], ["doc_id", "at", "h"])
+                row, at, h, lead = seeds(*kernels.buffers(part.column("text")), k, window)
+                yield pa.RecordBatch.from_arrays([part.column("doc_id").take(pa.array(row)), pa.array(at.astype(np.int32)), pa.array(h.view(np.int64)), pa.array(lead)], ["doc_id", "at", "h", "lead"])
 
-    return docs.mapInArrow(run, "doc_id long, at int, h long")
+    return docs.mapInArrow(run, "doc_id long, at int, h long, lead boolean")
 
 
 def _chain_rows(pairs: DataFrame, k: int, least: int) -> DataFrame:
@@ -199,16 +206,16 @@ def _chain_rows(pairs: DataFrame, k: int, least: int) -> DataFrame:
             src, xs, ys = [], [], []
             for i in range(batch.num_rows):
                 a, b = x[bounds[i]:bounds[i + 1]], y[bounds[i]:bounds[i + 1]]
-                for c in chains(a, b, k):
-                    if a[c[-1]] - a[c[0]] + k >= enough:
-                        src.append(i)
-                        xs.append(a[c].astype(np.int32))
-                        ys.append(b[c].astype(np.int32))
-            take = pa.array(np.array(src, np.int64))
-            cols = [batch.column("doc_id").take(take), batch.column("other_id").take(take), pa.array(xs, pa.list_(pa.int32())), pa.array(ys, pa.list_(pa.int32()))]
+                kept = [c for c in chains(a, b, k) if a[c[-1]] - a[c[0]] + k >= enough]
+                if kept:
+                    src.append(i)
+                    xs.append([a[c].astype(np.int32) for c in kept])
+                    ys.append([b[c].astype(np.int32) for c in kept])
+            take, kind = pa.array(np.array(src, np.int64)), pa.list_(pa.list_(pa.int32()))
+            cols = [batch.column("doc_id").take(take), batch.column("other_id").take(take), pa.array(xs, kind), pa.array(ys, kind)]
             yield pa.RecordBatch.from_arrays(cols, ["doc_id", "other_id", "x", "y"])
 
-    return pairs.mapInArrow(run, "doc_id long, other_id long, x array<int>, y array<int>")
+    return pairs.mapInArrow(run, "doc_id long, other_id long, x array<array<int>>, y array<array<int>>")
 
 
 def _word_rows(docs: DataFrame) -> DataFrame:
@@ -231,17 +238,17 @@ def _aligned(rows: DataFrame, k: int, least: int, percent: int) -> DataFrame:
     def run(batches):
         for batch in batches:
             out = []
-            for d, o, x, y, wa, wb in zip(*[batch.column(c).to_pylist() for c in ("doc_id", "other_id", "x", "y", "words_a", "words_b")], strict=True):
+            for d, o, xs, ys, wa, wb in zip(*[batch.column(c).to_pylist() for c in ("doc_id", "other_id", "x", "y", "words_a", "words_b")], strict=True):
                 a, b = np.frombuffer(wa, np.uint32), np.frombuffer(wb, np.uint32)
-                x, y = np.array(x), np.array(y)
-                # beyond the ends of the chain only as far as a passage can reach
-                reach = 4 * least + int(x[-1] - x[0])
-                ax, by = max(0, int(x[0]) - reach), max(0, int(y[0]) - reach)
-                i, j, eq = align(a[ax:int(x[-1]) + reach], b[by:int(y[-1]) + reach], x - ax, y - by, k)
-                for s, e in passages(eq, least, percent):
-                    p, q = i[s:e][i[s:e] >= 0] + ax, j[s:e][j[s:e] >= 0] + by
-                    if len(p) >= least and len(q):
-                        out.append((d, p[0], p[-1] - p[0] + 1, o, q[0], q[-1] - q[0] + 1, int(eq[s:e].sum())))
+                for x, y in zip(map(np.array, xs), map(np.array, ys), strict=True):
+                    # beyond the ends of the chain only as far as a passage can reach
+                    reach = 4 * least + int(x[-1] - x[0])
+                    ax, by = max(0, int(x[0]) - reach), max(0, int(y[0]) - reach)
+                    i, j, eq = align(a[ax:int(x[-1]) + reach], b[by:int(y[-1]) + reach], x - ax, y - by, k)
+                    for s, e in passages(eq, least, percent):
+                        p, q = i[s:e][i[s:e] >= 0] + ax, j[s:e][j[s:e] >= 0] + by
+                        if len(p) >= least and len(q):
+                            out.append((d, p[0], p[-1] - p[0] + 1, o, q[0], q[-1] - q[0] + 1, int(eq[s:e].sum())))
             cols = list(zip(*out, strict=True)) if out else [()] * 7
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], FIELDS)
 
@@ -252,9 +259,10 @@ def shared_passages(docs: DataFrame, k: int = K, window: int = WINDOW, least: in
     """One row for each passage of a document (word places) that a document of lesser id shares."""
     known = _known(docs)
     found = _seed_rows(known, k, window)
-    first = found.groupBy("h").agg(F.min(F.struct("doc_id", "at")).alias("o"), F.max("doc_id").alias("_last")).where("o.doc_id < _last").select(F.col("h").alias("_h"), "o")
+    # min_by of plain columns keeps the aggregate free of sorts; a document leads a seed once
+    first = found.where("lead").groupBy("h").agg(F.min("doc_id").alias("_o"), F.min_by("at", "doc_id").alias("_at"), F.max("doc_id").alias("_last")).where("_o < _last").select(F.col("h").alias("_h"), F.struct(F.col("_o").alias("doc_id"), F.col("_at").alias("at")).alias("o"))
     first = materialise(first, "owners")  # plain exchanges below: a hot seed can be split
-    hits = found.join(first, F.col("h") == F.col("_h")).where("doc_id <> o.doc_id")
+    hits = found.drop("lead").join(first, F.col("h") == F.col("_h")).where("doc_id <> o.doc_id")
     pairs = hits.groupBy("doc_id", F.col("o.doc_id").alias("other_id")).agg(F.collect_set(F.struct(F.col("at").alias("x"), F.col("o.at").alias("y"))).alias("m")).where(F.size("m") > 1)
     chained = materialise(_chain_rows(pairs, k, least), "chains")
     ids = chained.select("doc_id").union(chained.select("other_id")).distinct().withColumnRenamed("doc_id", "_d")

@@ -288,6 +288,20 @@ def test_passages(docs, empty, corpus):
     assert rows_of(chaining.shared_passages(empty)) == []
 
 
+def text_rows(spark, rows):
+    return spark.createDataFrame([(d, " ".join(w)) for d, w in rows], "doc_id long, text string")
+
+
+def test_passage_met_each_time(spark):
+    rng = random.Random(8)
+    some = lambda n: [f"v{rng.randrange(50000)}" for _ in range(n)]
+    p, stray = some(70), some(30)
+    rows = [(1, some(30) + p + some(30)), (2, some(20) + p + some(90) + p + some(10)), (3, stray[:12] * 30), (4, some(9) + stray[:12] * 20)]
+    got = rows_of(chaining.shared_passages(text_rows(spark, rows)))
+    assert {r[1] for r in got if r[0] == 2 and r[2] >= 65} == {20, 180}
+    assert any(r[0] == 4 and r[3] == 3 and r[2] >= 230 for r in got)  # periodic text meets periodic text whole
+
+
 # --- 6 ----------------------------------------------------------------------
 
 def counts(text):
