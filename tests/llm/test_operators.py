@@ -302,6 +302,24 @@ def test_passage_met_each_time(spark):
     assert any(r[0] == 4 and r[3] == 3 and r[2] >= 230 for r in got)  # periodic text meets periodic text whole
 
 
+def test_spans_do_not_depend_on_the_batch():
+    rng = np.random.default_rng(5)
+    at, h = np.cumsum(rng.integers(1, 4, 60)), rng.integers(0, 2**63, 60).astype(np.uint64)
+    i, j, mark = chaining.spans(np.zeros(60, np.int64), at, h, 5, 12)
+    doc, ats, hs = np.repeat([0, 1], [7, 60]), np.concatenate([at[:7] + 500, at + 30]), np.concatenate([h[7:14], h])
+    i2, j2, mark2 = chaining.spans(doc, ats, hs, 5, 12)
+    assert len(mark) == len(set(mark.tolist())) > 90 and (at[j] - at[i] + 5 >= 10).all()
+    assert sorted(mark2[i2 >= 7].tolist()) == sorted(mark.tolist()) and (doc[i2] == doc[j2]).all()
+
+
+def test_passage_of_later_documents(spark):
+    rng = random.Random(9)
+    some = lambda n: [f"v{rng.randrange(50000)}" for _ in range(n)]
+    p = some(80)
+    rows = [(1, some(40) + p[:40] + some(40)), (2, some(30) + p[40:] + some(60)), (3, some(20) + p + some(20)), (4, some(50) + p + some(10)), (5, some(9) + p[:40])]
+    assert [r[:6] for r in rows_of(chaining.shared_passages(text_rows(spark, rows)))] == [(4, 50, 80, 3, 20, 80)]
+
+
 # --- 6 ----------------------------------------------------------------------
 
 def counts(text):
