@@ -1,0 +1,395 @@
+"""Fuzzy shared passages by collinear chaining of word seeds.
+
+Seeds are k-word shingles, thinned to the least of every ``WINDOW`` in a row, so
+any run of ``WINDOW + k - 1`` equal words has a common seed. The documents that
+hold a seed are joined to its first occurrence (least document) only: a passage
+in thousands of documents gives thousands of matches, not their square. Pieces of
+a passage may have other first holders than the whole, so runs of shared seeds
+over ``SPANS`` words are joined to the first holder of the run in the same way. The
+matches of a pair of documents are chained in both orders at once: the best
+chain ending in a match is its weight plus the best earlier one, less a cost for
+the words skipped on both sides, found as a prefix maximum in a Fenwick tree over
+the places in the other document. Chains are aligned word by word: along their
+diagonals, with the best break where the diagonal changes, and beyond their ends;
+passages are the best stretches of the alignment with ``LEAST_WORDS`` words and
+``PERCENT`` identity; wherever there is such a stretch, one is found.
+
+Defined results: null or empty texts and texts under ``LEAST_WORDS`` words take
+no part; rows without an id neither; rows that share an id are taken to share a
+text; repeats inside one document are not reported, but
+each place of a passage that a lesser document holds is; of two documents that share a
+passage the one with the least id owns it; an empty table gives no rows.
+"""
+
+from __future__ import annotations
+
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from . import kernels
+from .common import materialise
+from .kernels import U64
+
+K, WINDOW = 5, 12
+LEAST_WORDS, PERCENT = 50, 80
+GAP_COST, MISMATCH = 0.05, 2
+SPANS = (10, 20, 40)
+PART = 1 << 20
+
+
+def seeds(raw: np.ndarray, offs: np.ndarray, k: int = K, window: int = WINDOW):
+    """(row, word place in the row, hash, first of its hash in the row) of the thinned shingles."""
+    words = kernels.Words(raw, offs)
+    n = len(words.hash) - k + 1
+    if n <= 0:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, U64), np.zeros(0, bool)
+    h = np.zeros(n, U64)
+    for j in range(k):
+        h = h * U64(0x9E3779B97F4A7C15) + words.hash[j:j + n]
+    h = kernels.mix(h)
+    inside = words.row[:n] == words.row[k - 1:]
+    low = U64((1 << 24) - 1)
+    x = (h & ~low) | np.arange(n, dtype=U64)
+    x[~inside] = U64(2**64 - 1)  # shingles over a border never win against others
+    picks = kernels.sliding_min(x, min(window, n))
+    span = np.arange(len(picks))
+    whole = words.row[span] == words.row[span + min(window, n) - 1 + k - 1]
+    at = (picks[whole] & low).astype(np.int64)
+    # rows with fewer shingles than a window give their least one
+    count = np.diff(words.first)
+    few = np.flatnonzero((count >= k) & (count < window + k - 1))
+    if len(few):
+        a, b = words.first[few], words.first[few] + count[few] - k + 1
+        least = np.minimum.reduceat(np.append(x, U64(2**64 - 1)), np.stack([a, b], 1).reshape(-1))[::2]
+        at = np.concatenate([at, (least & low).astype(np.int64)])
+    at = np.unique(at)
+    row, place, h = words.row[at], at - words.first[words.row[at]], h[at] & ~U64(1)
+    # all places of a shingle have one seed, so a passage is met each time a document holds it. Periodic text
+    # would only meet the first period of another one; close repeats have a second, odd, seed that counts them.
+    order = np.lexsort((place, h, row))
+    same = np.zeros(len(at), bool)
+    same[1:] = (h[order][1:] == h[order][:-1]) & (row[order][1:] == row[order][:-1])
+    lead = np.empty(len(at), bool)
+    lead[order] = ~same
+    close = same.copy()
+    close[1:] &= np.diff(place[order]) < LEAST_WORDS
+    count = np.arange(len(at))
+    count -= np.maximum.accumulate(np.where(close, 0, count))
+    again = order[close]
+    odd = kernels.mix(h[again] + count[close].astype(U64) * U64(0xD6E8FEB86659FD93)) | U64(1)
+    # a count can start again further on: its seed leads only the first time
+    first = np.zeros(len(again), bool)
+    first[np.unique(np.stack([row[again].astype(U64), odd]), axis=1, return_index=True)[1]] = True
+    return tuple(np.concatenate(c) for c in ((row, row[again]), (place, place[again]), (h, odd), (lead, first)))
+
+
+def chains(x: np.ndarray, y: np.ndarray, weight: int = K, gap: float = GAP_COST) -> list[np.ndarray]:
+    """Disjoint chains of matches (x, y), each increasing in both, the best first."""
+    order = np.lexsort((-y, x))
+    xs, ys = x[order].tolist(), y[order].tolist()
+    rank = (np.unique(y[order], return_inverse=True)[1] + 1).tolist()
+    n = len(xs)
+    size = max(rank)
+    best, who = [-1e18] * (size + 1), [-1] * (size + 1)
+    score, back = [0.0] * n, [-1] * n
+    for i in range(n):
+        most, j, r = -1e18, -1, rank[i] - 1
+        while r > 0:  # prefix maximum
+            if best[r] > most:
+                most, j = best[r], who[r]
+            r -= r & -r
+        shift = gap * (xs[i] + ys[i])
+        if most - shift > 0:
+            score[i], back[i] = weight + most - shift, j
+        else:
+            score[i] = float(weight)
+        value, r = score[i] + shift, rank[i]
+        while r <= size:
+            if value > best[r]:
+                best[r], who[r] = value, i
+            r += r & -r
+    used, out = [False] * n, []
+    for i in np.argsort(-np.array(score), kind="stable").tolist():
+        chain = []
+        while i >= 0 and not used[i]:
+            used[i] = True
+            chain.append(i)
+            i = back[i]
+        if chain:
+            out.append(order[chain[::-1]])
+    return out
+
+
+def align(a: np.ndarray, b: np.ndarray, x: np.ndarray, y: np.ndarray, k: int = K) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Columns (place in a, place in b, equal) along a chain; -1 where one side has no word."""
+    pa_, pb_, eq_ = [], [], []
+
+    def put(i, j, n):
+        if n > 0:
+            r = np.arange(n)
+            pa_.append(i + r)
+            pb_.append(j + r)
+            eq_.append(a[i:i + n] == b[j:j + n])
+
+    def skip(i, j, di, dj):
+        if di or dj:
+            pa_.append(np.concatenate([np.arange(i, i + di), np.full(dj, -1)]))
+            pb_.append(np.concatenate([np.full(di, -1), np.arange(j, j + dj)]))
+            eq_.append(np.zeros(di + dj, bool))
+
+    left = int(min(x[0], y[0]))
+    put(int(x[0]) - left, int(y[0]) - left, left)
+    i, j = int(x[0]), int(y[0])
+    for u, v in zip(x[1:].tolist(), y[1:].tolist(), strict=True):
+        if u < i + 1 or v < j + 1:
+            continue
+        di, dj = u - i, v - j
+        if di == dj:
+            put(i, j, di)
+        else:  # stay on this diagonal up to the best break, then on the next
+            n = min(di, dj)
+            here = np.concatenate([[0], np.cumsum(a[i:i + n] == b[j:j + n])])
+            there = np.concatenate([[0], np.cumsum((a[u - n:u] == b[v - n:v])[::-1])])[::-1]
+            cut = int(np.argmax(here + there))
+            put(i, j, cut)
+            skip(i + cut, j + cut, di - n, dj - n)
+            put(u - (n - cut), v - (n - cut), n - cut)
+        i, j = u, v
+    put(i, j, min(len(a) - i, len(b) - j))
+    if not pa_:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, bool)
+    return np.concatenate(pa_), np.concatenate(pb_), np.concatenate(eq_)
+
+
+def passages(eq: np.ndarray, least: int, percent: int) -> list[tuple[int, int]]:
+    """Stretches of alignment columns that are long and alike enough, best score first.
+
+    The best stretches at +1 a match and -``MISMATCH`` bound where a passage can
+    lie. One that is long but not alike enough is searched for its best part of
+    ``least`` columns at +(100 - percent) and -percent, a score that is below 0
+    just where a part is not alike enough. A short one only ends the search there,
+    not on its two sides.
+    """
+    worth = max(1, least * (percent - MISMATCH * (100 - percent)) / 100)  # what a passage scores at least
+    out, todo = [], [(0, len(eq), False)]
+    while todo:
+        lo, hi, strict = todo.pop()
+        if hi - lo < least:
+            continue
+        gain, loss, n = (100 - percent, percent, least) if strict else (1, MISMATCH, 0)
+        total = np.concatenate([[0], np.cumsum(np.where(eq[lo:hi], gain, -loss))])
+        value = total[n:] - np.minimum.accumulate(total[:len(total) - n])
+        end = int(np.argmax(value)) + n
+        if value[end - n] < (0 if strict else worth):
+            continue
+        begin = int(np.argmin(total[:end - n + 1]))
+        if end - begin >= least:
+            if 100 * int(eq[lo + begin:lo + end].sum()) >= percent * (end - begin):
+                out.append((lo + begin, lo + end))
+            else:
+                todo.append((lo + begin, lo + end, True))
+        todo += [(lo, lo + begin, strict), (lo + end, hi, strict)]
+    return sorted(out)
+
+
+def _known(docs: DataFrame) -> DataFrame:
+    return docs.where("doc_id is not null and text is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+
+
+def _seed_rows(docs: DataFrame, k: int, window: int) -> DataFrame:
+    def run(batches):
+        kernels.release()
+        for batch in batches:
+            for part in kernels.pieces(batch, "text", PART):
+                row, at, h, lead = seeds(*kernels.buffers(part.column("text")), k, window)
+                yield pa.RecordBatch.from_arrays([part.column("doc_id").take(pa.array(row)), pa.array(at.astype(np.int32)), pa.array(h.view(np.int64)), pa.array(lead)], ["doc_id", "at", "h", "lead"])
+
+    return docs.mapInArrow(run, "doc_id long, at int, h long, lead boolean")
+
+
+def spans(doc: np.ndarray, at: np.ndarray, h: np.ndarray, k: int, window: int, lengths=SPANS):
+    """(index, index of the last seed, hash) of runs of shared seeds over at least each of ``lengths`` words.
+
+    The input is in order of document and place, one seed a place. The runs have
+    no gap a passage would not have, and where a run lies over an equal one (in
+    periodic text) only the first is given.
+    """
+    n = len(at)
+    out = [(np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, U64))]
+    if not n:
+        return out[0]
+    joined = np.zeros(n, np.int64)
+    joined[1:] = (doc[1:] != doc[:-1]) | (np.diff(at) > window)
+    run = np.cumsum(joined)
+    wide = int(at.max()) + 2
+    key = run * wide + at  # rises with the index
+    step = np.zeros(n, U64)
+    step[1:] = kernels.mix(h[1:] + np.diff(at).astype(U64) * U64(0xD6E8FEB86659FD93))
+    power = lambda base: np.cumprod(np.concatenate([np.ones(1, U64), np.full(n - 1, base, U64)]))
+    total = np.concatenate([np.zeros(1, U64), np.cumsum(step * power(0x9E3779B97F4A7C15))])
+    back = power(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
+    for length in lengths:
+        i = np.arange(n)
+        j = np.searchsorted(key, key + length - k)
+        fits = j < n
+        fits[fits] = run[j[fits]] == run[i[fits]]
+        i, j = i[fits], j[fits]
+        # seeds and their distances from one place to the other, wherever in the table
+        body = (total[j + 1] - total[i + 1]) * back[i]
+        mark = kernels.mix(kernels.mix(h[i] + U64(length)) ^ kernels.mix(body))
+        order = np.lexsort((i, mark))
+        over = np.zeros(len(i), bool)
+        a, b = order[:-1], order[1:]
+        over[b] = (mark[a] == mark[b]) & (doc[i[a]] == doc[i[b]]) & (at[i[b]] - at[i[a]] < length)
+        out.append((i[~over], j[~over], mark[~over]))
+    return tuple(np.concatenate(c) for c in zip(*out, strict=True))
+
+
+def _span_rows(shared: DataFrame, k: int, window: int) -> DataFrame:
+    """Spans of each document's shared seeds. shared: (doc_id, s), s in order of place."""
+    def run(batches):
+        for batch in batches:
+            lists = batch.column("s")
+            bounds, s = np.asarray(lists.offsets), lists.values
+            doc = np.repeat(np.arange(batch.num_rows), np.diff(bounds))
+            at, h = (np.asarray(s.field(f))[bounds[0]:bounds[-1]] for f in (0, 1))
+            i, j, mark = spans(doc, at.astype(np.int64), h.astype(np.int64).view(U64), k, window)
+            order = np.lexsort((at[i], mark, doc[i]))
+            i, j, mark = i[order], j[order], mark[order]
+            lead = np.ones(len(i), bool)
+            lead[1:] = (mark[1:] != mark[:-1]) | (doc[i][1:] != doc[i][:-1])
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id").take(pa.array(doc[i])), pa.array(at[i]), pa.array(at[j] - at[i]), pa.array(mark.view(np.int64)), pa.array(lead)], ["doc_id", "at", "width", "h", "lead"])
+
+    return shared.mapInArrow(run, "doc_id long, at int, width int, h long, lead boolean")
+
+
+def _owners(found: DataFrame, label: str) -> DataFrame:
+    """Least document and its first place of each hash that two documents hold."""
+    # min_by of plain columns keeps the aggregate free of sorts; a document leads a hash once
+    first = found.where("lead").groupBy("h").agg(F.min("doc_id").alias("_o"), F.min_by("at", "doc_id").alias("_at"), F.max("doc_id").alias("_last")).where("_o < _last")
+    # written, so that both sides of a join with it are plain exchanges: a hot seed can be split
+    return materialise(first.select(F.col("h").alias("_h"), F.col("_o").alias("other_id"), F.col("_at").alias("y")), label)
+
+
+def _chain_rows(pairs: DataFrame, k: int, least: int) -> DataFrame:
+    """Each pair's chains that can belong to a passage, as lists of matches."""
+    enough = max(k, least - 2 * (WINDOW + k))
+
+    def run(batches):
+        for batch in batches:
+            lists = batch.column("m")
+            bounds, m = np.asarray(lists.offsets), lists.values
+            x, y = np.asarray(m.field(0)).astype(np.int64), np.asarray(m.field(1)).astype(np.int64)
+            src, xs, ys = [], [], []
+            for i in range(batch.num_rows):
+                a, b = x[bounds[i]:bounds[i + 1]], y[bounds[i]:bounds[i + 1]]
+                kept = [c for c in chains(a, b, k) if a[c[-1]] - a[c[0]] + k >= enough]
+                if kept:
+                    src.append(i)
+                    xs.append([a[c].astype(np.int32) for c in kept])
+                    ys.append([b[c].astype(np.int32) for c in kept])
+            take, kind = pa.array(np.array(src, np.int64)), pa.list_(pa.list_(pa.int32()))
+            cols = [batch.column("doc_id").take(take), batch.column("other_id").take(take), pa.array(xs, kind), pa.array(ys, kind)]
+            yield pa.RecordBatch.from_arrays(cols, ["doc_id", "other_id", "x", "y"])
+
+    return pairs.mapInArrow(run, "doc_id long, other_id long, x array<array<int>>, y array<array<int>>")
+
+
+def _word_rows(docs: DataFrame) -> DataFrame:
+    def run(batches):
+        kernels.release()
+        for batch in batches:
+            for part in kernels.pieces(batch, "text", PART):
+                words = kernels.Words(*kernels.buffers(part.column("text")))
+                whole = (words.hash >> U64(32)).astype(np.uint32).tobytes()
+                b = (4 * words.first).tolist()
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array([whole[i:j] for i, j in zip(b[:-1], b[1:], strict=True)], pa.binary())], ["doc_id", "words"])
+
+    return docs.mapInArrow(run, "doc_id long, words binary")
+
+
+FIELDS = ["doc_id", "first_word", "n_words", "other_id", "other_first_word", "other_n_words", "n_matches"]
+
+
+def _aligned(rows: DataFrame, k: int, least: int, percent: int) -> DataFrame:
+    def run(batches):
+        for batch in batches:
+            out = []
+            for d, o, xs, ys, wa, wb in zip(*[batch.column(c).to_pylist() for c in ("doc_id", "other_id", "x", "y", "words_a", "words_b")], strict=True):
+                a, b = np.frombuffer(wa, np.uint32), np.frombuffer(wb, np.uint32)
+                for x, y in zip(map(np.array, xs), map(np.array, ys), strict=True):
+                    # beyond the ends of the chain only as far as a passage can reach
+                    reach = 4 * least + int(x[-1] - x[0])
+                    ax, by = max(0, int(x[0]) - reach), max(0, int(y[0]) - reach)
+                    i, j, eq = align(a[ax:int(x[-1]) + reach], b[by:int(y[-1]) + reach], x - ax, y - by, k)
+                    for s, e in passages(eq, least, percent):
+                        p, q = i[s:e][i[s:e] >= 0] + ax, j[s:e][j[s:e] >= 0] + by
+                        if len(p) >= least and len(q):
+                            out.append((d, p[0], p[-1] - p[0] + 1, o, q[0], q[-1] - q[0] + 1, int(eq[s:e].sum())))
+            cols = list(zip(*out, strict=True)) if out else [()] * 7
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], FIELDS)
+
+    return rows.mapInArrow(run, ", ".join(f"{f} long" for f in FIELDS))
+
+
+def shared_passages(docs: DataFrame, k: int = K, window: int = WINDOW, least: int = LEAST_WORDS, percent: int = PERCENT) -> DataFrame:
+    """One row for each passage of a document (word places) that a document of lesser id shares."""
+    known = _known(docs)
+    found = _seed_rows(known, k, window)
+    shared = found.drop("lead").join(_owners(found, "owners"), F.col("h") == F.col("_h")).select("doc_id", "at", "h", "other_id", "y")
+    shared = materialise(shared, "shared")
+    held = shared.where("h % 2 = 0").groupBy("doc_id").agg(F.array_sort(F.collect_set(F.struct("at", "h"))).alias("s"))
+    longer = materialise(_span_rows(held, k, window), "spans")
+    match = lambda *more: F.struct((F.col("at") + sum(more, F.lit(0))).cast("int").alias("x"), (F.col("y") + sum(more, F.lit(0))).cast("int").alias("y"))
+    long_hits = longer.join(_owners(longer, "span-owners"), F.col("h") == F.col("_h")).where("doc_id <> other_id").select("doc_id", "other_id", F.explode(F.array(match(), match(F.col("width")))).alias("p"))
+    hits = shared.where("doc_id <> other_id").select("doc_id", "other_id", match().alias("p")).union(long_hits)
+    pairs = hits.groupBy("doc_id", "other_id").agg(F.collect_set("p").alias("m")).where(F.size("m") > 1)
+    chained = materialise(_chain_rows(pairs, k, least), "chains")
+    ids = chained.select("doc_id").union(chained.select("other_id")).distinct().withColumnRenamed("doc_id", "_d")
+    words = materialise(_word_rows(known.join(ids, F.col("doc_id") == F.col("_d")).select("doc_id", "text")).dropDuplicates(["doc_id"]), "words")
+    one = words.select(F.col("doc_id").alias("_a"), F.col("words").alias("words_a"))
+    two = words.select(F.col("doc_id").alias("_b"), F.col("words").alias("words_b"))
+    rows = chained.join(one, F.col("doc_id") == F.col("_a")).join(two, F.col("other_id") == F.col("_b")).select("doc_id", "other_id", "x", "y", "words_a", "words_b")
+    return _aligned(rows, k, least, percent).distinct()
+
+
+def without_passages(docs: DataFrame, found: DataFrame, text: str = "text") -> DataFrame:
+    """``docs`` with the listed word spans cut from their texts, and the struct-free flag ``_cut`` on changed rows."""
+    spans = found.groupBy("doc_id").agg(F.collect_set(F.struct("first_word", "n_words")).alias("_spans")).withColumnRenamed("doc_id", "_d")
+    joined = docs.join(spans, F.col("doc_id") == F.col("_d"), "left").drop("_d")
+    names = docs.columns
+    place = names.index(text)
+
+    def run(batches):
+        kernels.release()
+        for batch in batches:
+            for part in kernels.pieces(batch, text, PART):
+                raw, offs = kernels.buffers(part.column(text))
+                lists = part.column("_spans")
+                counts = np.diff(np.asarray(lists.offsets))
+                old = part.column(text)
+                changed = np.flatnonzero(counts > 0)
+                cut = np.zeros(part.num_rows, bool)
+                if len(changed):
+                    words = kernels.Words(raw, offs)
+                    texts = old.to_pylist()
+                    for i in changed.tolist():
+                        n = words.first[i + 1] - words.first[i]
+                        s = np.array([(d["first_word"], d["n_words"]) for d in lists[i].as_py()], np.int64)
+                        s = s[s[:, 0] + s[:, 1] <= n]
+                        starts, ends = kernels.merged(s[:, 0], s[:, 0] + s[:, 1])
+                        body, at, kept = raw[offs[i]:offs[i + 1]].tobytes(), 0, []
+                        for a, b in zip(starts.tolist(), ends.tolist(), strict=True):
+                            kept.append(body[at:words.start[words.first[i] + a] - offs[i]])
+                            at = words.end[words.first[i] + b - 1] - offs[i]
+                        kept.append(body[at:])
+                        texts[i], cut[i] = b"".join(kept).decode(), len(s) > 0
+                    old = pa.array(texts, part.schema.field(text).type)
+                cols = [part.column(c) for c in names]
+                cols[place] = old
+                yield pa.RecordBatch.from_arrays([*cols, pa.array(cut)], [*names, "_cut"])
+
+    schema = docs.select("*", F.lit(False).alias("_cut")).schema
+    return joined.select(*names, "_spans").mapInArrow(run, schema)

@@ -267,6 +267,22 @@ def test_alignment():
     assert i[s:e][i[s:e] >= 0].min() == 5 and i[s:e].max() == 89
 
 
+def test_passages_beside_better_short_runs():
+    off = np.zeros(30, bool)
+    late = np.ones(60, bool)
+    late[[10, 19, 28, 37, 46]] = False
+    (s, e), = chaining.passages(np.concatenate([off, np.ones(45, bool), off, late, off]), 50, 80)
+    assert (s, e) == (105, 165)
+    rng = np.random.default_rng(3)
+    assert chaining.passages(np.concatenate([off, np.ones(45, bool), off]), 50, 80) == []  # unrelated words beside a run are no part of it
+    for _ in range(200):  # wherever a stretch is long and alike enough, and no end of it is mostly unlike, one is found
+        eq = rng.random(110) < rng.choice([0.5, 0.7, 0.75, 0.8, 0.85, 0.95])
+        score, same = (np.concatenate([[0], np.cumsum(np.where(eq, *w))]) for w in ((1, -chaining.MISMATCH), (1, 0)))
+        some = any(100 * (same[j] - same[i]) >= 80 * (j - i) and score[i] == score[i:j + 1].min() and score[j] == score[i:j + 1].max() for i in range(61) for j in range(i + 50, 111))
+        found = chaining.passages(eq, 50, 80)
+        assert (found or not some) and all(j - i >= 50 and 100 * eq[i:j].sum() >= 80 * (j - i) for i, j in found)
+
+
 def test_passages(docs, empty, corpus):
     rows = rows_of(chaining.shared_passages(docs))
     owners = {}
