@@ -32,7 +32,7 @@ from . import kernels
 from .common import materialise
 from .kernels import U64
 
-K, WINDOW = 5, 12
+K, WINDOW = 5, 4
 LEAST_WORDS, PERCENT = 50, 80
 GAP_COST, MISMATCH = 0.05, 2
 SPANS = (10, 20, 40)
@@ -273,9 +273,9 @@ def _owners(found: DataFrame, label: str) -> DataFrame:
     return materialise(first.select(F.col("h").alias("_h"), F.col("_o").alias("other_id"), F.col("_at").alias("y")), label)
 
 
-def _chain_rows(pairs: DataFrame, k: int, least: int) -> DataFrame:
+def _chain_rows(pairs: DataFrame, k: int) -> DataFrame:
     """Each pair's chains that can belong to a passage, as lists of matches."""
-    enough = max(k, least - 2 * (WINDOW + k))
+    enough = 2 * k
 
     def run(batches):
         for batch in batches:
@@ -346,7 +346,7 @@ def shared_passages(docs: DataFrame, k: int = K, window: int = WINDOW, least: in
     long_hits = longer.join(_owners(longer, "span-owners"), F.col("h") == F.col("_h")).where("doc_id <> other_id").select("doc_id", "other_id", F.explode(F.array(match(), match(F.col("width")))).alias("p"))
     hits = shared.where("doc_id <> other_id").select("doc_id", "other_id", match().alias("p")).union(long_hits)
     pairs = hits.groupBy("doc_id", "other_id").agg(F.collect_set("p").alias("m")).where(F.size("m") > 1)
-    chained = materialise(_chain_rows(pairs, k, least), "chains")
+    chained = materialise(_chain_rows(pairs, k), "chains")
     ids = chained.select("doc_id").union(chained.select("other_id")).distinct().withColumnRenamed("doc_id", "_d")
     words = materialise(_word_rows(known.join(ids, F.col("doc_id") == F.col("_d")).select("doc_id", "text")).dropDuplicates(["doc_id"]), "words")
     one = words.select(F.col("doc_id").alias("_a"), F.col("words").alias("words_a"))

@@ -241,6 +241,10 @@ def test_token_cache(spark, docs, empty, corpus):
 
 # --- 5 ----------------------------------------------------------------------
 
+def text_rows(spark, rows):
+    return spark.createDataFrame([(d, " ".join(w)) for d, w in rows], "doc_id long, text string")
+
+
 def test_chains_are_best():
     rng = random.Random(1)
     for _ in range(60):
@@ -283,6 +287,20 @@ def test_passages_beside_better_short_runs():
         assert (found or not some) and all(j - i >= 50 and 100 * eq[i:j].sum() >= 80 * (j - i) for i, j in found)
 
 
+def test_passages_with_changed_words(spark):
+    rng = random.Random(12)
+    some = lambda n: [f"v{rng.randrange(50000)}" for _ in range(n)]
+    rows, n = [], 100
+    for i in range(n):
+        p = some(80)
+        q = list(p)
+        for at in rng.sample(range(80), 12):  # 85 % alike
+            q[at] = some(1)[0]
+        rows += [(i, some(40) + p + some(40)), (n + i, some(40) + q + some(40))]
+    got = rows_of(chaining.shared_passages(text_rows(spark, rows)))
+    assert all(r[0] == n + r[3] for r in got) and len({r[0] for r in got}) >= 0.98 * n
+
+
 def test_passages(docs, empty, corpus):
     rows = rows_of(chaining.shared_passages(docs))
     owners = {}
@@ -304,10 +322,6 @@ def test_passages(docs, empty, corpus):
     assert rows_of(chaining.shared_passages(empty)) == []
 
 
-def text_rows(spark, rows):
-    return spark.createDataFrame([(d, " ".join(w)) for d, w in rows], "doc_id long, text string")
-
-
 def test_passage_met_each_time(spark):
     rng = random.Random(8)
     some = lambda n: [f"v{rng.randrange(50000)}" for _ in range(n)]
