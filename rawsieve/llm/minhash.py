@@ -240,18 +240,35 @@ def _with_sets(docs: DataFrame, members: DataFrame, k: int) -> DataFrame:
     return texts.mapInArrow(run, "cls long, root long, size long, shingles binary").dropDuplicates(["cls"])
 
 
+def _near(classes: DataFrame) -> DataFrame:
+    """(src, dst) of classes that share a table and agree. classes: (cls, sig).
+
+    In each bucket all meet its least class; those that do not agree with it meet the
+    least among themselves, until each has met one that agrees or is alone. A bucket
+    loses its head each round, so the rounds end.
+    """
+    a = classes.select(F.col("cls").alias("_a"), F.col("sig").alias("sig_a"))
+    b = classes.select(F.col("cls").alias("_b"), F.col("sig").alias("sig_b"))
+    keys, near = _keys(classes), None
+    while True:
+        centres = keys.groupBy("key").agg(F.min("cls").alias("dst"), F.count("*").alias("_n")).where("_n > 1").select(F.col("key").alias("_k"), "dst")
+        centres = materialise(centres, "centres")  # plain exchanges below: a hot key can be split
+        held = keys.join(centres, F.col("key") == F.col("_k")).where("cls <> dst").select("key", F.col("cls").alias("src"), "dst")
+        held = materialise(held, "held")
+        met = held.select("src", "dst").distinct()
+        agreed = materialise(_agreeing(met.join(a, F.col("src") == F.col("_a")).join(b, F.col("dst") == F.col("_b")).select("src", "dst", "sig_a", "sig_b")), "near")
+        near = agreed if near is None else near.union(agreed)
+        keys = materialise(held.join(agreed, ["src", "dst"], "left_anti").select("key", F.col("src").alias("cls")), "rejected")
+        if keys.isEmpty():
+            return near.distinct()
+
+
 def link(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) of every document; defaults are five words and 0.8."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     signed = materialise(_signed(rows, k), "signatures")
     classes = materialise(signed.where("n > 0").groupBy("d1", "d2").agg(F.min("doc_id").alias("cls"), F.min("sig").alias("sig")).where("cls is not null"), "classes")
-    keys = _keys(classes)
-    centres = keys.groupBy("key").agg(F.min("cls").alias("dst"), F.count("*").alias("_n")).where("_n > 1").select(F.col("key").alias("_k"), "dst")
-    centres = materialise(centres, "centres")  # plain exchanges below: a hot key can be split
-    met = keys.join(centres, F.col("key") == F.col("_k")).where("cls <> dst").select(F.col("cls").alias("src"), "dst").distinct()
-    a = classes.select(F.col("cls").alias("_a"), F.col("sig").alias("sig_a"))
-    b = classes.select(F.col("cls").alias("_b"), F.col("sig").alias("sig_b"))
-    near = materialise(_agreeing(met.join(a, F.col("src") == F.col("_a")).join(b, F.col("dst") == F.col("_b")).select("src", "dst", "sig_a", "sig_b")), "near")
+    near = _near(classes)
     families = components(near, "families")
     sizes = families.groupBy("root").agg(F.count("*").alias("size")).withColumnRenamed("root", "_r")
     members = families.join(sizes, F.col("root") == F.col("_r")).join(classes, F.col("node") == F.col("cls")).select("cls", "root", "size", "d1")

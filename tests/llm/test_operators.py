@@ -191,6 +191,20 @@ def test_minhash(docs, empty, corpus, k):
         assert rows_of(minhash.link(empty, k)) == []
 
 
+def test_minhash_heads_that_disagree(spark):
+    rng = np.random.default_rng(6)
+    sig = rng.integers(0, 2**32, (4, minhash._N)).astype(np.uint32)
+    sig[3] = sig[2]  # near copies behind two unrelated heads that share their tables' values only
+    sig[3, -1] += 1
+    used = [c * minhash.SUBKEYS * minhash.DEPTH + d for c in range(2) for d in range(minhash.DEPTH)]
+    sig[:2, used] = sig[2, used]
+    sig[3, [i for i in range(2 * minhash.SUBKEYS * minhash.DEPTH) if i not in used and i % minhash.DEPTH == 0]] += 1
+    shared = set(minhash.table_keys(sig)[0])
+    assert all(len(shared & set(k)) == 1 for k in minhash.table_keys(sig)[1:])
+    classes = spark.createDataFrame([(i, bytearray(s.tobytes())) for i, s in enumerate(sig)], "cls long, sig binary")
+    assert rows_of(minhash._near(classes)) == [(3, 2)]
+
+
 def test_minhash_large_families(docs, corpus, monkeypatch):
     for name, v in (("FAMILY", 8), ("CHUNK", 7), ("HUBS", 2)):
         monkeypatch.setattr(minhash, name, v)
