@@ -523,7 +523,7 @@ def b_empty(spark, sf_dir):
 
 @query()
 def b_run_all(spark, sf_dir):
-    """Seconds and survivors of every cascade of one query, to two filters deep."""
+    """Seconds and survivors of at most 8 cascades of one query, evenly picked from those to two filters deep."""
     encoding, schema, pred = SELECT["w_ps1"]
     c = planned(spark, sf_dir, "w_ps1")
     s = parse.minimal_schema(schema, {"c_custkey", "nation.key", "flags.vip"})
@@ -567,6 +567,7 @@ def m_optimizer(spark, sf_dir):
 
 @query()
 def m_gap(spark, sf_dir):
+    """Gap to the best of the chosen cascade and at most 4 evenly picked ones of one filter, not of all."""
     encoding, schema, pred = SELECT["w_ps3"]
     c = planned(spark, sf_dir, "w_ps3")
     runs = baselines.run_all(spark, encode.raw(spark, sf_dir, encoding), "json", pred, parse.minimal_schema(schema, {"nation.key"}), [*trees_of(c, 4, 1), c.cascade])

@@ -255,7 +255,7 @@ def w_gz(spark, sf_dir, options=O):
 
 
 def w_casc(spark, sf_dir, options=O):
-    """Rows of every enumerated cascade of one query: all equal, for all are valid."""
+    """Rows of at most 12 evenly picked cascades of one query: all equal, for all are valid."""
     c = planned(spark, sf_dir, "w_ps1", options)
     trees = trees_of(c, 12)
     encoding, schema, pred = SELECT["w_ps1"]
