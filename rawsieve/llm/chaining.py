@@ -28,8 +28,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import kernels
-from .common import materialise
+from . import kernels, meeting
+from .common import forget, materialise
 from .kernels import U64
 
 K, WINDOW = 5, 4
@@ -40,11 +40,11 @@ PART = 1 << 20
 
 
 def seeds(raw: np.ndarray, offs: np.ndarray, k: int = K, window: int = WINDOW):
-    """(row, word place in the row, hash, first of its hash in the row) of the thinned shingles."""
+    """(row, word place in the row, hash) of the thinned shingles."""
     words = kernels.Words(raw, offs)
     n = len(words.hash) - k + 1
     if n <= 0:
-        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, U64), np.zeros(0, bool)
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, U64)
     h = np.zeros(n, U64)
     for j in range(k):
         h = h * U64(0x9E3779B97F4A7C15) + words.hash[j:j + n]
@@ -71,18 +71,13 @@ def seeds(raw: np.ndarray, offs: np.ndarray, k: int = K, window: int = WINDOW):
     order = np.lexsort((place, h, row))
     same = np.zeros(len(at), bool)
     same[1:] = (h[order][1:] == h[order][:-1]) & (row[order][1:] == row[order][:-1])
-    lead = np.empty(len(at), bool)
-    lead[order] = ~same
     close = same.copy()
     close[1:] &= np.diff(place[order]) < LEAST_WORDS
     count = np.arange(len(at))
     count -= np.maximum.accumulate(np.where(close, 0, count))
     again = order[close]
     odd = kernels.mix(h[again] + count[close].astype(U64) * U64(0xD6E8FEB86659FD93)) | U64(1)
-    # a count can start again further on: its seed leads only the first time
-    first = np.zeros(len(again), bool)
-    first[np.unique(np.stack([row[again].astype(U64), odd]), axis=1, return_index=True)[1]] = True
-    return tuple(np.concatenate(c) for c in ((row, row[again]), (place, place[again]), (h, odd), (lead, first)))
+    return np.concatenate([row, row[again]]), np.concatenate([place, place[again]]), np.concatenate([h, odd])
 
 
 def chains(x: np.ndarray, y: np.ndarray, weight: int = K, gap: float = GAP_COST) -> list[np.ndarray]:
@@ -198,15 +193,16 @@ def _known(docs: DataFrame) -> DataFrame:
     return docs.where("doc_id is not null and text is not null").select(F.col("doc_id").cast("long").alias("doc_id"), "text")
 
 
-def _seed_rows(docs: DataFrame, k: int, window: int) -> DataFrame:
-    def run(batches):
+def _seed_items(docs: DataFrame, k: int, window: int, buckets: int) -> DataFrame:
+    """Packed seeds; the width of an item says whether its seed counts a close repeat."""
+    def blocks(batches):
         kernels.release()
         for batch in batches:
             for part in kernels.pieces(batch, "text", PART):
-                row, at, h, lead = seeds(*kernels.buffers(part.column("text")), k, window)
-                yield pa.RecordBatch.from_arrays([part.column("doc_id").take(pa.array(row)), pa.array(at.astype(np.int32)), pa.array(h.view(np.int64)), pa.array(lead)], ["doc_id", "at", "h", "lead"])
+                row, at, h = seeds(*kernels.buffers(part.column("text")), k, window)
+                yield np.asarray(part.column("doc_id"))[row], at.astype(np.int32), (h & U64(1)).astype(np.int32), h
 
-    return docs.mapInArrow(run, "doc_id long, at int, h long, lead boolean")
+    return docs.mapInArrow(meeting.packer(blocks, buckets), meeting.PACKED)
 
 
 def spans(doc: np.ndarray, at: np.ndarray, h: np.ndarray, k: int, window: int, lengths=SPANS):
@@ -247,54 +243,77 @@ def spans(doc: np.ndarray, at: np.ndarray, h: np.ndarray, k: int, window: int, l
     return tuple(np.concatenate(c) for c in zip(*out, strict=True))
 
 
-def _span_rows(shared: DataFrame, k: int, window: int) -> DataFrame:
-    """Spans of each document's shared seeds. shared: (doc_id, s), s in order of place."""
+def _chain_batch(doc: np.ndarray, other: np.ndarray, x: np.ndarray, y: np.ndarray, k: int) -> list[tuple]:
+    """(document, other, xs, ys) of the chains that can belong to a passage; the input is in order of the pair."""
+    out = []
+    cuts = np.flatnonzero((doc[1:] != doc[:-1]) | (other[1:] != other[:-1])) + 1
+    for a, b in zip([0, *cuts.tolist()], [*cuts.tolist(), len(doc)], strict=True):
+        if b - a < 2 or x[a:b].max() - x[a:b].min() < k:
+            continue
+        xs, ys = x[a:b], y[a:b]
+        for c in chains(xs, ys, k):
+            if xs[c[-1]] - xs[c[0]] >= k:
+                out.append((int(doc[a]), int(other[a]), xs[c].tolist(), ys[c].tolist()))
+    return out
+
+
+CHAIN = "doc_id long, other_id long, x array<int>, y array<int>"
+
+
+def _own_chains(held: DataFrame, k: int, window: int, buckets: int) -> DataFrame:
+    """For each document, chains with the first holders of its seeds, and packed spans whose seeds have several.
+
+    held: (doc_id, s), s a set of (at, odd, other_id, y). A span whose seeds have one holder
+    on one diagonal is held by it, and no other document's span has need of it: if the
+    first holder of a span were found by its seeds, so would be all the others.
+    """
     def run(batches):
         for batch in batches:
             lists = batch.column("s")
             bounds, s = np.asarray(lists.offsets), lists.values
-            doc = np.repeat(np.arange(batch.num_rows), np.diff(bounds))
-            at, h = (np.asarray(s.field(f))[bounds[0]:bounds[-1]] for f in (0, 1))
-            i, j, mark = spans(doc, at.astype(np.int64), h.astype(np.int64).view(U64), k, window)
-            order = np.lexsort((at[i], mark, doc[i]))
-            i, j, mark = i[order], j[order], mark[order]
-            lead = np.ones(len(i), bool)
-            lead[1:] = (mark[1:] != mark[:-1]) | (doc[i][1:] != doc[i][:-1])
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id").take(pa.array(doc[i])), pa.array(at[i]), pa.array(at[j] - at[i]), pa.array(mark.view(np.int64)), pa.array(lead)], ["doc_id", "at", "width", "h", "lead"])
-
-    return shared.mapInArrow(run, "doc_id long, at int, width int, h long, lead boolean")
-
-
-def _owners(found: DataFrame, label: str) -> DataFrame:
-    """Least document and its first place of each hash that two documents hold."""
-    # min_by of plain columns keeps the aggregate free of sorts; a document leads a hash once
-    first = found.where("lead").groupBy("h").agg(F.min("doc_id").alias("_o"), F.min_by("at", "doc_id").alias("_at"), F.max("doc_id").alias("_last")).where("_o < _last")
-    # written, so that both sides of a join with it are plain exchanges: a hot seed can be split
-    return materialise(first.select(F.col("h").alias("_h"), F.col("_o").alias("other_id"), F.col("_at").alias("y")), label)
+            ids = np.asarray(batch.column("doc_id"))
+            row = np.repeat(np.arange(batch.num_rows), np.diff(bounds))
+            at, odd, other, y = (np.asarray(s.field(f))[bounds[0]:bounds[-1]].astype(np.int64) for f in range(4))
+            found = np.flatnonzero(other != ids[row])
+            found = found[np.lexsort((y[found], at[found], other[found], row[found]))]
+            chained = _chain_batch(ids[row[found]], other[found], at[found], y[found], k)
+            plain = np.flatnonzero(odd == 0)
+            plain = plain[np.lexsort((at[plain], row[plain]))]
+            row, at, other, y = row[plain], at[plain], other[plain], y[plain]
+            i, j, mark = spans(row, at, kernels.mix(other.astype(U64) * U64(0x9E3779B97F4A7C15) + y.astype(U64)), k, window)
+            turn = np.zeros(len(at), np.int64)
+            turn[1:] = np.cumsum((other[1:] != other[:-1]) | (np.diff(y) != np.diff(at)))
+            several = turn[i] != turn[j]
+            i, j, mark = i[several], j[several], mark[several]
+            packed = meeting.pack((ids[row[i]], at[i].astype(np.int32), (at[j] - at[i]).astype(np.int32), mark), buckets, meeting.hot(buckets))
+            yield _both(chained, packed)
+
+    return held.mapInArrow(run, f"{CHAIN}, {meeting.PACKED}")
+
+
+def _both(chained: list[tuple], packed: pa.RecordBatch) -> pa.RecordBatch:
+    """Chains and packed rows under one schema."""
+    kinds = (pa.int64(), pa.int64(), pa.list_(pa.int32()), pa.list_(pa.int32()))
+    left = list(zip(*chained, strict=True)) if chained else [()] * 4
+    cols = [pa.concat_arrays([pa.array(c, t), pa.nulls(packed.num_rows, t)]) for c, t in zip(left, kinds, strict=True)]
+    cols += [pa.concat_arrays([pa.nulls(len(chained), c.type), c]) for c in packed.columns]
+    return pa.RecordBatch.from_arrays(cols, [f.split()[0] for f in f"{CHAIN}, {meeting.PACKED}".split(", ")])
 
 
 def _chain_rows(pairs: DataFrame, k: int) -> DataFrame:
-    """Each pair's chains that can belong to a passage, as lists of matches."""
-    enough = 2 * k
-
+    """Chains of each pair's matches: (doc_id, other_id, m), m a set of (x, y)."""
     def run(batches):
         for batch in batches:
             lists = batch.column("m")
             bounds, m = np.asarray(lists.offsets), lists.values
-            x, y = np.asarray(m.field(0)).astype(np.int64), np.asarray(m.field(1)).astype(np.int64)
-            src, xs, ys = [], [], []
-            for i in range(batch.num_rows):
-                a, b = x[bounds[i]:bounds[i + 1]], y[bounds[i]:bounds[i + 1]]
-                kept = [c for c in chains(a, b, k) if a[c[-1]] - a[c[0]] + k >= enough]
-                if kept:
-                    src.append(i)
-                    xs.append([a[c].astype(np.int32) for c in kept])
-                    ys.append([b[c].astype(np.int32) for c in kept])
-            take, kind = pa.array(np.array(src, np.int64)), pa.list_(pa.list_(pa.int32()))
-            cols = [batch.column("doc_id").take(take), batch.column("other_id").take(take), pa.array(xs, kind), pa.array(ys, kind)]
-            yield pa.RecordBatch.from_arrays(cols, ["doc_id", "other_id", "x", "y"])
-
-    return pairs.mapInArrow(run, "doc_id long, other_id long, x array<array<int>>, y array<array<int>>")
+            n = np.diff(bounds)
+            x, y = (np.asarray(m.field(f))[bounds[0]:bounds[-1]].astype(np.int64) for f in (0, 1))
+            found = _chain_batch(np.repeat(np.asarray(batch.column("doc_id")), n), np.repeat(np.asarray(batch.column("other_id")), n), x, y, k)
+            cols = list(zip(*found, strict=True)) if found else [()] * 4
+            kinds = (pa.int64(), pa.int64(), pa.list_(pa.int32()), pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], ["doc_id", "other_id", "x", "y"])
+
+    return pairs.mapInArrow(run, CHAIN)
 
 
 def _word_rows(docs: DataFrame) -> DataFrame:
@@ -314,20 +333,16 @@ FIELDS = ["doc_id", "first_word", "n_words", "other_id", "other_first_word", "ot
 
 
 def _aligned(rows: DataFrame, k: int, least: int, percent: int) -> DataFrame:
+    """Passages of each chain. rows: (doc_id, other_id, x, y, ax, by, words_a, words_b); words begin at places ax and by."""
     def run(batches):
         for batch in batches:
             out = []
-            for d, o, xs, ys, wa, wb in zip(*[batch.column(c).to_pylist() for c in ("doc_id", "other_id", "x", "y", "words_a", "words_b")], strict=True):
-                a, b = np.frombuffer(wa, np.uint32), np.frombuffer(wb, np.uint32)
-                for x, y in zip(map(np.array, xs), map(np.array, ys), strict=True):
-                    # beyond the ends of the chain only as far as a passage can reach
-                    reach = 4 * least + int(x[-1] - x[0])
-                    ax, by = max(0, int(x[0]) - reach), max(0, int(y[0]) - reach)
-                    i, j, eq = align(a[ax:int(x[-1]) + reach], b[by:int(y[-1]) + reach], x - ax, y - by, k)
-                    for s, e in passages(eq, least, percent):
-                        p, q = i[s:e][i[s:e] >= 0] + ax, j[s:e][j[s:e] >= 0] + by
-                        if len(p) >= least and len(q):
-                            out.append((d, p[0], p[-1] - p[0] + 1, o, q[0], q[-1] - q[0] + 1, int(eq[s:e].sum())))
+            for d, o, x, y, ax, by, wa, wb in zip(*[c.to_pylist() for c in batch.columns], strict=True):
+                i, j, eq = align(np.frombuffer(wa, np.uint32), np.frombuffer(wb, np.uint32), np.array(x) - ax, np.array(y) - by, k)
+                for s, e in passages(eq, least, percent):
+                    p, q = i[s:e][i[s:e] >= 0] + ax, j[s:e][j[s:e] >= 0] + by
+                    if len(p) >= least and len(q):
+                        out.append((d, p[0], p[-1] - p[0] + 1, o, q[0], q[-1] - q[0] + 1, int(eq[s:e].sum())))
             cols = list(zip(*out, strict=True)) if out else [()] * 7
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], FIELDS)
 
@@ -337,21 +352,35 @@ def _aligned(rows: DataFrame, k: int, least: int, percent: int) -> DataFrame:
 def shared_passages(docs: DataFrame, k: int = K, window: int = WINDOW, least: int = LEAST_WORDS, percent: int = PERCENT) -> DataFrame:
     """One row for each passage of a document (word places) that a document of lesser id shares."""
     known = _known(docs)
-    found = _seed_rows(known, k, window)
-    shared = found.drop("lead").join(_owners(found, "owners"), F.col("h") == F.col("_h")).select("doc_id", "at", "h", "other_id", "y")
-    shared = materialise(shared, "shared")
-    held = shared.where("h % 2 = 0").groupBy("doc_id").agg(F.array_sort(F.collect_set(F.struct("at", "h"))).alias("s"))
-    longer = materialise(_span_rows(held, k, window), "spans")
-    match = lambda *more: F.struct((F.col("at") + sum(more, F.lit(0))).cast("int").alias("x"), (F.col("y") + sum(more, F.lit(0))).cast("int").alias("y"))
-    long_hits = longer.join(_owners(longer, "span-owners"), F.col("h") == F.col("_h")).where("doc_id <> other_id").select("doc_id", "other_id", F.explode(F.array(match(), match(F.col("width")))).alias("p"))
-    hits = shared.where("doc_id <> other_id").select("doc_id", "other_id", match().alias("p")).union(long_hits)
+    # a seed has about window / 2 words of its own, a word about six bytes
+    size = known.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    buckets = 1 + size // (3 * window * meeting.BUCKET_ITEMS)
+    shared, met = meeting.first_holders(_seed_items(known, k, window, buckets), buckets, "shared")
+    held = shared.groupBy("doc_id").agg(F.collect_set(F.struct("at", "width", "other_id", "y")).alias("s"))
+    own = materialise(_own_chains(held, k, window, buckets), "own-chains")
+    forget(met)
+    longer, met = meeting.first_holders(own.where("bucket is not null").select(*meeting.FIELDS), buckets, "spans")
+    ends = F.array(*[F.struct((F.col("at") + w).cast("int").alias("x"), (F.col("y") + w).cast("int").alias("y")) for w in (F.lit(0), F.col("width"))])
+    hits = longer.where("doc_id <> other_id").select("doc_id", "other_id", F.explode(ends).alias("p"))
     pairs = hits.groupBy("doc_id", "other_id").agg(F.collect_set("p").alias("m")).where(F.size("m") > 1)
-    chained = materialise(_chain_rows(pairs, k), "chains")
+    chained = own.where("bucket is null").select("doc_id", "other_id", "x", "y").union(_chain_rows(pairs, k))
+    chained = materialise(chained.distinct(), "chains")
+    forget(own, met)
     ids = chained.select("doc_id").union(chained.select("other_id")).distinct().withColumnRenamed("doc_id", "_d")
     words = materialise(_word_rows(known.join(ids, F.col("doc_id") == F.col("_d")).select("doc_id", "text")).dropDuplicates(["doc_id"]), "words")
-    one = words.select(F.col("doc_id").alias("_a"), F.col("words").alias("words_a"))
-    two = words.select(F.col("doc_id").alias("_b"), F.col("words").alias("words_b"))
-    rows = chained.join(one, F.col("doc_id") == F.col("_a")).join(two, F.col("other_id") == F.col("_b")).select("doc_id", "other_id", "x", "y", "words_a", "words_b")
+
+    def part(side, places, name):
+        """The words that a passage of the chain can reach: beyond its ends by a few times the least length."""
+        reach = 4 * least
+        begin = F.greatest(F.lit(0), F.element_at(places, 1) - reach)
+        size = F.element_at(places, -1) + reach - begin
+        words_ = words.select(F.col("doc_id").alias(f"_{name}"), F.col("words").alias(f"_words_{name}"))
+        return words_, F.col(side) == F.col(f"_{name}"), begin, F.substring(F.col(f"_words_{name}"), 4 * begin + 1, 4 * size)
+
+    one, on, ax, wa = part("doc_id", "x", "a")
+    rows = chained.join(one, on).select("doc_id", "other_id", "x", "y", ax.alias("ax"), wa.alias("words_a"))
+    two, on, by, wb = part("other_id", "y", "b")
+    rows = rows.join(two, on).select("doc_id", "other_id", "x", "y", "ax", by.alias("by"), "words_a", wb.alias("words_b"))
     return _aligned(rows, k, least, percent).distinct()
 
 

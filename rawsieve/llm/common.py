@@ -41,17 +41,34 @@ def scratch(spark: SparkSession, label: str) -> str:
     return f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
 
 
+#: Spark's own setting: shuffle files of a finished execution are removed, not kept until the driver's next collection.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
 def materialise(df: DataFrame, label: str) -> DataFrame:
     """Cut the lineage: write ``df`` as Parquet into the shared folder and read it back.
 
     Written tables survive lost executors and are columnar and compressed,
-    unlike an RDD checkpoint. They lie under the job's checkpoint folder and go
-    with it.
+    unlike an RDD checkpoint. Shuffle files go when the table is written. The
+    tables lie under the job's checkpoint folder and go with it, or with ``forget``.
     """
     spark = df.sparkSession
-    path = scratch(spark, label)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    path, before = scratch(spark, label), spark.conf.get(CLEANUP, "false")
+    spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(CLEANUP, before)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.stored_at = path
+    return out
+
+
+def forget(*tables: DataFrame) -> None:
+    """Remove materialised tables that nothing reads any more."""
+    for t in tables:
+        p = t.sparkSession._jvm.org.apache.hadoop.fs.Path(t.stored_at)
+        p.getFileSystem(t.sparkSession._jsc.hadoopConfiguration()).delete(p, True)
 
 
 def folded(docs: DataFrame, keep: list[str]) -> DataFrame:
@@ -103,15 +120,16 @@ def components(edges: DataFrame, label: str = "cc", most_rounds: int = 60) -> Da
     return roots.union(roots.select(F.col("root").alias("node"), "root").distinct())
 
 
-def gapless(df: DataFrame, groups: list[str], order: list, cells: list[str], out: str) -> DataFrame:
+def gapless(df: DataFrame, groups: list[str], order: list, cells: list[str], out: str, counts: DataFrame | None = None) -> DataFrame:
     """Number rows 0.. within ``groups`` without gathering a group in one task.
 
     ``cells`` are columns that refine the groups and whose order agrees with
     ``order``: rows are ranked within (groups, cells) and shifted by the rows of
-    the cells before. The cell table has at most groups x cells rows.
+    the cells before. The cell table has at most groups x cells rows; ``counts``
+    may give it from a slimmer table of the same rows.
     """
     keys = [*groups, *cells]
-    sizes = df.groupBy(*keys).agg(F.count("*").alias("_cell_n"))
+    sizes = (df if counts is None else counts).groupBy(*keys).agg(F.count("*").alias("_cell_n"))
     before = Window.partitionBy(*groups).orderBy(*cells).rowsBetween(Window.unboundedPreceding, -1)
     starts = sizes.select(*keys, F.coalesce(F.sum("_cell_n").over(before), F.lit(0)).alias("_cell_start"))
     starts = starts.select(*[F.col(k).alias(f"_s_{k}") for k in keys], "_cell_start")
