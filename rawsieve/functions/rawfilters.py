@@ -98,8 +98,12 @@ class KeyValue(RawFilter):
 
 @dataclass(frozen=True)
 class Options:
-    """Choices of the planner. Cap 32, depth, 100 MB and 20 % are the method's defaults; the rest is ours."""
-    mode: str = "global"
+    """Choices of the planner. Cap 32, depth, 100 MB and 20 % are the method's defaults; the rest is ours.
+
+    mode: "auto" searches whole buffers where files can be read at any place and compiles the
+    cascade into Spark's text scan elsewhere; "buffer" and "global" name one of the two.
+    """
+    mode: str = "auto"
     n_sample: int = 1000
     strategy: str = "stratified"
     depth: int | None = -1  # -1: max(number of clauses, 4); None: no bound
@@ -115,7 +119,9 @@ class Options:
     drift: float = 0.2
     alpha: float = 0.3
     seed: int = 42
-    costs: str = "analytic"
+    costs: str = "measured"
+    by: str = "throughput"
+    file_groups: int = 4
     parser: str = "full"
     longest_line: int = 1 << 20
     clause_cap: int = 64

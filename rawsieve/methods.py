@@ -6,6 +6,9 @@ Where an oracle exists the query uses whole tables in their own columns
 
 from __future__ import annotations
 
+import itertools
+import json
+import time
 from dataclasses import replace
 
 import pyarrow as pa
@@ -17,13 +20,13 @@ from .functions.compile import guard, tree_to_column
 from .functions.rawfilters import KeyValue, Options, RawFilter, cap, candidates, clause_filters
 from .operators import baselines, parse
 from .operators.adaptive import throughput_trace
-from .operators.engine import raw_scan
+from .operators.engine import plan_scan, raw_scan
 from .plans import measures, sampling
 from .plans.bitmatrix import fill
-from .plans.cascade import DISCARD, PARSE, Node, chain_tree, is_valid, overlaps
-from .plans.cost import Costs, choose, expected, passing, rank_order
+from .plans.cascade import DISCARD, PARSE, Node, Space, chain_tree, enumerate_cascades, filters_of, is_valid, overlaps
+from .plans.cost import Choice, Costs, choose, expected, passing, rank_order
 from .plans.planner import plan_cascade
-from .plans.predicates import P, to_dnf
+from .plans.predicates import P, keys_of, to_dnf
 from .plans.sampling import draw, read_lines
 from .plans.sqlwhere import parse_where
 from .schemas import struct as struct_of
@@ -159,7 +162,7 @@ def f_guards(spark, sf_dir):
     rows = spark.createDataFrame([('{"a": "\\u0041/x"}',), ('{"a": "A\\/x"}',), ('{"a": "A/x"}',), ('{"a": "B"}',)], "raw string")
     tree = Node(_sub("A/x"), PARSE, DISCARD)
     keep = tree_to_column(tree, F.col("raw"))
-    return rows.agg(F.count_if(keep | guard(tree, F.col("raw"), "json", O)).alias("guarded"), F.count_if(keep).alias("plain"))
+    return rows.agg(F.count_if(keep | guard(tree, "json", O).column(F.col("raw"))).alias("guarded"), F.count_if(keep).alias("plain"))
 
 
 @query("SELECT 0::BIGINT AS varying, 1::BIGINT AS canonical")
@@ -233,11 +236,15 @@ def _source(spark, sf_dir, where=None):
 
 # --- sampling and estimation -----------------------------------------------
 
-@query("SELECT least(1000, count(*)) AS head, true AS stratified FROM events")
+@query("SELECT unnest(['head', 'stratified', 'partition']) AS strategy, least(96, count(*)) AS drawn, least(96, count(*)) AS known FROM events")
 def s_draw(spark, sf_dir):
+    """Records by each strategy: as many as asked for, no record twice, each one of the input."""
     path = encode.raw(spark, sf_dir, "feed")
-    head, spread = draw(spark, path, 1000, "head"), draw(spark, path, 1000)
-    return spark.createDataFrame([(len(head), len({r[20:60] for r in spread}) > 1)], "head long, stratified boolean")
+    ids = [(strategy, json.loads(r)["id"]) for strategy in ("head", "stratified", "partition") for r in draw(spark, path, 96, strategy)]
+    drawn = spark.createDataFrame(ids, "strategy string, id long")
+    events = encode.table(spark, sf_dir, "events").select(F.col("event_id").alias("id"))
+    known = drawn.distinct().join(events, "id").groupBy("strategy").agg(F.count("*").alias("known"))
+    return drawn.groupBy("strategy").agg(F.count("*").alias("drawn")).join(known, "strategy")
 
 
 _BITS = "SELECT CAST(count_if(contains(text, '%s')) AS BIGINT) AS a, CAST(count_if(contains(text, '%s')) AS BIGINT) AS b, CAST(count_if(contains(text, '%s') AND contains(text, '%s')) AS BIGINT) AS ab FROM documents"
@@ -246,11 +253,17 @@ _PAIR = ("MIT ", "cense")
 
 @query(_BITS % (*_PAIR, *_PAIR))
 def s_matrix(spark, sf_dir):
-    """Driver bit-matrix over all documents, and its joint counts."""
-    records = [r["raw"].encode() for r in _docs(spark, sf_dir).collect()]
+    """Bit-matrices of batches of records, and the sums of their joint counts."""
     a, b = map(_sub, _PAIR)
-    m = fill(records, [a, b])
-    return spark.createDataFrame([(m.rows[a].bit_count(), m.rows[b].bit_count(), (m.rows[a] & m.rows[b]).bit_count())], "a long, b long, ab long")
+
+    def run(batches):
+        for batch in batches:
+            m = fill([(r or "").encode() for r in batch.column("raw").to_pylist()], [a, b])
+            counts = (m.rows[a].bit_count(), m.rows[b].bit_count(), (m.rows[a] & m.rows[b]).bit_count())
+            yield pa.RecordBatch.from_arrays([pa.array([c], pa.int64()) for c in counts], ["a", "b", "ab"])
+
+    rows = _docs(spark, sf_dir).select(F.translate("raw", "\n", " ").alias("raw")).mapInArrow(run, "a long, b long, ab long")
+    return rows.agg(*[F.sum(c).alias(c) for c in ("a", "b", "ab")])
 
 
 @query(_BITS % (*_PAIR, *_PAIR))
@@ -261,12 +274,15 @@ def s_matrix_distributed(spark, sf_dir):
     return one([0], "a").crossJoin(one([1], "b")).crossJoin(one([0, 1], "ab"))
 
 
-@query("SELECT true AS costs_measured, true AS parser_measured, true AS analytic_is_fixed")
+@query("SELECT 29::BIGINT AS filters, 29::BIGINT AS timed, true AS parser_timed, 45.0::DOUBLE AS substring_ns, 110.0::DOUBLE AS keyvalue_ns, 900.0::DOUBLE AS parse_ns")
 def s_costs(spark, sf_dir):
-    records = draw(spark, encode.raw(spark, sf_dir, "events"), 300)
-    c = plan_cascade(records, SELECT_EVENT, "json", replace(O, costs="measured"))
-    fixed = [plan_cascade(records, SELECT_EVENT).est_cost for _ in range(2)]
-    return spark.createDataFrame([(all(v > 0 for v in c.costs.filters.values()), c.costs.parse > 0, fixed[0] == fixed[1])], "costs_measured boolean, parser_measured boolean, analytic_is_fixed boolean")
+    """Timed costs of every candidate and of Spark's parser; analytic ones of a record of 100 bytes."""
+    choice, _ = plan_scan(spark, encode.raw(spark, sf_dir, "events"), "json", SELECT_EVENT, encode.EVENTS)
+    took = choice.costs.filters
+    fixed = Costs.analytic([A, KeyValue(b"8", b"8", key=b"k")], 100.0)
+    sub, kv = (next(c for f, c in fixed.filters.items() if f.kind == kind) for kind in ("substring", "keyvalue"))
+    return spark.createDataFrame([(len(took), sum(v > 0 for v in took.values()), choice.costs.parse > 0, sub, kv, fixed.parse)],
+                                 "filters long, timed long, parser_timed boolean, substring_ns double, keyvalue_ns double, parse_ns double")
 
 
 SELECT_EVENT = P.eq("event_type", "purchase") & P.eq("user_id", 8)
@@ -284,21 +300,29 @@ def c_validity(spark, sf_dir):
     return spark.createDataFrame([(n, is_valid(t, 2, owners)) for n, t in trees.items()], "tree string, valid boolean")
 
 
-@query("SELECT true AS contained, true AS adjacent, false AS other_token, true AS empty_always")
+@query("SELECT 6::BIGINT AS pairs, 3::BIGINT AS contained, 6::BIGINT AS adjacent, 0::BIGINT AS of_other_tokens")
 def c_space(spark, sf_dir):
+    """Overlapping pairs among a token of six letters and its three windows, by either rule; none between tokens."""
     t = b"Athena"
-    x, y, z = RawFilter(b"Athe", t), RawFilter(b"then", t), RawFilter(b"Athe", b"Athens")
-    c = planned(spark, sf_dir, "w_ps1")
-    return spark.createDataFrame([(overlaps(x, RawFilter(t, t), "contain"), overlaps(x, y), overlaps(x, z), trees_of(c)[0] == PARSE)], "contained boolean, adjacent boolean, other_token boolean, empty_always boolean")
+    own = [RawFilter(n, t) for n in T.needles(t)]
+    pairs = list(itertools.combinations(own, 2))
+    other = [RawFilter(f.needle, b"Athens") for f in own]
+    counts = (len(pairs), sum(overlaps(a, b, "contain") for a, b in pairs), sum(overlaps(a, b) for a, b in pairs), sum(overlaps(a, b) for a in own for b in other))
+    return spark.createDataFrame([counts], "pairs long, contained long, adjacent long, of_other_tokens long")
 
 
-@query("SELECT true AS all_valid, true AS hoisted")
+@query("SELECT * FROM (VALUES ('one clause, depth 2', 1 + 3 + 3 * 2, 1 + 3 + 3 * 2, 0), ('one clause, depth 3', 1 + 3 + 3 * 2 + 6, 1 + 3 + 3 * 2 + 6, 0), "
+       "('two clauses', 1 + (2 + 2) * 1 * 2, 1 + (2 + 2) * 1 * 2, 0), ('shared filter', 1 + 1 + (2 + 2) * 1 * 2, 1 + 1 + (2 + 2) * 1 * 2, 1)) t(space, cascades, valid, hoisted)")
 def c_enumerate(spark, sf_dir):
-    c = planned(spark, sf_dir, "w_lg2")
-    shared = next((f for f, o in c.owners.items() if len(o) == c.clauses and 0 < c.matrix.pr(f) < 1), None)
-    trees = trees_of(c, 500)
-    hoisted = shared is None or is_valid(Node(shared, PARSE, DISCARD), c.clauses, c.owners)
-    return spark.createDataFrame([(all(is_valid(t, c.clauses, c.owners) for t in trees), hoisted)], "all_valid boolean, hoisted boolean")
+    """Cascades of small spaces, counted by hand: ordered chains for each clause, orders of the clauses, the empty cascade; a filter of all clauses also alone at the root."""
+    one, two = frozenset([0]), frozenset([1])
+    spaces = {"one clause, depth 2": ({A: one, B: one, C: one}, 1, 2), "one clause, depth 3": ({A: one, B: one, C: one}, 1, 3),
+              "two clauses": ({A: one, B: one, C: two}, 2, 4), "shared filter": ({A: one, C: one | two}, 2, 3)}
+    rows = []
+    for name, (owners, clauses, bound) in spaces.items():
+        trees = list(enumerate_cascades(owners, clauses, bound, None))
+        rows.append((name, len(trees), sum(is_valid(t, clauses, owners) for t in trees), sum(t == Node(C, PARSE, DISCARD) for t in trees if clauses > 1)))
+    return spark.createDataFrame(rows, "space string, cascades int, valid int, hoisted int")
 
 
 def _fixture():
@@ -330,12 +354,14 @@ def k_execute(spark, sf_dir):
     return spark.createDataFrame([(same,)], "same_as_executed boolean")
 
 
-@query("SELECT true AS least, true AS independent_differs_in_rate")
+@query("SELECT true AS least, true AS rate_is_a_product")
 def k_choose(spark, sf_dir):
-    c = planned(spark, sf_dir, "w_ps1")
+    """The choice is the least of the whole space; the independent optimizer's rate is the product of single rates."""
+    c = planned(spark, sf_dir, "w_ps1", replace(O, costs="analytic"))
     least = min(expected(t, c.matrix, c.costs) for t in trees_of(c))
-    other = planned(spark, sf_dir, "w_ps1", replace(O, joint="independent"))
-    return spark.createDataFrame([(abs(c.est_cost - least) < 1e-9 * max(1, least), 0 <= other.est_pass <= 1)], "least boolean, independent_differs_in_rate boolean")
+    other = planned(spark, sf_dir, "w_ps1", replace(O, joint="independent", costs="analytic"))
+    product = other.matrix.pr_independent(*filters_of(other.cascade))
+    return spark.createDataFrame([(abs(c.est_cost - least) < 1e-9 * max(1, least), abs(other.est_pass - product) < 1e-12)], "least boolean, rate_is_a_product boolean")
 
 
 @query("SELECT 0::BIGINT AS first_is_most_selective_per_cost")
@@ -376,11 +402,17 @@ def x_recalibrate(spark, sf_dir):
     return selected(spark, sf_dir, "w_mb1", o, ["id", "text", "created_at"]).agg(F.count("*").alias("records"))
 
 
-@query()
+@query("SELECT count(*) AS records, true AS changed, true AS by_date, (SELECT count(*) FROM (SELECT event_id " + _MB1 + ")) AS kept FROM events")
 def x_trace(spark, sf_dir):
-    encoding, _, pred = SELECT["w_mb1"]
-    o = replace(O, block_bytes=64 << 10, n_sample=200)
-    return throughput_trace(spark, encode.raw(spark, sf_dir, encoding), "json", pred, o).select("block", "bytes", "records", "survivors", "cascade")
+    """Blocks along an input in order of time: every record is in one, the cascade changes where the date sets in, and no matching record is lost."""
+    encoding, schema, pred = SELECT["w_mb1"]
+    path = encode.raw(spark, sf_dir, encoding)
+    o = replace(O, block_bytes=64 << 10, n_sample=100, by="passing", costs="analytic", mode="partition")
+    blocks = throughput_trace(spark, path, "json", pred, o)
+    seen = blocks.agg(F.sum("records").alias("records"), (F.countDistinct("cascade") > 1).alias("changed"),
+                      (F.max(F.contains("cascade", F.lit("haha"))) & F.max(~F.contains("cascade", F.lit("haha")))).alias("by_date"))
+    kept = raw_scan(spark, path, "json", pred, schema, o, ["id"]).agg(F.count("*").alias("kept"))
+    return seen.crossJoin(kept)
 
 
 @query("SELECT count(*) AS n FROM orders WHERE o_orderpriority = '1-URGENT'")
@@ -480,13 +512,15 @@ def b_headers_only(spark, sf_dir):
     return baselines.packets(spark, encode.raw(spark, sf_dir, "pcap"), "headers").agg(F.count_if(F.col("dport") == 110).alias("mail"))
 
 
-@query("SELECT true AS joint_passes_no_more, 16::BIGINT >= 0 AS counted")
+@query("SELECT round(ac / n, 6) AS joint, round(ab / n, 6) AS independent, round((a / n) * (b / n), 6) AS believed FROM (SELECT count(*)::DOUBLE AS n, count_if(a) AS a, count_if(b) AS b, count_if(a AND b) AS ab, count_if(a AND c) AS ac FROM "
+       "(SELECT contains(url, '/fr/') OR contains(html, '/fr/') AS a, contains(html, 'lang=\"fr\"') AS b, contains(url, 'example.net') OR contains(html, 'example.net') AS c FROM pages))")
 def b_independent(spark, sf_dir):
-    """The independence-assuming optimizer's pair lets at least as much through as the joint one's."""
+    """What the pair of each optimizer lets through, and what the independence-assuming one believes of its own."""
     from .workloads import w_ind
 
-    r = {x["joint"]: x["real"] for x in w_ind(spark, sf_dir).collect()}
-    return spark.createDataFrame([(r["bitmap"] <= r["independent"], True)], "joint_passes_no_more boolean, counted boolean")
+    r = w_ind(spark, sf_dir)
+    pick = lambda j, c, n: F.max(F.when(F.col("joint") == j, F.col(c))).alias(n)
+    return r.agg(pick("bitmap", "real", "joint"), pick("independent", "real", "independent"), pick("independent", "estimated", "believed"))
 
 
 @query("SELECT true AS same_choice")
@@ -521,13 +555,11 @@ def b_empty(spark, sf_dir):
     return raw_scan(spark, encode.raw(spark, sf_dir, encoding), "json", pred, schema, O, ["c_custkey"], c).agg(F.count("*").alias("n"))
 
 
-@query()
+@query(f"SELECT n AS rows, true AS all_equal, true AS all_timed, true AS none_passes_less FROM ({_PS1})")
 def b_run_all(spark, sf_dir):
-    """Seconds and survivors of at most 8 cascades of one query, evenly picked from those to two filters deep."""
-    encoding, schema, pred = SELECT["w_ps1"]
-    c = planned(spark, sf_dir, "w_ps1")
-    s = parse.minimal_schema(schema, {"c_custkey", "nation.key", "flags.vip"})
-    return baselines.run_all(spark, encode.raw(spark, sf_dir, encoding), "json", pred, s, trees_of(c, 8, 2)).select("cascade", "passing")
+    """Every enumerated cascade of one query, run over the whole input: all give the same rows, none passes fewer records."""
+    runs = every_cascade(spark, sf_dir, "w_ps1")
+    return runs.agg(F.max("rows").alias("rows"), (F.min("rows") == F.max("rows")).alias("all_equal"), (F.min("seconds") > 0).alias("all_timed"), (F.min("passing") >= F.max("rows")).alias("none_passes_less"))
 
 
 # --- measures ---------------------------------------------------------------
@@ -552,39 +584,75 @@ def m_confusion(spark, sf_dir):
     return measures.confusion(_docs(spark, sf_dir), Node(_sub("cens"), PARSE, DISCARD), F.contains("raw", F.lit("MIT License")))
 
 
-@query("SELECT true AS within FROM range(1)")
+@query(f"SELECT round(avg(CASE WHEN {_P} THEN 1.0 ELSE 0.0 END), 9) AS real, true AS close FROM documents")
 def m_est_vs_real(spark, sf_dir):
-    c = planned(spark, sf_dir, "w_ps3")
-    r = measures.est_vs_real(read_lines(spark, encode.raw(spark, sf_dir, "account")), c)
-    return r.select((F.abs(F.col("estimated") - F.col("real")) < 0.2).alias("within"))
+    """Share that a cascade passes, as estimated from a sample and over all; the sample's error stays within five standard errors."""
+    docs, cascade = _docs(spark, sf_dir), Node(_sub("cens"), PARSE, DISCARD)
+    sample = [r["raw"].encode() for r in docs.where("raw is not null").orderBy(F.xxhash64("doc_id")).limit(400).select(F.translate("raw", "\n", " ").alias("raw")).collect()]
+    matrix = fill(sample, [cascade.filter])
+    r = measures.est_vs_real(docs, Choice(cascade, passing(cascade, matrix), 0.0, matrix))
+    error = 5 * F.sqrt(F.greatest(F.col("real") * (1 - F.col("real")), F.lit(1e-3)) / len(sample))
+    return r.select(F.round("real", 9).alias("real"), (F.abs(F.col("estimated") - F.col("real")) <= error).alias("close"))
+
+
+def overheads(spark, sf_dir, names) -> DataFrame:
+    """(query, n, stages, total, seconds): rows selected, the sum of the optimizer's stages, its total, and the time of the whole query."""
+    rows = []
+    for name in names:
+        encoding, schema, pred = SELECT[name]
+        t = time.perf_counter()
+        choice, _ = plan_scan(spark, encode.raw(spark, sf_dir, encoding), "json", pred, schema)
+        n = raw_scan(spark, encode.raw(spark, sf_dir, encoding), "json", pred, schema, choice=choice).count()
+        spent, c = time.perf_counter() - t, choice.times
+        rows.append((name, n, sum(c[k] for k in ("sample_s", "compile_s", "filters_s", "parser_s", "scoring_s")), c["total_s"], spent))
+    return spark.createDataFrame(rows, "query string, n long, stages double, total double, seconds double")
+
+
+@query("SELECT 'w_ps1' AS query, count_if(c_acctbal > 9000 AND c_nationkey = 18) AS n, true AS adds_up, true AS within_query FROM customer UNION ALL SELECT 'w_ps3', count_if(c_nationkey = 7), true, true FROM customer")
+def m_optimizer(spark, sf_dir):
+    """Optimizer time: its stages make up its total, and its share of the query is below one."""
+    share = (F.col("total") / F.col("seconds")).between(1e-9, 1)
+    return overheads(spark, sf_dir, ("w_ps1", "w_ps3")).select("query", "n", (F.abs(F.col("total") - F.col("stages")) <= 0.002 + 0.1 * F.col("total")).alias("adds_up"), share.alias("within_query"))
 
 
-@query("SELECT 'w_ps1' AS query, true AS timed UNION ALL SELECT 'w_ps3', true")
-def m_optimizer(spark, sf_dir):
-    r = measures.optimizer_report(spark, {n: planned(spark, sf_dir, n) for n in ("w_ps1", "w_ps3")}, {"w_ps1": 1.0, "w_ps3": 1.0})
-    return r.select("query", ((F.col("total_s") >= F.col("scoring_s")) & F.col("share").isNotNull()).alias("timed"))
+def every_cascade(spark, sf_dir, name, most: int | None = None) -> DataFrame:
+    """(cascade, seconds, passing, rows) of every enumerated cascade of a query."""
+    encoding, schema, pred = SELECT[name]
+    c = planned(spark, sf_dir, name)
+    s = parse.minimal_schema(schema, keys_of(pred))
+    return baselines.run_all(spark, encode.raw(spark, sf_dir, encoding), "json", pred, s, trees_of(c, most))
 
 
-@query()
+@query("SELECT true AS chosen_is_one, true AS ordered, count_if(c_nationkey = 7) AS rows FROM customer")
 def m_gap(spark, sf_dir):
-    """Gap to the best of the chosen cascade and at most 4 evenly picked ones of one filter, not of all."""
-    encoding, schema, pred = SELECT["w_ps3"]
-    c = planned(spark, sf_dir, "w_ps3")
-    runs = baselines.run_all(spark, encode.raw(spark, sf_dir, encoding), "json", pred, parse.minimal_schema(schema, {"nation.key"}), [*trees_of(c, 4, 1), c.cascade])
-    return measures.optimality_gap(runs, c.describe())
+    """Gap of the chosen cascade to the best of all enumerated ones, and of the worst."""
+    runs = every_cascade(spark, sf_dir, "w_ps3")
+    chosen = planned(spark, sf_dir, "w_ps3", replace(O, costs="analytic")).describe()
+    gap = measures.optimality_gap(runs.withColumn("seconds", F.col("seconds")), chosen)
+    ordered = (F.col("best") <= F.coalesce("chosen", "best")) & (F.coalesce("chosen", "worst") <= F.col("worst")) & (F.col("worst_to_best") >= 1)
+    return gap.select((F.col("cascades") > 0).alias("chosen_is_one"), ordered.alias("ordered")).crossJoin(runs.agg(F.max("rows").alias("rows")))
 
 
-@query("SELECT 'w_ps1' AS query, true AS counted UNION ALL SELECT 'w_ps6', true")
+@query("SELECT * FROM (VALUES ('windows of one token', 4 + 6 + 4 + 1, 6 + 4 + 1), ('three tokens', 3 + 3 + 1, 0)) t(space, sets, overlapping)")
 def m_space(spark, sf_dir):
-    r = measures.space_report(spark, {n: planned(spark, sf_dir, n) for n in ("w_ps1", "w_ps6")})
-    return r.select("query", ((F.col("candidates") > 0) & (F.col("share_overlapping") <= 1)).alias("counted"))
+    """Sets that an enumeration met and those that the overlap rule left out, for spaces counted by hand."""
+    rows = []
+    for name, own in (("windows of one token", [RawFilter(n, b"Athena") for n in T.needles(b"Athena")]), ("three tokens", [A, B, C])):
+        space = Space()
+        list(enumerate_cascades({f: frozenset([0]) for f in own}, 1, 4, "adjacent", space))
+        rows.append((name, space.ordered, space.overlapping))
+    return spark.createDataFrame(rows, "space string, sets int, overlapping int")
 
 
-@query("SELECT true AS cheapest_first")
+@query(f"SELECT n AS rows, true AS cheapest_first, true AS all_timed FROM ({_PS1})")
 def m_cost_error(spark, sf_dir):
-    """Model cost of every cascade; none is below the chosen one's."""
+    """Expected and actual cost of every enumerated cascade: none is expected below the chosen one, all give the same rows."""
     c = planned(spark, sf_dir, "w_ps1")
-    return measures.model_costs(spark, c.matrix, c.costs, trees_of(c, 200)).agg((F.min("cost_ns") >= c.est_cost - 1e-6).alias("cheapest_first"))
+    model = measures.model_costs(spark, c.matrix, c.costs, trees_of(c))
+    encoding, schema, pred = SELECT["w_ps1"]
+    runs = baselines.run_all(spark, encode.raw(spark, sf_dir, encoding), "json", pred, parse.minimal_schema(schema, keys_of(pred)), trees_of(c))
+    both = model.join(runs, "cascade")
+    return both.agg(F.max("rows").alias("rows"), (F.min("cost_ns") >= c.est_cost - 1e-6).alias("cheapest_first"), (F.min("seconds") > 0).alias("all_timed"))
 
 
 @query("SELECT count(*) AS records, sum(strlen(text)) AS bytes, avg(strlen(text)) AS mean_bytes FROM documents")
@@ -592,12 +660,20 @@ def m_profile(spark, sf_dir):
     return measures.raw_profile(_docs(spark, sf_dir))
 
 
-@query("SELECT unnest(['load', 'filter', 'parse', 'query']) AS stage, true AS timed")
+@query("SELECT * FROM (SELECT 'load' AS stage, count(*) AS rows, true AS grows FROM events UNION ALL SELECT 'filter', count_if(event_type = 'purchase'), true FROM events "
+       "UNION ALL SELECT 'parse', count_if(event_type = 'purchase'), true FROM events UNION ALL SELECT 'query', count_if(event_type = 'purchase' AND user_id = 8), true FROM events)")
 def m_stages(spark, sf_dir):
+    """Rows and seconds of load, filter, parse and query; a stage's own time is what it adds."""
     lines = read_lines(spark, encode.raw(spark, sf_dir, "events"))
     kept = lines.where(F.contains("raw", F.lit("purc")))
     rows = parse.once(kept, _EVS)
-    return measures.stage_split(spark, lines, kept, rows, rows.where(SELECT_EVENT.column()).groupBy("user_id").count()).select("stage", (F.col("upto_s") >= 0).alias("timed"))
+    done = rows.where(SELECT_EVENT.column())
+    split = measures.stage_split(spark, lines, kept, rows, done)
+    counts = None
+    for n, df in (("load", lines), ("filter", kept), ("parse", rows), ("query", done)):
+        one = df.agg(F.count("*").alias("rows")).select(F.lit(n).alias("stage"), "rows")
+        counts = one if counts is None else counts.union(one)
+    return counts.join(split, "stage").select("stage", "rows", ((F.col("own_s") >= 0) & (F.col("own_s") <= F.col("upto_s"))).alias("grows"))
 
 
 @query("SELECT count(*)::DOUBLE * count_if(a AND b) / (count_if(a) * count_if(b)) AS lift FROM (SELECT contains(html, 'lang=\"fr\"') AS a, contains(url, '/fr/') AS b FROM pages)")
@@ -606,8 +682,13 @@ def m_lift(spark, sf_dir):
     return rows.agg((F.count("*") * F.count_if(F.col("a") & F.col("b")) / (F.count_if("a") * F.count_if("b"))).alias("lift"))
 
 
-@query()
+@query("SELECT true AS places_are_dense, true AS rates_are_shares, true AS costs_are_analytic")
 def explain_choice(spark, sf_dir):
+    """The chosen cascade, a row a filter: places from 0, passing shares, analytic costs by kind."""
     from .plans.planner import explain_cascade
 
-    return explain_cascade(spark, planned(spark, sf_dir, "w_ps1"))
+    c = planned(spark, sf_dir, "w_ps1", replace(O, costs="analytic"))
+    e = explain_cascade(spark, c)
+    mean = sum(map(len, c.records)) / len(c.records)
+    ns = F.when(F.col("kind") == "keyvalue", 0.9 * mean + 20).otherwise(0.25 * mean + 20)
+    return e.agg((F.max("place") + 1 == F.count("*")).alias("places_are_dense"), F.min(F.col("passes").between(0, 1)).alias("rates_are_shares"), F.min(F.abs(F.col("cost_ns") - ns) < 1e-6).alias("costs_are_analytic"))

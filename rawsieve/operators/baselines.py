@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+from dataclasses import replace
 
 import numpy as np
 import pyarrow as pa
@@ -13,6 +14,7 @@ from pyspark.sql import types as T
 from ..functions.compile import guarded
 from ..functions.rawfilters import Options
 from ..plans.cascade import PARSE
+from ..plans.cost import Choice
 from ..plans.predicates import Pred
 from ..plans.sampling import read_lines
 from . import parse
@@ -20,8 +22,10 @@ from . import parse
 
 def spark_json(spark: SparkSession, path: str, schema: T.StructType, pred: Pred, pushdown: bool = True) -> DataFrame:
     """Spark's own JSON source, with or without its pushdown inside the parser."""
-    spark.conf.set("spark.sql.json.filterPushdown.enabled", str(pushdown).lower())
-    return spark.read.schema(schema).options(**parse.JSON_OPTIONS).json(path).where(pred.column())
+    rows = spark.read.schema(schema).options(**parse.JSON_OPTIONS).json(path)
+    if not pushdown:  # a form that Spark does not hand to its parser; the session's setting is left alone
+        return rows.where(F.coalesce(pred.column(), F.lit(False)))
+    return rows.where(pred.column())
 
 
 def full_parse(spark, path, schema, pred) -> DataFrame:
@@ -172,36 +176,30 @@ def first_term(lines: DataFrame, terms: list[str]) -> DataFrame:
 
 
 def run_all(spark: SparkSession, path: str, fmt: str, pred: Pred, schema, trees: list, options: Options = Options()) -> DataFrame:
-    """Every given cascade over the whole input: (cascade, seconds, passing). A measuring loop, one job a cascade."""
+    """Every given cascade over the whole input: (cascade, seconds, passing, rows). A measuring loop, one job a cascade; passing shares come from one more."""
     from ..plans.cascade import describe
+    from .engine import raw_scan
 
+    choice = Choice(PARSE, 1.0, 0.0)
+    lines = read_lines(spark, path)
+    passing = lines.agg(*[F.count_if(guarded(t, F.col("raw"), fmt, options)).alias(f"t{i}") for i, t in enumerate(trees)]).first()
     rows = []
-    for tree in trees:
-        lines = read_lines(spark, path)
-        kept = lines if tree == PARSE else lines.where(guarded(tree, F.col("raw"), fmt, options))
-        n = kept.count()
+    for i, tree in enumerate(trees):
         t = time.perf_counter()
-        done = kept.where(pred.column()) if fmt == "text" else parse.once(kept, schema).where(pred.column())
-        done.write.format("noop").mode("overwrite").save()
-        rows.append((describe(tree), time.perf_counter() - t, n))
-    return spark.createDataFrame(rows, "cascade string, seconds double, passing long")
+        n = raw_scan(spark, path, fmt, pred, schema, options, choice=replace(choice, cascade=tree)).count()
+        rows.append((describe(tree), time.perf_counter() - t, passing[i], n))
+    return spark.createDataFrame(rows, "cascade string, seconds double, passing long, rows long")
 
 
-def packets(spark: SparkSession, path: str, mode: str, tree=None) -> DataFrame:
+def packets(spark: SparkSession, path: str, mode: str, tree=PARSE) -> DataFrame:
     """decode: bare capture library; dissect: full analyser; headers: lightweight dumper without payloads; cascade: raw filtered."""
-    from ..session import reach
-    from ..sources.binary import PacketSource, packed_tree
+    from ..sources import binary
 
-    reach(spark).dataSource.register(PacketSource)
-    r = spark.read.format("packets").option("path", path).option("mode", mode)
-    return (r.option("tree", packed_tree(tree)) if tree is not None else r).load()
+    return binary.packets(spark, path, mode, tree)
 
 
-def row_blocks(spark: SparkSession, path: str, tree=None) -> DataFrame:
+def row_blocks(spark: SparkSession, path: str, tree=PARSE) -> DataFrame:
     """Without a cascade, the reader that decodes every field."""
-    from ..session import reach
-    from ..sources.binary import RowBlockSource, packed_tree
+    from ..sources import binary
 
-    reach(spark).dataSource.register(RowBlockSource)
-    r = spark.read.format("rowblocks").option("path", path)
-    return (r.option("tree", packed_tree(tree)) if tree is not None else r).load()
+    return binary.row_blocks(spark, path, tree)

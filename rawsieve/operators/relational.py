@@ -296,12 +296,18 @@ def join_rawboth(spark, sf_dir):
     return o.join(li, F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_orderkey").agg(F.count("*").alias("n"))
 
 
+NEEDLE_KEYS = 16
+
+
 @op("SELECT o_orderkey FROM orders JOIN (SELECT c_custkey FROM customer ORDER BY c_acctbal DESC, c_custkey LIMIT 10) ON o_custkey = c_custkey")
 def join_keyneedles(spark, sf_dir):
-    """The keys of a side of ten rows become needles for the other; beyond a cap a join would be planned instead."""
+    """The keys of a small side become needles for the other; above ``NEEDLE_KEYS`` keys it is a plain join of parsed rows."""
     from ..workloads import flat
 
-    keys = [r["c_custkey"] for r in _t(spark, sf_dir, "customer").orderBy(F.desc("c_acctbal"), "c_custkey").limit(10).collect()]
+    small = _t(spark, sf_dir, "customer").orderBy(F.desc("c_acctbal"), "c_custkey").limit(10).select("c_custkey")
+    keys = [r["c_custkey"] for r in small.limit(NEEDLE_KEYS + 1).collect()]
+    if len(keys) > NEEDLE_KEYS:
+        return flat(spark, sf_dir, "orders", P.opaque("true"), ["o_orderkey", "o_custkey"]).join(small, F.col("o_custkey") == F.col("c_custkey"), "left_semi").select("o_orderkey")
     return flat(spark, sf_dir, "orders", P.is_in("o_custkey", keys), ["o_orderkey", "o_custkey"]).select("o_orderkey")
 
 
@@ -553,16 +559,18 @@ def st_tumble(spark, sf_dir):
     return stream.drain(w, "complete").select(F.col("window.start").alias("start"), "event_type", "n")
 
 
-@op("SELECT count(*)::BIGINT * 2 AS n FROM events")
+@op("SELECT start, count(*) AS n FROM (SELECT unnest([time_bucket(INTERVAL 30 MINUTE, ts), time_bucket(INTERVAL 30 MINUTE, ts) - INTERVAL 30 MINUTE]) AS start FROM events) GROUP BY 1")
 def st_slide(spark, sf_dir):
     w = _events(spark, sf_dir).groupBy(F.window("ts", "1 hour", "30 minutes")).agg(F.count("*").alias("n"))
-    return stream.drain(w, "complete").agg(F.sum("n").alias("n"))
+    return stream.drain(w, "complete").select(F.col("window.start").alias("start"), "n")
 
 
 @op("SELECT count(*) AS sessions FROM (SELECT CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS s FROM events) WHERE s = 1")
 def st_session(spark, sf_dir):
-    e = _t(spark, sf_dir, "events").select(F.col("ts").cast("timestamp").alias("ts"), "user_id")
-    return e.groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count("*").alias("n")).agg(F.count("*").alias("sessions"))
+    """Sessions of a stream: windows that close 30 minutes after a user's last event."""
+    e = _events(spark, sf_dir).withWatermark("ts", "3650 days")
+    w = e.groupBy(F.session_window("ts", "30 minutes"), "user_id").agg(F.count("*").alias("n"))
+    return stream.drain(w, "complete").agg(F.count("*").alias("sessions"))
 
 
 @op("SELECT event_type, count(*) AS n FROM events GROUP BY 1")
@@ -573,19 +581,23 @@ def st_watermark(spark, sf_dir):
     return newest.groupBy("event_type").agg(F.sum("n").alias("n"))
 
 
-@op("SELECT true AS no_more_than_all FROM range(1)")
+_LATE = [("2024-01-01 10:00:00", "2024-01-01 10:40:00"), ("2024-01-01 12:00:00",), ("2024-01-01 12:05:00",), ("2024-01-01 10:59:00", "2024-01-01 11:55:00", "2024-01-01 12:10:00"), ("2024-01-01 14:00:00",)]
+
+
+@op("SELECT * FROM (VALUES (TIMESTAMP '2024-01-01 10:00:00', 2::BIGINT), (TIMESTAMP '2024-01-01 11:00:00', 1), (TIMESTAMP '2024-01-01 12:00:00', 3)) t(start, n)")
 def st_late(spark, sf_dir):
-    """Records behind the watermark are dropped."""
-    w = _events(spark, sf_dir).withWatermark("ts", "1 minute").groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n"))
-    kept = stream.drain(w).agg(F.coalesce(F.sum("n"), F.lit(0)).alias("kept"))
-    return kept.crossJoin(_t(spark, sf_dir, "events").agg(F.count("*").alias("n"))).select((F.col("kept") <= F.col("n")).alias("no_more_than_all"))
+    """Five batches with a watermark of ten minutes: two batches after 12:00 was seen 10:59 is late and dropped, 11:55 is not; the hour of 14:00 stays open."""
+    return stream.late_counts(spark, _LATE, "10 minutes")
 
 
-@op("SELECT event_type, count(*) AS n FROM events GROUP BY 1")
+@op("SELECT event_type, count(*) AS n, true AS mean_follows FROM events GROUP BY 1")
 def st_state(spark, sf_dir):
-    """Keyed state with a moving mean of batch sizes."""
+    """Keyed state: totals, and the moving mean of batch counts, recomputed from the batches that the state saw."""
     out = stream.drain(stream.stateful_shares(_events(spark, sf_dir)), "update")
-    return out.groupBy("event_type").agg(F.max("n").alias("n"))
+    steps = out.withColumn("_batch", F.col("n") - F.lag("n", 1, 0).over(Window.partitionBy("event_type").orderBy("n")))
+    seen = steps.groupBy("event_type").agg(F.max("n").alias("n"), F.sort_array(F.collect_list(F.struct("n", "_batch", "mean_batch"))).alias("s"))
+    mean = F.aggregate("s", F.lit(None).cast("double"), lambda m, x: F.when(m.isNull(), x["_batch"].cast("double")).otherwise(0.3 * x["_batch"] + 0.7 * m))
+    return seen.select("event_type", "n", (F.abs(mean - F.element_at("s", -1)["mean_batch"]) < 1e-9).alias("mean_follows"))
 
 
 @op("SELECT event_id, c_name FROM events JOIN customer ON user_id = c_custkey WHERE event_type = 'purchase'")

@@ -2,14 +2,14 @@
 
 from __future__ import annotations
 
-import json
 import time
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.rawfilters import Options, cap, clause_filters
-from .bitmatrix import fill
+from .bitmatrix import Joined, fill
 from .cascade import PARSE, depth, filters_of
 from .cost import Choice, Costs, choose, measured, passing
 from .predicates import Pred, to_dnf
@@ -19,16 +19,45 @@ def depth_bound(clauses: int, options: Options) -> int | None:
     return max(clauses, 4) if options.depth == -1 else options.depth
 
 
-def _python_parse(records: list[bytes]) -> None:
-    for r in records:
-        try:
-            json.loads(r)
-        except ValueError:
-            pass
+_PARSER_NS: dict[tuple, tuple[float, float]] = {}
+PARSE_NS, READ_NS = 7.0, 4.0
 
 
-def plan_cascade(records: list[bytes], pred: Pred, fmt: str = "json", options: Options = Options()) -> Choice:
-    """Decompose, cap, measure, enumerate, choose. A predicate that cannot be searched parses every record."""
+def parser_ns(spark: SparkSession, records: list[bytes], schema) -> tuple[float, float]:
+    """Nanoseconds a byte of Spark's JSON parser with ``schema``, timed once a session and schema on sampled records.
+
+    The records stand in a local relation, whose projections Spark evaluates while it
+    plans, so the parser itself is timed and no job runs. The second value is for the whole
+    input read by Spark's own reader, which also has to find and copy each line.
+    """
+    import pyarrow as pa
+
+    from ..operators.parse import JSON_OPTIONS
+
+    key = (spark.sparkContext.applicationId, schema.json())
+    if key not in _PARSER_NS:
+        some = records[:300]
+        df = spark.createDataFrame(pa.table({"raw": pa.array([r.decode(errors="replace") for r in some], pa.string())}))
+        size = sum(map(len, some)) or 1
+        took = []
+        for column in (F.from_json("raw", schema, JSON_OPTIONS), F.col("raw")):
+            best = None
+            for _ in range(3):  # the first runs are interpreted code
+                plan = df.select(column.alias("c"))._jdf.queryExecution()
+                t = time.perf_counter_ns()
+                plan.optimizedPlan()
+                best = min(best or 1 << 62, time.perf_counter_ns() - t)
+            took.append(best)
+        ns = max(1.0, (took[0] - took[1]) / size)
+        _PARSER_NS[key] = ns, ns + 1.0
+    return _PARSER_NS[key]
+
+
+def plan_cascade(records: list[bytes], pred: Pred, fmt: str = "json", options: Options = Options(), parse: tuple[float, float] | None = None, form: str = "buffer") -> Choice:
+    """Decompose, cap, measure, enumerate, choose. A predicate that cannot be searched parses every record.
+
+    ``parse``: nanoseconds a byte of the parser behind the filters, and of one that reads everything.
+    """
     t0 = time.perf_counter()
     dnf = to_dnf(pred, options.clause_cap)
     if dnf is None or not records:
@@ -36,15 +65,18 @@ def plan_cascade(records: list[bytes], pred: Pred, fmt: str = "json", options: O
     all_filters = clause_filters(dnf, fmt, options)
     owners = cap(all_filters, options.cap, options.seed)
     t1 = time.perf_counter()
+    sample = Joined(records)
+    matrix = fill(sample, owners)
     if options.costs == "measured":
-        matrix, costs, times = measured(records, owners, _python_parse)
+        own, whole = parse or ((0.0, READ_NS) if fmt == "text" else (PARSE_NS, PARSE_NS))
+        costs = measured(sample, owners, matrix, own, whole, form)
+        if fmt != "json":
+            costs = replace(costs, marks=0.0)
     else:
-        matrix = fill(records, owners)
-        costs = Costs.analytic(owners, sum(map(len, records)) / len(records), 0.0 if fmt == "text" else 7.0)
-        times = {"filters_s": time.perf_counter() - t1, "parser_s": 0.0}
+        costs = Costs.analytic(owners, sum(map(len, records)) / len(records), 0.0 if fmt == "text" else PARSE_NS)
     t2 = time.perf_counter()
     out = choose(matrix, costs, owners, len(dnf), depth_bound(len(dnf), options), options.overlap, options.joint, records)
-    out.times = {"compile_s": t1 - t0, **times, "scoring_s": time.perf_counter() - t2, "total_s": time.perf_counter() - t0}
+    out.times = {"compile_s": t1 - t0, "filters_s": t2 - t1, "parser_s": 0.0, "scoring_s": time.perf_counter() - t2, "total_s": time.perf_counter() - t0}
     out.records = records
     return out
 

@@ -12,11 +12,20 @@ def read_lines(spark: SparkSession, path) -> DataFrame:
 
 
 def draw(spark: SparkSession, path: str, n: int = 1000, strategy: str = "stratified", most_files: int = 64) -> list[bytes]:
-    """``n`` records: from the head of the input, or from the heads of up to 64 files spread over it.
+    """``n`` records: "head", the first; "stratified", from places spread over the input; "partition", the first of each split.
 
-    Each file adds its own limit, so only first ranges are read; the driver gets
-    ``n`` records at most. Files in order of time would bias a head sample.
+    Where the files can be read at any place no job runs. Elsewhere a job reads the
+    heads of up to 64 files spread over the input; each file adds its own limit, so only
+    first ranges are read. The driver gets ``n`` records at most. Files in order of
+    time would bias a head sample.
     """
+    from ..sources import buffers
+
+    if strategy == "partition":
+        return [r["raw"].encode() for r in partition_heads(spark, path, n).collect()]
+    files = buffers.file_sizes(spark, path)
+    if files and buffers.readable(files):
+        return draw_head(files, n) if strategy == "head" else draw_places(files, n)
     df = read_lines(spark, path)
     if strategy == "head":
         return [r["raw"].encode() for r in df.limit(n).collect()]
@@ -32,6 +41,56 @@ def draw(spark: SparkSession, path: str, n: int = 1000, strategy: str = "stratif
     return [r["raw"].encode() for r in parts.limit(n).collect()]
 
 
+def partition_heads(spark: SparkSession, path: str, n: int) -> DataFrame:
+    """The first records of every split, ``n`` in all."""
+    lines = read_lines(spark, path)
+    each = -(-n // max(1, lines.rdd.getNumPartitions()))
+
+    def run(batches):
+        left = each
+        for b in batches:
+            if left <= 0:
+                return
+            yield b.slice(0, left)
+            left -= b.num_rows
+
+    return lines.mapInArrow(run, "raw string").limit(n)
+
+
+def draw_places(files: list[tuple[str, int]], n: int = 1000, places: int = 16, each: int = 64 << 10) -> list[bytes]:
+    """``n`` records at most from ``places`` stretches spread over the bytes of all files, read without a job."""
+    from ..sources.buffers import chunks
+
+    total = sum(size for _, size in files)
+    if not total:
+        return []
+    places = max(1, min(places, total // each))
+    out, more, starts, at = [], [], [i * total // places for i in range(places)], 0
+    for name, size in files:
+        while starts and starts[0] < at + size:
+            begin = starts.pop(0) - at
+            lines = []
+            for buffer in chunks(name, begin, min(each, size - begin), each):
+                lines += buffer.split(b"\n")[:-1]
+            out += lines[:-(-n // places)]
+            more += lines[-(-n // places):]
+        at += size
+    return (out + more)[:n]  # places near the end of a file may give fewer
+
+
+def draw_head(files: list[tuple[str, int]], n: int = 1000) -> list[bytes]:
+    """The first ``n`` records."""
+    from ..sources.buffers import chunks
+
+    out = []
+    for name, size in files:
+        for buffer in chunks(name, 0, size, 1 << 18):
+            out += buffer.split(b"\n")[:-1]
+            if len(out) >= n:
+                return out[:n]
+    return out
+
+
 def matrix_frame(df: DataFrame, filters: list, raw: str = "raw") -> DataFrame:
     """The bit-matrix of a large sample, built where it lies: (filter, words) with 1 bit a record.
 

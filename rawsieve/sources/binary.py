@@ -7,16 +7,16 @@ within that record; after a failure the search goes on behind it.
 
 from __future__ import annotations
 
-import os
 import struct
+import time
 from collections.abc import Callable, Iterator
 
-from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession
 
 from ..functions.compile import bytes_test
 from ..plans.cascade import DISCARD, PARSE
-from ..session import local_path
-from .encode import SYNC
+from .buffers import CHUNK, SPLIT, file_sizes, opened, scan_splits
 
 
 class Locator:
@@ -46,32 +46,52 @@ def scan(buffer: bytes, locator: Locator, tree, first: int, last: int) -> Iterat
                 yield b
             at = b[1]
         return
-    needle, pos = tree.filter.needle, first
-    while (hit := buffer.find(needle, pos, last)) >= 0:
+    needle, pos, rest = tree.filter.needle, first, tree.on_pass
+    searched = buffer
+    if tree.filter.fold:
+        searched, needle = buffer.lower(), needle.lower()
+    if tree.filter.kind != "substring":
+        rest = tree  # a hit of the needle is not yet one of the filter
+    while (hit := searched.find(needle, pos, last)) >= 0:
         b = locator.at(hit)
         if b is None:
             pos = hit + 1  # in a header between records
             continue
-        if hit + len(needle) <= b[1] and bytes_test(tree.on_pass, buffer[b[0]:b[1]]):
+        if hit + len(needle) <= b[1] and bytes_test(rest, buffer[b[0]:b[1]]):
             yield b
             pos = b[1]
         else:
             pos = b[1] if hit + len(needle) <= b[1] else hit + 1
 
 
-class Span(InputPartition):
-    def __init__(self, path: str, start: int, length: int):
-        self.path, self.start, self.length = path, start, length
+def _batch(columns: list[list], schema: pa.Schema) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, schema.types, strict=True)], schema=schema)
 
 
-def spans(path: str, size: int) -> list[Span]:
-    base = local_path(path)
-    names = [base] if os.path.isfile(base) else [os.path.join(base, n) for n in sorted(os.listdir(base)) if not n.startswith((".", "_"))]
-    return [Span(n, at, min(size, os.path.getsize(n) - at)) for n in names for at in range(0, os.path.getsize(n), size)]
+def _batched(rows: Iterator[tuple], schema: pa.Schema, most: int = 4096) -> Iterator[pa.RecordBatch]:
+    """Rows as Arrow batches of bounded length."""
+    held = []
+    for r in rows:
+        held.append(r)
+        if len(held) == most:
+            yield _batch(list(zip(*held, strict=True)), schema)
+            held = []
+    if held:
+        yield _batch(list(zip(*held, strict=True)), schema)
+
+
+def _arrow(ddl: str) -> pa.Schema:
+    kinds = {"long": pa.int64(), "int": pa.int32(), "string": pa.string(), "double": pa.float64(), "boolean": pa.bool_()}
+    return pa.schema([(n, kinds[t]) for n, t in (f.split() for f in ddl.split(", "))])
 
 
 # --- packets ----------------------------------------------------------------
 
+HEADER = 24  # bytes before the first frame of a capture
+PACKET = "sec long, usec long, sport int, dport int, src string, payload string"
+DISSECTED = PACKET + ", verb string, host string"
+
+
 def pcap_records(buffer: bytes) -> Callable[[int], tuple[int, int] | None]:
     def following(at: int):
         if at + 16 > len(buffer):
@@ -82,6 +102,56 @@ def pcap_records(buffer: bytes) -> Callable[[int], tuple[int, int] | None]:
     return following
 
 
+def frame_places(name: str, n: int, every: int) -> Iterator[tuple[str, int, int]]:
+    """Spans of a capture of about ``every`` bytes that begin and end between frames, by a walk over its headers.
+
+    Frames hold no mark that could be found from the middle of a file, so whoever wants
+    several spans must walk its headers once; the walk holds one chunk at a time.
+    """
+    if n <= every + HEADER:
+        yield name, HEADER, n - HEADER
+        return
+    with opened(name) as f:
+        at = begin = HEADER
+        f.seek(at)
+        held = b""
+        base = at  # file place of held[0]
+        while at + 16 <= n:
+            if at + 16 > base + len(held):
+                f.seek(at)
+                held, base = f.read(CHUNK), at
+                if len(held) < 16:
+                    break
+            at += 16 + struct.unpack_from("<I", held, at - base + 8)[0]
+            if at - begin >= every:
+                yield name, begin, min(at, n) - begin
+                begin = at
+        if begin < n:
+            yield name, begin, n - begin
+
+
+def frame_buffers(name: str, start: int, length: int, size: int = CHUNK) -> Iterator[bytes]:
+    """Buffers of whole frames of a span that begins and ends between frames."""
+    with opened(name) as f:
+        f.seek(start)
+        kept, left = b"", length
+        while left > 0:
+            data = f.read(min(size, left))
+            if not data:
+                return
+            left -= len(data)
+            kept = kept + data if kept else data
+            at = 0
+            while at + 16 <= len(kept):
+                to = at + 16 + struct.unpack_from("<I", kept, at + 8)[0]
+                if to > len(kept):
+                    break
+                at = to
+            if at:
+                yield kept[:at]
+                kept = kept[at:]
+
+
 def decode_packet(buffer: bytes, a: int, b: int, whole: bool = True) -> tuple:
     """(seconds, micros, source port, destination port, source address, payload)."""
     sec, usec = struct.unpack_from("<II", buffer, a - 16)
@@ -93,46 +163,42 @@ def decode_packet(buffer: bytes, a: int, b: int, whole: bool = True) -> tuple:
     return sec, usec, sport, dport, source, (bytes(buffer[data:b]).decode("latin-1") if whole else None)
 
 
-PACKET = "sec long, usec long, sport int, dport int, src string, payload string"
-
+def _dissected(row: tuple) -> tuple:
+    verb, _, rest = row[5].partition(" ")
+    head = dict(x.split(": ", 1) for x in rest.split("\r\n") if ": " in x)
+    return (*row, verb, head.get("Content-Type"))
 
-class PacketSource(DataSource):
-    """Options: path; mode decode (every packet), headers (no payload), dissect (with protocol fields) or cascade; tree (pickled cascade)."""
 
-    @classmethod
-    def name(cls):
-        return "packets"
+def packets(spark: SparkSession, path: str, mode: str = "decode", tree=PARSE, span: int = SPLIT) -> DataFrame:
+    """Rows of captures. Modes: decode, every packet; headers, no payload; dissect, with protocol fields; cascade, those that ``tree`` passes.
 
-    def schema(self):
-        return PACKET + (", verb string, host string" if self.options.get("mode") == "dissect" else "")
+    Captures above ``span`` bytes are first walked, a task a file, and then read in spans.
+    """
+    schema = DISSECTED if mode == "dissect" else PACKET
+    arrow = _arrow(schema)
+    tree = tree if mode == "cascade" else PARSE
 
-    def reader(self, schema):
-        return PacketReader(self.options)
+    def rows(pieces):
+        for name, start, n in pieces:
+            for buffer in frame_buffers(name, start, n):
+                for a, b in scan(buffer, Locator(pcap_records(buffer), 0), tree, 0, len(buffer)):
+                    row = decode_packet(buffer, a, b, mode != "headers")
+                    yield _dissected(row) if mode == "dissect" else row
 
+    def whole(files):
+        for name, _, n in files:
+            yield from frame_places(name, n, span)
 
-class PacketReader(DataSourceReader):
-    """A partition is a file: frames can only be found from its beginning."""
+    files = file_sizes(spark, path)
+    if files is not None and all(n <= span + HEADER for _, n in files):
+        return scan_splits(spark, path, lambda splits: _batched(rows(whole(splits)), arrow), schema, [(f, n) for f, n in files if n > HEADER], whole=True)
 
-    def __init__(self, options):
-        self.path, self.mode, self.tree = options["path"], options.get("mode", "decode"), options.get("tree")
+    def index(splits):
+        yield from _batched(whole(splits), _arrow("path string, start long, n long"))
 
-    def partitions(self):
-        return spans(self.path, 1 << 40)
-
-    def read(self, partition):
-        import base64
-        import pickle
-
-        with open(partition.path, "rb") as f:
-            buffer = f.read()
-        tree = pickle.loads(base64.b64decode(self.tree)) if self.mode == "cascade" else PARSE
-        for a, b in scan(buffer, Locator(pcap_records(buffer), 24), tree, 24, len(buffer)):
-            row = decode_packet(buffer, a, b, self.mode != "headers")
-            if self.mode == "dissect":
-                verb, _, rest = row[5].partition(" ")
-                head = dict(x.split(": ", 1) for x in rest.split("\r\n") if ": " in x)
-                row = (*row, verb, head.get("Content-Type"))
-            yield row
+    placed = scan_splits(spark, path, index, "path string, start long, n long", files, whole=True)
+    dealt = placed.repartition(max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions"))), "path", "start")
+    return dealt.mapInArrow(lambda batches: _batched(rows(r for b in batches for r in zip(*[c.to_pylist() for c in b.columns], strict=True)), arrow), schema)
 
 
 # --- row blocks -------------------------------------------------------------
@@ -174,61 +240,112 @@ def walk_record(b: bytes, at: int, decode: bool) -> tuple[int, list]:
     return at, out
 
 
-def blocks_of(buffer: bytes) -> Iterator[tuple[int, int, int]]:
-    """(records, start, end) of each block of a container file."""
-    at = buffer.index(SYNC) + 16
-    while at < len(buffer):
-        n, at = _varint(buffer, at)
-        size, at = _varint(buffer, at)
-        yield n, at, at + size
-        at += size + 16
-
-
-class RowBlockSource(DataSource):
-    """Options: path; tree (pickled cascade), without which every record is decoded."""
-
-    @classmethod
-    def name(cls):
-        return "rowblocks"
-
-    def schema(self):
-        return ROW_BLOCK
-
-    def reader(self, schema):
-        return RowBlockReader(self.options)
-
-
-class RowBlockReader(DataSourceReader):
-    def __init__(self, options):
-        self.path, self.tree = options["path"], options.get("tree")
-
-    def partitions(self):
-        return spans(self.path, 1 << 40)
-
-    def read(self, partition):
-        import base64
-        import pickle
-
-        with open(partition.path, "rb") as f:
-            buffer = f.read()
-        tree = pickle.loads(base64.b64decode(self.tree)) if self.tree else PARSE
-        for _, start, end in blocks_of(buffer):
-            if tree == PARSE:
-                at = start
-                while at < end:
-                    at, row = walk_record(buffer, at, True)
-                    yield tuple(row)
-                continue
-            def following(at, end=end):
-                return (at, walk_record(buffer, at, False)[0]) if at < end else None
-
-            # a block without a hit is passed over by its length, undecoded
-            for a, _ in scan(buffer, Locator(following, start), tree, start, end):
-                yield tuple(walk_record(buffer, a, True)[1])
-
-
-def packed_tree(tree) -> str:
-    import base64
-    import pickle
-
-    return base64.b64encode(pickle.dumps(tree)).decode()
+def container_sync(name: str) -> tuple[bytes, int]:
+    """The sync mark of a container file and where its blocks begin."""
+    with opened(name) as f:
+        head = f.read(1 << 16)
+    at = 4
+    while True:  # the header's map of metadata
+        n, at = _varint(head, at)
+        if not n:
+            return head[at:at + 16], at + 16
+        if n < 0:
+            n, (_, at) = -n, _varint(head, at)
+        for _ in range(2 * n):
+            size, at = _varint(head, at)
+            at += size
+
+
+def blocks_in(name: str, start: int, length: int, sync: bytes, first: int) -> Iterator[bytes]:
+    """Bodies of the blocks behind the sync marks that begin in [start, start + length)."""
+    with opened(name) as f:
+        at = max(start, first - 16)
+        f.seek(at)
+        held = f.read(CHUNK)
+        mark = held.find(sync)
+        while mark < 0 and held:
+            at += max(0, len(held) - 15)
+            if at >= start + length:
+                return
+            f.seek(at)
+            held = f.read(CHUNK)
+            if len(held) < 16:
+                return
+            mark = held.find(sync)
+        if mark < 0:
+            return
+        here = at + mark  # file place of the mark; held[0] lies at ``at``
+        while here < start + length:
+            here += 16
+            if here + 40 > at + len(held):
+                f.seek(here)
+                held, at = f.read(CHUNK), here
+            if here - at >= len(held):
+                return
+            _, p = _varint(held, here - at)
+            size, p = _varint(held, p)
+            if p + size + 16 > len(held):
+                f.seek(at + p)
+                body = f.read(size)
+            else:
+                body = held[p:p + size]
+            yield body
+            here = at + p + size
+
+
+def row_blocks(spark: SparkSession, path: str, tree=PARSE) -> DataFrame:
+    """Records of container files that ``tree`` passes; without it, every one. Files are split at their sync marks."""
+    arrow = _arrow(ROW_BLOCK)
+
+    def rows(splits):
+        known: dict[str, tuple] = {}
+        for name, start, n in splits:
+            if name not in known:
+                known = {name: container_sync(name)}
+            for body in blocks_in(name, start, n, *known[name]):
+                end = len(body)
+                if tree == PARSE:
+                    at = 0
+                    while at < end:
+                        at, row = walk_record(body, at, True)
+                        yield tuple(row)
+                    continue
+
+                def following(at, body=body, end=end):
+                    return (at, walk_record(body, at, False)[0]) if at < end else None
+
+                # a block without a hit is passed over by its length, undecoded
+                for a, _ in scan(body, Locator(following, 0), tree, 0, end):
+                    yield tuple(walk_record(body, a, True)[1])
+
+    return scan_splits(spark, path, lambda splits: _batched(rows(splits), arrow), ROW_BLOCK)
+
+
+# --- samples ----------------------------------------------------------------
+
+def sample_records(spark: SparkSession, path: str, kind: str, n: int = 1000) -> tuple[list[bytes], float]:
+    """Undecoded records from the heads of up to 16 files, and nanoseconds a byte to decode them; ``kind`` pcap or blocks."""
+    files = file_sizes(spark, path) or [(f, 1 << 20) for f in spark.read.text(path).inputFiles()[:16]]
+    step = max(1, len(files) // 16)
+    some, out, spent = files[::step][:16], [], 0
+    for name, size in some:
+        mine, most = [], -(-n // len(some))
+        if kind == "pcap":
+            for buffer in frame_buffers(name, HEADER, min(size - HEADER, 1 << 18)):
+                following, at = pcap_records(buffer), 0
+                while len(mine) < most and (b := following(at)) is not None:
+                    mine.append((buffer, *b))
+                    at = b[1]
+        else:
+            for body in blocks_in(name, 0, min(size, 1 << 18), *container_sync(name)):
+                at = 0
+                while at < len(body) and len(mine) < most:
+                    to = walk_record(body, at, False)[0]
+                    mine.append((body, at, to))
+                    at = to
+        t = time.perf_counter_ns()
+        for buffer, a, b in mine:
+            decode_packet(buffer, a, b) if kind == "pcap" else walk_record(buffer, a, True)
+        spent += time.perf_counter_ns() - t
+        out += [buffer[a:b] for buffer, a, b in mine]
+    return out, spent / max(1, sum(map(len, out)))

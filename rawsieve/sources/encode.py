@@ -102,7 +102,8 @@ def raw(spark: SparkSession, sf_dir: str, name: str) -> str:
     elif name == "feed.gz":
         _json_lines(feed_frame(spark, sf_dir), path, "ts", "gzip")
     elif name == "feed.parquet":
-        feed_frame(spark, sf_dir).transform(_files, "ts").drop("ts").write.option("parquet.block.size", 1 << 20).parquet(path)
+        flat = feed_frame(spark, sf_dir).transform(_files, "ts").withColumns({"user_id": F.col("user.id"), "user_lang": F.col("user.lang"), "is_big": F.col("flags.is_big")})
+        flat.drop("ts", "user", "flags").write.option("parquet.block.size", 1 << 20).parquet(path)
     elif name == "events":
         _json_lines(events_frame(spark, sf_dir).withColumnRenamed("ts", "ts_").withColumn("ts", F.col("ts_")).select(*EVENTS.names), path)
     elif name in ("account", "page_json", "doc_json"):

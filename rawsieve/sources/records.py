@@ -7,14 +7,24 @@ import os
 import uuid
 
 import pyarrow as pa
-from pyspark.sql.datasource import DataSource, DataSourceArrowWriter, DataSourceReader, WriterCommitMessage
+from pyspark.sql.datasource import DataSource, DataSourceArrowWriter, DataSourceReader, InputPartition, WriterCommitMessage
 
 from ..functions.compile import arrow_mask
 from ..functions.rawfilters import Options
 from ..plans.planner import plan_cascade
 from ..plans.sqlwhere import from_source_filters, parse_where
 from ..session import local_path
-from .binary import spans
+
+
+class Span(InputPartition):
+    def __init__(self, path: str, start: int, length: int):
+        self.path, self.start, self.length = path, start, length
+
+
+def spans(path: str, size: int) -> list[Span]:
+    base = local_path(path)
+    names = [base] if os.path.isfile(base) else [os.path.join(base, n) for n in sorted(os.listdir(base)) if not n.startswith((".", "_"))]
+    return [Span(n, at, min(size, os.path.getsize(n) - at)) for n in names for at in range(0, os.path.getsize(n), size)]
 
 
 class RecordSource(DataSource):
@@ -67,8 +77,8 @@ class RecordReader(DataSourceReader):
             return
         if self.pred is not None:
             step = max(1, len(lines) // 1000)
-            tree = plan_cascade(lines[::step][:1000], self.pred, "json", Options()).cascade
-            keep = arrow_mask(tree, pa.array([x.decode() for x in lines], pa.large_string()))
+            tree = plan_cascade(lines[::step][:1000], self.pred, "json", Options(), form="batch").cascade
+            keep = arrow_mask(tree, pa.array([x.decode(errors="replace") for x in lines], pa.large_string()))
             lines = [x for x, k in zip(lines, keep.to_pylist(), strict=True) if k]
         names, kinds = self.schema.names, {f.name: f.dataType.typeName() for f in self.schema.fields}
         from pyspark.sql.pandas.types import to_arrow_schema
@@ -78,7 +88,7 @@ class RecordReader(DataSourceReader):
             rows = []
             for x in lines[at:at + 4096]:
                 try:
-                    r = json.loads(x)
+                    r = json.loads(x.decode(errors="replace"))
                 except ValueError:
                     continue
                 rows.append({n: _fit(r.get(n), kinds[n]) for n in names})

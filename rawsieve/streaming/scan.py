@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import json
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -36,10 +36,12 @@ class BatchSieve:
         if self.choice is None:
             self.choice = plan_cascade([r["raw"].encode() for r in batch.limit(self.options.n_sample).collect()], self.pred, "json", self.options)
         keep = guarded(self.choice.cascade, F.col("raw"), "json", self.options)
-        seen = batch.agg(F.count("*").alias("n"), F.count_if(keep).alias("k")).first()
-        rows = parse.once(batch.where(keep), self.schema).where(self.pred.column())
+        watch = Observation()  # counts come with the one scan that writes
+        seen_rows = batch.withColumn("_keep", keep).observe(watch, F.count("*").alias("n"), F.count_if("_keep").alias("k"))
+        rows = parse.once(seen_rows.where("_keep").select("raw"), self.schema).where(self.pred.column())
         # a batch writes a folder of its own: replayed after a failure, it replaces what it wrote
         rows.write.mode("overwrite").parquet(f"{self.out}/epoch={epoch}")
+        seen = watch.get
         share = (seen["k"] + 1) / (seen["n"] + 1)
         tripped = self.options.resample and self.drift.tripped(self.mean.value, share)
         self.log.append((epoch, seen["n"], seen["k"], self.choice.describe(), tripped))
@@ -70,6 +72,24 @@ def drain(stream: DataFrame, mode: str = "append") -> DataFrame:
     return spark.table(name)
 
 
+def late_counts(spark: SparkSession, batches: list[tuple[str, ...]], delay: str) -> DataFrame:
+    """Closed hourly counts of a stream of time stamps that comes in the given batches, a file each."""
+    import os
+
+    from ..session import local_path
+
+    place = scratch(spark, "late")
+    os.makedirs(local_path(place), exist_ok=True)
+    for i, batch in enumerate(batches):
+        name = f"{local_path(place)}/{i}.txt"
+        with open(name, "w") as f:
+            f.write("".join(f"{t}\n" for t in batch))
+        os.utime(name, (1_000_000 + 60 * i,) * 2)
+    raw = spark.readStream.schema("value string").option("maxFilesPerTrigger", 1).text(place)
+    w = raw.select(F.col("value").cast("timestamp").alias("ts")).withWatermark("ts", delay).groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n"))
+    return drain(w).select(F.col("window.start").alias("start"), "n")
+
+
 EVENT = struct_of("event_id bigint, ts timestamp, user_id bigint, event_type string, value double, props string")
 
 

@@ -2,26 +2,31 @@
 
 from __future__ import annotations
 
+import time
 from dataclasses import replace
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .functions.rawfilters import KeyValue, Options, RawFilter
+from .functions.compile import guard, guarded
+from .functions.rawfilters import Options, RawFilter
 from .operators import baselines, parse
 from .operators.adaptive import throughput_trace
-from .operators.engine import raw_scan
+from .operators.engine import plan_scan, raw_scan
 from .plans import measures
-from .plans.cascade import DISCARD, PARSE, Node, describe, enumerate_cascades, reduced
-from .plans.cost import Choice, Costs
+from .plans.bitmatrix import BitMatrix
+from .plans.cascade import PARSE, enumerate_cascades, filters_of, reduced
+from .plans.cost import Choice, Costs, choose, passing
 from .plans.planner import plan_cascade
-from .plans.predicates import P, Pred
+from .plans.predicates import P, Pred, keys_of
 from .plans.sampling import draw, read_lines
 from .schemas import struct as struct_of
 from .sources import encode
-from .sources.binary import PACKET  # noqa: F401  (schema of packet rows)
-from .sources.columns import scan_columns
+from .sources.binary import sample_records
+from .sources.buffers import searched_lines
+from .sources.columns import read_columns, sample_column, scan_columns
 from .streaming.scan import sieve_stream
 
 O = Options()
@@ -60,7 +65,7 @@ def selected(spark: SparkSession, sf_dir: str, name: str, options: Options = O,
 
 def planned(spark: SparkSession, sf_dir: str, name: str, options: Options = O) -> Choice:
     encoding, schema, pred = SELECT[name]
-    return plan_cascade(draw(spark, encode.raw(spark, sf_dir, encoding), options.n_sample, options.strategy), pred, "json" if schema else "text", options)
+    return plan_scan(spark, encode.raw(spark, sf_dir, encoding), "json" if schema else "text", pred, schema, options)[0]
 
 
 def _counted(name: str, columns: list[str] | None):
@@ -91,35 +96,44 @@ def w_ps9(spark, sf_dir, options=O):
     return selected(spark, sf_dir, "w_ps9", options, ["nation.key"]).groupBy(F.col("nation.key").alias("nation_key")).agg(F.count("*").alias("n"))
 
 
-def _anywhere(*needles: str):
-    """A cascade of whole needles, all of which a packet must hold."""
-    tree = PARSE
-    for n in reversed(needles):
-        tree = Node(RawFilter(n.encode(), n.encode()), tree, DISCARD)
-    return tree
+#: id: (the predicate searched for in a packet's bytes, the exact one). A port is two bytes that a search could meet anywhere.
+PACKETS = {
+    "w_pk1": (P.contains("payload", "GET"), "contains(payload, 'GET')"),
+    "w_pk2": (P.starts("payload", "HTTP") & P.contains("payload", "image/gif"), "startswith(payload, 'HTTP') and contains(payload, 'image/gif')"),
+    "w_pk3": (P.opaque("dport = 110") & P.contains("payload", "user "), "dport = 110 and contains(payload, 'user ')"),
+    "w_pk4": (P.contains("payload", "POST") & P.contains("payload", "password"), "contains(payload, 'POST') and contains(payload, 'password')"),
+}
+
+
+def binary_plan(spark, path: str, kind: str, pred: Pred, options=O) -> Choice:
+    """The optimizer over undecoded records of a binary file, with the decoder's timed cost."""
+    records, ns = sample_records(spark, path, kind, options.n_sample)
+    return plan_cascade(records, pred, "binary", options, (ns, ns))
 
 
-def _packets(spark, sf_dir, *needles):
-    return baselines.packets(spark, encode.raw(spark, sf_dir, "pcap"), "cascade", _anywhere(*needles))
+def packets_of(spark, sf_dir, name: str, options=O) -> DataFrame:
+    path, (pred, where) = encode.raw(spark, sf_dir, "pcap"), PACKETS[name]
+    return baselines.packets(spark, path, "cascade", binary_plan(spark, path, "pcap", pred, options).cascade).where(where)
 
 
 def w_pk1(spark, sf_dir, options=O):
-    return _packets(spark, sf_dir, "GET").where(F.contains("payload", F.lit("GET"))).agg(F.count("*").alias("n"))
+    return packets_of(spark, sf_dir, "w_pk1", options).agg(F.count("*").alias("n"))
 
 
 def w_pk2(spark, sf_dir, options=O):
-    return _packets(spark, sf_dir, "image/gif", "HTTP").where(F.col("payload").startswith("HTTP") & F.contains("payload", F.lit("image/gif"))).agg(F.count("*").alias("n"))
+    return packets_of(spark, sf_dir, "w_pk2", options).agg(F.count("*").alias("n"))
+
+
+def _flows(packets: DataFrame) -> DataFrame:
+    return packets.groupBy("src", "sport", "dport").agg(F.count("*").alias("packets")).groupBy().agg(F.count("*").alias("flows"))
 
 
 def w_pk3(spark, sf_dir, options=O):
-    """Flows: the port is two bytes that a search could meet anywhere, so only the word is searched for."""
-    return (_packets(spark, sf_dir, "user ").where((F.col("dport") == 110) & F.contains("payload", F.lit("user ")))
-            .groupBy("src", "sport", "dport").agg(F.count("*").alias("packets")).groupBy().agg(F.count("*").alias("flows")))
+    return _flows(packets_of(spark, sf_dir, "w_pk3", options))
 
 
 def w_pk4(spark, sf_dir, options=O):
-    return (_packets(spark, sf_dir, "password", "POST").where(F.contains("payload", F.lit("POST")) & F.contains("payload", F.lit("password")))
-            .groupBy("src", "sport", "dport").agg(F.count("*").alias("packets")).groupBy().agg(F.count("*").alias("flows")))
+    return _flows(packets_of(spark, sf_dir, "w_pk4", options))
 
 
 FLAT = {
@@ -178,7 +192,7 @@ def w_th19_flag(spark, sf_dir, options=O):
     return w_th19(spark, sf_dir, options, "R")
 
 
-SHARES = ("0.001", "0.01", "0.1", "0.5", "1.0")
+SHARES = ("0.0001", "0.001", "0.01", "0.1", "0.5", "1.0")
 
 
 def w_sel(spark, sf_dir, options=O):
@@ -193,56 +207,55 @@ def w_sel(spark, sf_dir, options=O):
     return out
 
 
+#: The four feed queries in binary containers: predicate, its SQL text, columns, the column that a columnar file is searched in.
 BINARY = {
-    "mb1": (_anywhere("haha", DAY), "contains(text, 'haha') and contains(created_at, '" + DAY + "')"),
-    "mb2": (_anywhere("MIT "), "contains(text, 'MIT License')"), "mb3": (_anywhere("es"), "user_lang = 'es'"), "mb4": (_anywhere("@mai"), "contains(text, '@mail')"),
+    "mb1": (P.contains("text", "haha") & P.contains("created_at", DAY), f"contains(text, 'haha') and contains(created_at, '{DAY}')", "text string, created_at string", P.contains("text", "haha")),
+    "mb2": (P.contains("text", "MIT License"), "contains(text, 'MIT License')", "text string, user_id long, k long", P.contains("text", "MIT License")),
+    "mb3": (P.eq("user_lang", "es"), "user_lang = 'es'", "user_lang string, id long, event_type string", P.eq("user_lang", "es")),
+    "mb4": (P.contains("text", "@mail"), "contains(text, '@mail')", "text string, user_id long", P.contains("text", "@mail")),
 }
 
 
-def w_avro(spark, sf_dir, options=O):
-    """The four feed queries on the block container, raw-filtered: whole blocks without a hit are stepped over."""
-    return _four(spark, lambda tree: baselines.row_blocks(spark, encode.raw(spark, sf_dir, "feed.avro"), tree))
+def _each(make) -> DataFrame:
+    """Rows of each of the four queries, counted."""
+    parts = [make(name).where(where).agg(F.count("*").alias("n")).select(F.lit(name).alias("query"), "n") for name, (_, where, *_) in BINARY.items()]
+    return reduce(DataFrame.union, parts)
 
 
-def b8_avro_full(spark, sf_dir, options=O):
-    return _four(spark, lambda tree: baselines.row_blocks(spark, encode.raw(spark, sf_dir, "feed.avro")))
+def w_avro(spark, sf_dir, options=O):
+    """The four feed queries on the block container: whole blocks without a hit are stepped over."""
+    path = encode.raw(spark, sf_dir, "feed.avro")
+    return _each(lambda name: baselines.row_blocks(spark, path, binary_plan(spark, path, "blocks", BINARY[name][0], options).cascade))
 
 
-def _four(spark, source):
-    out = None
-    for name, (tree, where) in BINARY.items():
-        n = source(tree).where(where).agg(F.count("*").alias("n")).select(F.lit(name).alias("query"), "n")
-        out = n if out is None else out.union(n)
-    return out
+def b8_avro_full(spark, sf_dir, options=O):
+    return _each(lambda name: baselines.row_blocks(spark, encode.raw(spark, sf_dir, "feed.avro")))
 
 
-_COLUMNS = {"mb1": ("text", ["text", "created_at"], "text string, created_at string"), "mb2": ("text", ["text"], "text string"), "mb4": ("text", ["text"], "text string")}
+def w_parq(spark, sf_dir, options=O):
+    """The four feed queries on the columnar file: one column's chunks are searched, others fetched where they hit."""
+    path = encode.raw(spark, sf_dir, "feed.parquet")
 
+    def one(name):
+        _, _, schema, pred = BINARY[name]
+        flat = schema.startswith("text")
+        names = [c.split()[0] for c in schema.split(", ")]
+        search = "text" if flat else "user_lang"
+        tree = plan_cascade(sample_column(spark, path, search, options.n_sample), pred, "binary", options, form="batch").cascade
+        return scan_columns(spark, path, search, tree, names, schema)
 
-def w_parq(spark, sf_dir, options=O):
-    """Three feed queries on the columnar file: the text pages are searched, other columns fetched where they hit."""
-    out = None
-    for name, (search, columns, schema) in _COLUMNS.items():
-        tree = _anywhere(*([f.filter.needle.decode() for f in [BINARY[name][0]]]))
-        n = scan_columns(spark, encode.raw(spark, sf_dir, "feed.parquet"), search, tree, columns, schema).where(BINARY[name][1]).agg(F.count("*").alias("n")).select(F.lit(name).alias("query"), "n")
-        out = n if out is None else out.union(n)
-    return out
+    return _each(one)
 
 
 def b9_parquet_arrow(spark, sf_dir, options=O):
-    out = None
-    for name, (search, columns, schema) in _COLUMNS.items():
-        n = scan_columns(spark, encode.raw(spark, sf_dir, "feed.parquet"), search, PARSE, columns, schema).where(BINARY[name][1]).agg(F.count("*").alias("n")).select(F.lit(name).alias("query"), "n")
-        out = n if out is None else out.union(n)
-    return out
+    """The C++ reader over every row group, then the predicate."""
+    schemas = {n: b[2] for n, b in BINARY.items()}
+    return _each(lambda name: read_columns(spark, encode.raw(spark, sf_dir, "feed.parquet"), [c.split()[0] for c in schemas[name].split(", ")], schemas[name]))
 
 
 def b9_parquet_spark(spark, sf_dir, options=O):
-    out = None
-    for name in _COLUMNS:
-        n = spark.read.parquet(encode.raw(spark, sf_dir, "feed.parquet")).where(BINARY[name][1]).agg(F.count("*").alias("n")).select(F.lit(name).alias("query"), "n")
-        out = n if out is None else out.union(n)
-    return out
+    """Spark's own vectorised reader."""
+    return _each(lambda name: spark.read.parquet(encode.raw(spark, sf_dir, "feed.parquet")).select(*[c.split()[0] for c in BINARY[name][2].split(", ")]))
 
 
 def w_gz(spark, sf_dir, options=O):
@@ -255,15 +268,12 @@ def w_gz(spark, sf_dir, options=O):
 
 
 def w_casc(spark, sf_dir, options=O):
-    """Rows of at most 12 evenly picked cascades of one query: all equal, for all are valid."""
+    """Every enumerated cascade of one query over the whole input: how many give how many rows; all are valid, so all give the same."""
     c = planned(spark, sf_dir, "w_ps1", options)
-    trees = trees_of(c, 12)
     encoding, schema, pred = SELECT["w_ps1"]
-    out = None
-    for tree in trees:
-        n = raw_scan(spark, encode.raw(spark, sf_dir, encoding), "json", pred, schema, options, ["c_custkey"], choice=replace_tree(c, tree)).agg(F.count("*").alias("n"))
-        out = n if out is None else out.union(n)
-    return out.groupBy("n").agg(F.count("*").alias("_c")).select("n")
+    path = encode.raw(spark, sf_dir, encoding)
+    runs = baselines.run_all(spark, path, "json", pred, parse.minimal_schema(schema, keys_of(pred)), trees_of(c), options)
+    return runs.select("rows").distinct().withColumnRenamed("rows", "n")
 
 
 def trees_of(c: Choice, most: int | None = None, bound: int = 4) -> list:
@@ -279,58 +289,69 @@ def replace_tree(c: Choice, tree) -> Choice:
 
 
 def w_unb(spark, sf_dir, options=O):
-    """Unbounded search: the same rows as with bounds, for every query of the set that selects by key."""
-    free = replace(options, depth=None, cap=None, overlap="contain")
-    out = None
-    for name in ("w_ps1", "w_ps3", "w_ps4", "w_ps6"):
-        n = selected(spark, sf_dir, name, free, ["c_custkey"]).agg(F.count("*").alias("n")).select(F.lit(name).alias("query"), "n")
-        out = n if out is None else out.union(n)
-    return out
+    """Every query of the set by an unbounded search (no depth, no cap): the same rows, and no cheaper cascade than is expected with bounds."""
+    free = replace(options, depth=None, cap=None, costs="analytic")
+    rows = []
+    for name in PORT_SCAN:
+        bound, wide = planned(spark, sf_dir, name, replace(options, costs="analytic")), planned(spark, sf_dir, name, free)
+        encoding, schema, pred = SELECT[name]
+        n = raw_scan(spark, encode.raw(spark, sf_dir, encoding), "json", pred, schema, options, sorted(keys_of(pred)), choice=wide).count()
+        rows.append((name, n, wide.space.cut or wide.est_cost <= bound.est_cost + 1e-6))
+    return spark.createDataFrame(rows, "query string, n long, no_dearer boolean")
 
 
 IND = {"/fr/": RawFilter(b"/fr/", b"/fr/"), 'lang="fr"': RawFilter(b'lang=\\"fr\\"', b"lang"), "example.net": RawFilter(b"example.net", b"example.net")}
 
 
 def independence(spark, sf_dir) -> tuple:
-    """(matrix over all pages, costs, owners) of three whole needles, two of which always occur together."""
-    from .plans.bitmatrix import fill
-
-    records = [r["raw"].encode() for r in read_lines(spark, encode.raw(spark, sf_dir, "page_json")).collect()]
+    """(matrix over all pages, costs, owners) of three whole needles, two of which always occur together; batches are counted where they lie."""
     owners = {f: frozenset([0]) for f in IND.values()}
-    return fill(records, owners), Costs({f: 100.0 for f in owners}, 20000.0), owners
+    flags = read_lines(spark, encode.raw(spark, sf_dir, "page_json")).select(*[f.column(F.col("raw")).alias(f"f{i}") for i, f in enumerate(owners)])
+    # the matrix of all records, from how many show each of the eight patterns
+    counts = {tuple(r[:3]): r[3] for r in flags.groupBy("f0", "f1", "f2").count().collect()}
+    bits, at = dict.fromkeys(owners, 0), 0
+    for pattern, n in sorted(counts.items()):
+        for f, hit in zip(owners, pattern, strict=True):
+            bits[f] |= ((1 << n) - 1) << at if hit else 0
+        at += n
+    return BitMatrix(bits, at), Costs({f: 100.0 for f in owners}, 20000.0), owners
 
 
 def w_ind(spark, sf_dir, options=O):
-    """Joint and independent choice at depth 2: which pair each takes, what it expects and what passes."""
+    """The optimizer's choice at depth 2 with joint and with independent rates: which pair each takes, what it expects and what passes."""
     matrix, costs, owners = independence(spark, sf_dir)
     rows = []
     for joint in ("bitmap", "independent"):
-        pairs = [Node(a, Node(b, PARSE, DISCARD), DISCARD) for a in owners for b in owners if a is not b]
-        from .plans.cost import expected, passing
-
-        best = min(pairs, key=lambda t: (expected(t, matrix, costs, joint), describe(t)))
-        rows.append((joint, len({"/fr/", 'lang=\\"fr\\"'} & {f.label() for f in (best.filter, best.on_pass.filter)}) == 2, round(passing(best, matrix, joint), 6), round(passing(best, matrix), 6)))
+        c = choose(matrix, costs, owners, 1, 2, None, joint)
+        used = {f.label() for f in filters_of(c.cascade)}
+        rows.append((joint, {"/fr/", 'lang=\\"fr\\"'} <= used, round(c.est_pass, 6), round(passing(c.cascade, matrix), 6)))
     return spark.createDataFrame(rows, "joint string, correlated_pair boolean, estimated double, real double")
 
 
 def w_kv(spark, sf_dir, options=O):
-    """Records that reach the parser with and without key-value filters, and rows selected."""
+    """The boolean query planned with and without key-value filters: share that each plan parses, and rows, which are the same."""
     encoding, schema, pred = SELECT["w_kv"]
-    lines = read_lines(spark, encode.raw(spark, sf_dir, encoding))
-    kv = KeyValue(b"true", b"true", key=b"is_big")
-    words = [RawFilter(b"is_big"), RawFilter(b"true")]
-    return lines.agg(F.count_if(kv.column(F.col("raw"))).alias("with_kv"), F.count_if(words[0].column(F.col("raw")) & words[1].column(F.col("raw"))).alias("without_kv"))
+    path = encode.raw(spark, sf_dir, encoding)
+    lines, out = read_lines(spark, path), None
+    for name, kv in (("with", True), ("without", False)):
+        o = replace(options, kv=kv, costs="analytic")
+        choice, _ = plan_scan(spark, path, "json", pred, schema, o)
+        rows = raw_scan(spark, path, "json", pred, schema, o, ["id"], choice).agg(F.count("*").alias("n"))
+        parsed = lines.agg(F.count_if(guarded(choice.cascade, F.col("raw"), "json", o)).alias("parsed"))
+        one = rows.crossJoin(parsed).select(F.lit(name).alias("keyvalue"), "n", "parsed")
+        out = one if out is None else out.union(one)
+    return out
 
 
 def w_res(spark, sf_dir, options=O):
     """Ordered input, recalibrating: the rows of a query whose best cascade changes along the file."""
-    o = replace(options, mode="partition", block_bytes=64 << 10, n_sample=200)
+    o = replace(options, mode="partition", block_bytes=64 << 10, n_sample=200, by="passing")
     return selected(spark, sf_dir, "w_mb1", o, ["text", "created_at"]).agg(F.count("*").alias("n"))
 
 
 def recalibrations(spark, sf_dir, resample=True) -> DataFrame:
     encoding, _, pred = SELECT["w_mb1"]
-    o = replace(O, block_bytes=64 << 10, n_sample=200, resample=resample)
+    o = replace(O, block_bytes=64 << 10, n_sample=200, resample=resample, by="passing")
     return throughput_trace(spark, encode.raw(spark, sf_dir, encoding), "json", pred, o)
 
 
@@ -349,12 +370,31 @@ def w_cdf(spark, sf_dir, options=O):
 
 
 def w_ovh(spark, sf_dir, options=O):
-    """How many candidates each query of the set had and whether its cascade keeps depth and validity; times are in bench."""
+    """Optimizer overhead of each query of the set: rows selected, candidates within the cap, and its share of the query's time, which is below one."""
     rows = []
     for name in PORT_SCAN:
-        c = planned(spark, sf_dir, name, options)
-        rows.append((name, len(c.owners) <= 32, c.times["total_s"] >= 0))
-    return spark.createDataFrame(rows, "query string, within_cap boolean, timed boolean")
+        encoding, schema, pred = SELECT[name]
+        path, t = encode.raw(spark, sf_dir, encoding), time.perf_counter()
+        c, _ = plan_scan(spark, path, "json", pred, schema, options)
+        n = raw_scan(spark, path, "json", pred, schema, options, choice=c).count()
+        spent = time.perf_counter() - t
+        rows.append((name, n, len(c.owners) <= 32, 0 < c.times["total_s"] < spent))
+    return spark.createDataFrame(rows, "query string, n long, within_cap boolean, below_one boolean")
+
+
+def w_cores(spark, sf_dir, options=O):
+    """The same scan dealt to one, two, four and eight tasks: rows of each, which are the same; times are in the bench."""
+    encoding, schema, pred = SELECT["w_ps1"]
+    path, out = encode.raw(spark, sf_dir, encoding), None
+    c, files = plan_scan(spark, path, "json", pred, schema, options, ["c_custkey"])
+    for tasks in CORES:
+        lines = searched_lines(spark, path, c.cascade, guard(c.cascade, "json", options), files, tasks)
+        n = parse.once(lines, parse.minimal_schema(schema, keys_of(pred))).where(pred.column()).agg(F.count("*").alias("n")).select(F.lit(tasks).alias("tasks"), "n")
+        out = n if out is None else out.union(n)
+    return out
+
+
+CORES = (1, 2, 4, 8)
 
 
 def w_ing(spark, sf_dir, options=O):
@@ -374,7 +414,7 @@ def st_sieve(spark, sf_dir, options=O):
 
 
 WORKLOADS = {n: _counted(n, ["c_custkey"] if SELECT[n][0] == "account" else None) for n in SELECT if n not in ("w_mb2", "w_mb3", "w_mb3_rare", "w_mb4", "w_ps9", "w_kv")} | {
-    f.__name__: f for f in (w_mb2, w_mb3, w_mb3_rare, w_mb4, w_ps9, w_pk1, w_pk2, w_pk3, w_pk4, w_th3, w_th3_priority, w_th12, w_th19, w_th19_flag, w_sel, w_avro, w_parq, w_gz, w_casc, w_unb, w_ind, w_kv, w_res, w_cdf, w_ovh, w_ing)}
+    f.__name__: f for f in (w_mb2, w_mb3, w_mb3_rare, w_mb4, w_ps9, w_pk1, w_pk2, w_pk3, w_pk4, w_th3, w_th3_priority, w_th12, w_th19, w_th19_flag, w_sel, w_avro, w_parq, b8_avro_full, b9_parquet_arrow, b9_parquet_spark, w_gz, w_casc, w_unb, w_ind, w_kv, w_res, w_cdf, w_ovh, w_cores, w_ing)}
 
 _DATE = "strftime(ts, '%Y-%m-%d %H:%M:%S.%f')"
 _FEED = "(SELECT e.*, d.text, d.source, d.lang FROM events e JOIN documents d ON e.event_id % (SELECT count(*) FROM documents) = d.doc_id)"
@@ -417,14 +457,16 @@ ORACLES = {n: f"{_N}{t} WHERE {w}" for n, (t, w) in _FRACTION.items()} | {
     "w_avro": " UNION ALL ".join(f"SELECT '{q}' AS query, count(*) AS n FROM {_FEED} WHERE {w}" for q, w in (("mb1", _MB1), ("mb2", "contains(text, 'MIT License')"), ("mb3", "lang = 'es'"), ("mb4", "contains(text, '@mail')"))),
     "w_gz": f"SELECT i AS input, count(*) AS n FROM {_FEED}, (VALUES ('feed'), ('feed.gz')) v(i) WHERE {_MB1} GROUP BY 1",
     "w_casc": f"{_N}customer WHERE c_acctbal > 9000 AND c_nationkey = 18",
-    "w_unb": " UNION ALL ".join(f"SELECT '{q}' AS query, count(*) AS n FROM {_FRACTION[q][0]} WHERE {_FRACTION[q][1]}" for q in ("w_ps1", "w_ps3", "w_ps4", "w_ps6")),
+    "w_unb": " UNION ALL ".join(f"SELECT '{q}' AS query, count(*) AS n, true AS no_dearer FROM {_FRACTION[q][0]} WHERE {_FRACTION[q][1]}" for q in PORT_SCAN),
     "w_ind": "WITH p AS (SELECT contains(url, '/fr/') OR contains(html, '/fr/') AS a, contains(html, 'lang=\"fr\"') AS b, contains(url, 'example.net') OR contains(html, 'example.net') AS c FROM pages), "
              "r AS (SELECT count(*)::DOUBLE AS n, count_if(a) AS a, count_if(b) AS b, count_if(a AND b) AS ab, count_if(a AND c) AS ac FROM p) "
              "SELECT 'bitmap' AS joint, false AS correlated_pair, round(ac / n, 6) AS estimated, round(ac / n, 6) AS real FROM r UNION ALL SELECT 'independent', true, round((a / n) * (b / n), 6), round(ab / n, 6) FROM r",
-    "w_kv": "SELECT count_if(value > 200) AS with_kv, count(*) AS without_kv FROM events",
+    "w_kv": "SELECT 'with' AS keyvalue, count_if(value > 200) AS n, count_if(value > 200) AS parsed FROM events UNION ALL SELECT 'without', count_if(value > 200), count(*) FROM events",
     "w_res": f"{_N}{_FEED} WHERE {_MB1}",
     "w_cdf": "WITH f AS (" + " UNION ALL ".join(f"SELECT '{q}' AS query, round(avg(CASE WHEN {w} THEN 1.0 ELSE 0.0 END), 9) AS fraction FROM {t}" for q, (t, w) in _FRACTION.items()) + ") SELECT query, fraction, cume_dist() OVER (ORDER BY fraction) AS share FROM f",
-    "w_ovh": "SELECT 'w_ps' || i AS query, true AS within_cap, true AS timed FROM range(1, 10) t(i)",
+    "w_ovh": " UNION ALL ".join(f"SELECT '{q}' AS query, count(*) AS n, true AS within_cap, true AS below_one FROM {_FRACTION[q][0]} WHERE {_FRACTION[q][1]}" for q in PORT_SCAN),
+    "w_cores": f"SELECT unnest([1, 2, 4, 8]) AS tasks, count(*) AS n FROM {_FRACTION['w_ps1'][0]} WHERE {_FRACTION['w_ps1'][1]}",
     "w_ing": "SELECT count(*) AS n, true AS empty_cascade FROM events",
 }
-ORACLES["w_parq"] = " UNION ALL ".join(f"SELECT '{q}' AS query, count(*) AS n FROM {_FEED} WHERE {w}" for q, w in (("mb1", _MB1), ("mb2", "contains(text, 'MIT License')"), ("mb4", "contains(text, '@mail')")))
+for _name in ("w_parq", "b8_avro_full", "b9_parquet_arrow", "b9_parquet_spark"):
+    ORACLES[_name] = ORACLES["w_avro"]
