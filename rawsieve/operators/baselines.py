@@ -40,105 +40,132 @@ def _leaves(schema: T.StructType, prefix=()) -> list[tuple[tuple[str, ...], T.Da
     return out
 
 
-def structural_index(buffer: np.ndarray):
-    """Places of quotes outside escapes, and of colons, commas and brackets outside strings, for a whole buffer of lines.
+class StructuralIndex:
+    """Quotes, colons, commas and brackets of a buffer of JSON lines, found for all lines at once.
 
-    A parity of the quotes before a place tells whether it lies in a string;
-    a line break inside JSON text is always escaped, so parity restarts at each line.
+    A parity of the quotes before a place tells whether it lies in a string, a running sum of
+    brackets how deep it lies; both begin anew with each line. Nothing is decoded.
     """
-    slash = buffer == 92
-    escaped = np.zeros(len(buffer), bool)
-    if slash.any():
-        at = np.flatnonzero(slash)
-        run_start = np.ones(len(at), bool)
-        run_start[1:] = at[1:] != at[:-1] + 1
-        first = np.maximum.accumulate(np.where(run_start, at, 0))
-        odd = at[((at - first) % 2) == 0]
-        odd = odd[odd + 1 < len(buffer)]
-        escaped[odd + 1] = True
-    quote = (buffer == 34) & ~escaped
-    inside = np.cumsum(quote) & 1
-    outside = (inside == 0) & ~quote
-    kind = np.isin(buffer, np.frombuffer(b"{}[]:,", np.uint8)) & outside
-    return np.flatnonzero(quote), np.flatnonzero(kind)
-
-
-def _project(line: bytes, paths: set[tuple[str, ...]]) -> dict:
-    """Values of the wanted paths by the structural index of one line; other fields are stepped over."""
+
+    def __init__(self, lines: list[bytes]):
+        self.whole = b"\n".join(lines)
+        self.buffer = np.frombuffer(self.whole, np.uint8)
+        sizes = np.array([len(x) + 1 for x in lines], np.int64)
+        self.starts = np.cumsum(sizes) - sizes
+        buffer, n = self.buffer, len(lines)
+        slash = np.flatnonzero(buffer == 92)
+        quote = buffer == 34
+        if len(slash):  # a quote behind an odd run of backslashes is part of a string
+            run = np.ones(len(slash), bool)
+            run[1:] = slash[1:] != slash[:-1] + 1
+            first = np.maximum.accumulate(np.where(run, slash, 0))
+            odd = slash[(slash - first) % 2 == 0] + 1
+            quote[odd[odd < len(buffer)]] = False
+        self.quotes = np.flatnonzero(quote)
+        kind = np.zeros(256, np.int8)
+        kind[[123, 91]], kind[[125, 93]], kind[[58, 44]] = 1, -1, 2
+        at = np.flatnonzero(kind[buffer] != 0)
+        line = np.searchsorted(self.starts, at, "right") - 1
+        before = np.searchsorted(self.quotes, at) - np.searchsorted(self.quotes, self.starts)[line]
+        outside = before % 2 == 0
+        self.at, self.line = at[outside], line[outside]
+        self.char = buffer[self.at]
+        step = np.where(kind[self.char] == 2, 0, kind[self.char]).astype(np.int64)
+        total = np.concatenate([[0], np.cumsum(step)])
+        base = total[np.searchsorted(self.line, np.arange(n))] if len(self.at) else np.zeros(n, np.int64)
+        # of an opening bracket the depth inside it, of a closing one the depth of its inside, too
+        self.depth = (total[1:] - base[self.line]) + (step < 0) if len(self.at) else np.zeros(0, np.int64)
+        self.lines = n
+
+    def named(self, marks: np.ndarray, key: bytes) -> np.ndarray:
+        """Those colons among ``marks`` whose key is ``key``."""
+        q = np.searchsorted(self.quotes, self.at[marks])
+        fits = q - np.searchsorted(self.quotes, self.starts)[self.line[marks]] >= 2
+        marks, q = marks[fits], q[fits]
+        begin, end = self.quotes[q - 2] + 1, self.quotes[q - 1]
+        fits = end - begin == len(key)
+        marks, begin = marks[fits], begin[fits]
+        for i, c in enumerate(key):
+            fits = self.buffer[begin + i] == c
+            marks, begin = marks[fits], begin[fits]
+        return marks
+
+    def values(self, path: tuple[str, ...]) -> tuple[np.ndarray, np.ndarray]:
+        """(begin, end) of the value at ``path`` in each line; -1 where there is none. Of equal keys the last counts."""
+        colons = np.flatnonzero(self.char == 58)
+        depth = self.depth[colons]
+        inside = None  # opening brackets of the objects that the path has reached
+        for level, name in enumerate(path, 1):
+            found = self.named(colons[depth == level], name.encode())
+            opens = np.flatnonzero((self.char == 123) & (self.depth == level))
+            home = np.searchsorted(opens, found) - 1
+            found, home = found[home >= 0], opens[home[home >= 0]]
+            fits = self.line[found] == self.line[home]
+            if inside is not None:
+                fits &= np.isin(home, inside)
+            found = found[fits]
+            last = np.ones(len(found), bool)
+            last[:-1] = self.line[found[1:]] != self.line[found[:-1]]
+            found = found[last]
+            following = found + 1
+            inside = following[(following < len(self.at))]
+            inside = inside[(self.char[inside] == 123)]
+        begin, end = np.full(self.lines, -1), np.full(self.lines, -1)
+        if len(found):
+            stop = found + 1
+            stop = stop[stop < len(self.at)]
+            found = found[:len(stop)]
+            nested = np.isin(self.char[stop], [123, 91])
+            if nested.any():  # the value is a container: it ends where its depth does
+                closing = np.flatnonzero(np.isin(self.char, [125, 93]) & (self.depth == len(path) + 1))
+                to = np.searchsorted(closing, stop[nested])
+                stop[nested] = closing[np.minimum(to, len(closing) - 1)] if len(closing) else stop[nested]
+            line = self.line[found]
+            begin[line] = self.at[found] + 1
+            end[line] = self.at[stop] + nested
+        return begin, end
+
+    def texts(self, path: tuple[str, ...]) -> list[bytes | None]:
+        whole = self.whole
+        return [whole[a:b].strip() if a >= 0 else None for a, b in zip(*(x.tolist() for x in self.values(path)), strict=True)]
+
+
+def _decoded(texts: list[bytes | None], kind: T.DataType) -> pa.Array:
+    """Values of one leaf. What is not of the leaf's type is null, as with Spark's parser."""
     import json
 
-    buffer = np.frombuffer(line, np.uint8)
-    _, marks = structural_index(buffer)
-    if not len(marks):
-        return {}
-    out, stack, depth, key, begin = {}, [], 0, None, 0
-    heads = {p[:i] for p in paths for i in range(1, len(p) + 1)}
-    skip = None
-    for at in marks.tolist():
-        c = line[at]
-        if c in b"{[":
-            depth += 1
-            if skip is None and c == 91:
-                skip = depth
-            elif skip is None and key is not None:
-                stack.append(key)
-                if tuple(stack) not in heads:
-                    skip = depth
-            begin, key = at + 1, None if skip is None else key
-        elif c == 58 and skip is None:
-            key = json.loads(line[begin:at])
-            begin = at + 1
-        elif c in b",}]":
-            if skip is None and key is not None:
-                p = (*stack, key)
-                if p in paths:
-                    text = line[begin:at].strip()
-                    if text:
-                        out[p] = text
-            if c != 44:
-                if skip == depth:
-                    if c == 93 and key is not None and (*stack, key) in paths:
-                        pass
-                    elif c == 125 and stack:
-                        stack.pop()
-                    skip = None
-                elif skip is None and stack:
-                    stack.pop()
-                depth -= 1
-                key = None
-            elif skip is None:
-                key = None
-            begin = at + 1
-    return out
+    if isinstance(kind, T.LongType | T.IntegerType):
+        size = pa.int64() if isinstance(kind, T.LongType) else pa.int32()
+        return pa.array([int(x) if x and (x.isdigit() or x[:1] == b"-" and x[1:].isdigit()) else None for x in texts], size)
+    if isinstance(kind, T.DoubleType):
+        return pa.array([float(x) if x and x[:1] in b"-0123456789" else None for x in texts], pa.float64())
+    if isinstance(kind, T.BooleanType):
+        return pa.array([{b"true": True, b"false": False}.get(x) for x in texts], pa.bool_())
+    out = []
+    for x in texts:
+        if not x or x == b"null":
+            out.append(None)
+        elif x[:1] == b'"':
+            out.append(json.loads(x) if b"\\" in x else x[1:-1].decode(errors="replace"))
+        else:
+            out.append(x.decode(errors="replace"))
+    return pa.array(out, pa.string())
 
 
 def indexed_parse(lines: DataFrame, schema: T.StructType) -> DataFrame:
-    """Projection over a structural index; only the leaves of ``schema`` are decoded."""
+    """Projection over a structural index of each batch; only the leaves of ``schema`` are decoded."""
     leaves = _leaves(schema)
-    paths = {p for p, _ in leaves}
     flat = T.StructType([T.StructField("__".join(p), t) for p, t in leaves])
 
     def run(batches):
-        import json
-
         from pyspark.sql.pandas.types import to_arrow_schema
 
         arrow = to_arrow_schema(flat)
         for batch in batches:
-            rows = []
-            for line in batch.column("raw").to_pylist():
-                found = _project(line.encode(), paths)
-                row = {}
-                for p, t in leaves:
-                    v = found.get(p)
-                    v = None if v is None else json.loads(v)
-                    if isinstance(t, T.LongType | T.IntegerType) and not (isinstance(v, int) and not isinstance(v, bool)):
-                        v = None
-                    if isinstance(t, T.DoubleType) and v is not None:
-                        v = float(v) if isinstance(v, int | float) else None
-                    row["__".join(p)] = v
-                rows.append(row)
-            yield pa.RecordBatch.from_pylist(rows, arrow)
+            rows = batch.column("raw").cast(pa.binary()).to_pylist()
+            for at in range(0, len(rows), 2048):
+                index = StructuralIndex(rows[at:at + 2048])
+                yield pa.RecordBatch.from_arrays([_decoded(index.texts(p), t).cast(f.type) for (p, t), f in zip(leaves, arrow, strict=True)], schema=arrow)
 
     def rebuilt(s: T.StructType, prefix=()):
         cols = []
