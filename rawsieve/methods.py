@@ -277,7 +277,7 @@ def s_matrix_distributed(spark, sf_dir):
 @query("SELECT 29::BIGINT AS filters, 29::BIGINT AS timed, true AS parser_timed, 45.0::DOUBLE AS substring_ns, 110.0::DOUBLE AS keyvalue_ns, 900.0::DOUBLE AS parse_ns")
 def s_costs(spark, sf_dir):
     """Timed costs of every candidate and of Spark's parser; analytic ones of a record of 100 bytes."""
-    choice, _ = plan_scan(spark, encode.raw(spark, sf_dir, "events"), "json", SELECT_EVENT, encode.EVENTS)
+    choice, _ = plan_scan(spark, encode.raw(spark, sf_dir, "events"), "json", SELECT_EVENT, encode.EVENTS, replace(O, mode="buffer"))
     took = choice.costs.filters
     fixed = Costs.analytic([A, KeyValue(b"8", b"8", key=b"k")], 100.0)
     sub, kv = (next(c for f, c in fixed.filters.items() if f.kind == kind) for kind in ("substring", "keyvalue"))
@@ -385,7 +385,7 @@ def _mode(mode):
     QUERIES[f"x_{mode}"], ORACLES[f"x_{mode}"] = QUERIES.pop("run"), ORACLES.pop("run")
 
 
-for _m in ("global", "files", "partition"):
+for _m in ("global", "buffer", "files", "partition"):
     _mode(_m)
 
 

@@ -24,6 +24,9 @@ from ..sources import buffers
 from . import parse
 
 
+SMALL = 2 << 20  #: bytes a core under which a scan stays in compiled code
+
+
 def filtered_lines(df: DataFrame, tree, fmt: str, options: Options) -> DataFrame:
     return df if tree == PARSE else df.where(guarded(tree, F.col("raw"), fmt, options))
 
@@ -61,6 +64,8 @@ def plan_scan(spark: SparkSession, path, fmt: str, pred: Pred, schema: T.StructT
     t0 = time.perf_counter()
     files = buffers.file_sizes(spark, path) if options.mode in ("auto", "buffer") else None
     files = files if files and buffers.readable(files) else None
+    # a scan in Python has a fixed price: small inputs are left to compiled code, with its analytic costs
+    small = files is not None and options.mode == "auto" and sum(n for _, n in files) < SMALL * spark.sparkContext.defaultParallelism
     if files and options.strategy in ("stratified", "head"):
         records = sampling.draw_head(files, options.n_sample) if options.strategy == "head" else sampling.draw_places(files, options.n_sample)
     else:
@@ -68,10 +73,10 @@ def plan_scan(spark: SparkSession, path, fmt: str, pred: Pred, schema: T.StructT
     t1 = time.perf_counter()
     own = planner.parser_ns(spark, records, narrowed(schema, pred, columns)) if fmt == "json" and options.costs == "measured" and records else None
     t2 = time.perf_counter()
-    choice = plan_cascade(records, pred, fmt, options if files else replace(options, costs="analytic"), own)
+    choice = plan_cascade(records, pred, fmt, options if files and not small else replace(options, costs="analytic"), own)
     took = choice.times
     choice.times = took | {"sample_s": t1 - t0, "parser_s": t2 - t1, "total_s": time.perf_counter() - t0}
-    return choice, files
+    return choice, None if small else files
 
 
 def raw_scan(spark: SparkSession, path: str, fmt: str, pred: Pred, schema: T.StructType | None = None, options: Options = Options(),
@@ -98,6 +103,8 @@ def raw_scan(spark: SparkSession, path: str, fmt: str, pred: Pred, schema: T.Str
     elif options.mode in ("auto", "buffer"):
         files = buffers.file_sizes(spark, path)
         files = files if files and buffers.readable(files) else None
+        if files and options.mode == "auto" and sum(n for _, n in files) < SMALL * spark.sparkContext.defaultParallelism:
+            files = None
     if choice.cascade == PARSE and fmt == "json" and options.parser == "full" and options.mode == "auto":
         # the predicate stays above the parser: pushed into it, a record's first of two equal keys would decide
         rows = spark.read.schema(narrowed(schema, pred, columns)).options(lineSep="\n", **parse.JSON_OPTIONS).json(path)

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from ..functions.rawfilters import Options, cap, clause_filters
 from .bitmatrix import Joined, fill
 from .cascade import PARSE, depth, filters_of
-from .cost import Choice, Costs, choose, measured, passing
+from .cost import NS_PER_BYTE, Choice, Costs, choose, measured, passing
 from .predicates import Pred, to_dnf
 
 
@@ -20,7 +20,8 @@ def depth_bound(clauses: int, options: Options) -> int | None:
 
 
 _PARSER_NS: dict[tuple, tuple[float, float]] = {}
-PARSE_NS, READ_NS = 7.0, 4.0
+PARSE_NS, READ_NS, WARM_NS = 7.0, 4.0, 150_000_000
+READER = 0.9  #: Spark's reader of whole files against from_json on lines at hand, a byte; from a probe
 
 
 def parser_ns(spark: SparkSession, records: list[bytes], schema) -> tuple[float, float]:
@@ -28,7 +29,7 @@ def parser_ns(spark: SparkSession, records: list[bytes], schema) -> tuple[float,
 
     The records stand in a local relation, whose projections Spark evaluates while it
     plans, so the parser itself is timed and no job runs. The second value is for the whole
-    input read by Spark's own reader, which also has to find and copy each line.
+    input read by Spark's own reader.
     """
     import pyarrow as pa
 
@@ -36,20 +37,20 @@ def parser_ns(spark: SparkSession, records: list[bytes], schema) -> tuple[float,
 
     key = (spark.sparkContext.applicationId, schema.json())
     if key not in _PARSER_NS:
-        some = records[:300]
+        some = records[:60]
         df = spark.createDataFrame(pa.table({"raw": pa.array([r.decode(errors="replace") for r in some], pa.string())}))
         size = sum(map(len, some)) or 1
-        took = []
-        for column in (F.from_json("raw", schema, JSON_OPTIONS), F.col("raw")):
-            best = None
-            for _ in range(3):  # the first runs are interpreted code
+        took, spent = {}, 0
+        # the first runs are interpreted code: the least of what fits into a short time counts
+        while spent < WARM_NS:
+            for name, column in (("parsed", F.from_json("raw", schema, JSON_OPTIONS)), ("copied", F.col("raw"))):
                 plan = df.select(column.alias("c"))._jdf.queryExecution()
                 t = time.perf_counter_ns()
                 plan.optimizedPlan()
-                best = min(best or 1 << 62, time.perf_counter_ns() - t)
-            took.append(best)
-        ns = max(1.0, (took[0] - took[1]) / size)
-        _PARSER_NS[key] = ns, ns + 1.0
+                t = time.perf_counter_ns() - t
+                took[name], spent = min(took.get(name, t), t), spent + t
+        ns = max(1.0, (took["parsed"] - took["copied"]) / size)
+        _PARSER_NS[key] = ns, READER * ns
     return _PARSER_NS[key]
 
 
@@ -73,7 +74,8 @@ def plan_cascade(records: list[bytes], pred: Pred, fmt: str = "json", options: O
         if fmt != "json":
             costs = replace(costs, marks=0.0)
     else:
-        costs = Costs.analytic(owners, sum(map(len, records)) / len(records), 0.0 if fmt == "text" else PARSE_NS)
+        mean = sum(map(len, records)) / len(records)
+        costs = replace(Costs.analytic(owners, mean, 0.0 if fmt == "text" else PARSE_NS), marks=NS_PER_BYTE["substring"] * mean if fmt == "json" else 0.0)
     t2 = time.perf_counter()
     out = choose(matrix, costs, owners, len(dnf), depth_bound(len(dnf), options), options.overlap, options.joint, records)
     out.times = {"compile_s": t1 - t0, "filters_s": t2 - t1, "parser_s": 0.0, "scoring_s": time.perf_counter() - t2, "total_s": time.perf_counter() - t0}

@@ -9,6 +9,7 @@ files stay with Spark's own text scan.
 from __future__ import annotations
 
 import os
+import re
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -135,18 +136,39 @@ def lines_of(batch: list[bytes]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(batch, pa.binary()).view(pa.string())], ["raw"])
 
 
+_LISTED = re.compile(r"path=(.*?); isDirectory=false; length=(\d+);")
+
+
+def _local_files(path) -> list[tuple[str, int]] | None:
+    """Files of a plain local folder or of a file, hidden ones left out as Spark does; None for whatever is less plain."""
+    name = local_path(path) if isinstance(path, str) else ""
+    if not name or "://" in name or any(c in name for c in "*?[{"):
+        return None
+    if os.path.isfile(name):
+        return [(name, os.path.getsize(name))]
+    if not os.path.isdir(name):
+        return None
+    with os.scandir(name) as found:
+        entries = [e for e in found if not e.name.startswith((".", "_"))]
+        if any(e.is_dir() for e in entries) or len(entries) > DRIVER_FILES:
+            return None
+        return sorted((e.path, e.stat().st_size) for e in entries)
+
+
 def file_sizes(spark: SparkSession, path) -> list[tuple[str, int]] | None:
     """(path, bytes) of the input files in order of name, as Spark's file index lists them; None for too many to hold here."""
-    plan = spark.read.text(path)._jdf.queryExecution().optimizedPlan()
-    leaves = plan.collectLeaves()
+    local = _local_files(path)
+    if local is not None:
+        return local
+    leaves = spark.read.text(path)._jdf.queryExecution().optimizedPlan().collectLeaves()
     out = []
     for i in range(leaves.size()):
-        index = leaves.apply(i).relation().location()
-        files = index.inputFiles()
-        if len(files) > DRIVER_FILES:
+        listed = leaves.apply(i).relation().location().allFiles()
+        n = listed.size()
+        if n > DRIVER_FILES:
             return None
-        listed = index.allFiles()
-        out += [(listed.apply(j).getPath().toUri().toString(), listed.apply(j).getLen()) for j in range(listed.size())]
+        found = [(f, int(size)) for f, size in _LISTED.findall(listed.mkString("\n"))]  # one call, not three a file
+        out += found if len(found) == n else [(listed.apply(j).getPath().toUri().toString(), listed.apply(j).getLen()) for j in range(n)]
     return sorted(out)
 
 
@@ -166,11 +188,12 @@ def readable(files: list[tuple[str, int]]) -> bool:
         return False
 
 
-def dealt(files: list[tuple[str, int]], tasks: int, split: int = SPLIT) -> list[list[tuple[str, int, int]]]:
-    """Splits for each task: runs of neighbouring bytes of about equal size, in order."""
+def dealt(files: list[tuple[str, int]], tasks: int, split: int = SPLIT, spread: int = 1) -> list[list[tuple[str, int, int]]]:
+    """Splits for each task, of about equal size: neighbouring bytes in order, or with ``spread`` so many runs from all over the input, for what is searched for may lie together."""
     total = sum(n for _, n in files)
     tasks = max(1, min(tasks, total // (1 << 16) + 1))
-    each, out, room = -(-total // tasks) or 1, [[]], -(-total // tasks) or 1
+    runs = tasks * max(1, min(spread, total // (tasks << 20)))
+    each, out, room = -(-total // runs) or 1, [[]], -(-total // runs) or 1
     for name, n in files:
         at = 0
         while at < n:
@@ -180,13 +203,13 @@ def dealt(files: list[tuple[str, int]], tasks: int, split: int = SPLIT) -> list[
             if not room:
                 out.append([])
                 room = each
-    return [x for x in out if x]
+    return [x for x in ([s for run in out[i::tasks] for s in run] for i in range(tasks)) if x]
 
 
-def scan_splits(spark: SparkSession, path, work: Callable[[Iterator[tuple[str, int, int]]], Iterator[pa.RecordBatch]], schema: str, files=None, whole: bool = False, tasks: int | None = None) -> DataFrame:
+def scan_splits(spark: SparkSession, path, work: Callable[[Iterator[tuple[str, int, int]]], Iterator[pa.RecordBatch]], schema: str, files=None, whole: bool = False, tasks: int | None = None, spread: int = 1) -> DataFrame:
     """``work`` over the splits of ``path``; a task's splits are neighbours, so what it learns on one helps with the next.
 
-    ``whole``: files are not split. ``tasks``: how many, else the session's parallelism or one for each gigabyte.
+    ``spread``: runs of neighbours that a task gets. ``whole``: files are not split. ``tasks``: how many, else the session's parallelism or one for each gigabyte.
     """
     reach(spark)
     files = file_sizes(spark, path) if files is None else files
@@ -201,7 +224,7 @@ def scan_splits(spark: SparkSession, path, work: Callable[[Iterator[tuple[str, i
         return splits.repartitionByRange(max(spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions"))), "path", "start").mapInArrow(by_rows, schema)
     total = sum(n for _, n in files)
     tasks = tasks or max(spark.sparkContext.defaultParallelism, -(-total // TASK))
-    parts = [[(f, 0, n) for f, n in files[i::tasks]] for i in range(min(tasks, len(files)))] if whole else dealt(files, tasks)
+    parts = [[(f, 0, n) for f, n in files[i::tasks]] for i in range(min(tasks, len(files)))] if whole else dealt(files, tasks, spread=spread)
 
     def by_task(batches):
         for b in batches:
@@ -224,4 +247,4 @@ def searched_lines(spark: SparkSession, path, tree, shield: Guard | None, files=
         if held:
             yield lines_of(held)
 
-    return scan_splits(spark, path, work, "raw string", files, tasks=tasks)
+    return scan_splits(spark, path, work, "raw string", files, tasks=tasks, spread=8)

@@ -144,7 +144,7 @@ EDGES = ['{"a":"x\\"y","b":8}', '{"a":"\\u0041/x","b":8}', '{"a":"A\\/x","b":80}
 
 
 @pytest.mark.parametrize("where", ["b = 8", "b = 5", "a = 'A/x'", "a = 'x\"y'", "d.e = 'p,q}'", "d.f = 3 OR b = 80", "a IS NOT NULL AND b = 8", "NOT b = 8", "a LIKE '%A/%'", "b > 4", "a LIKE '%%'", "a = 'b' AND b > 7"])
-@pytest.mark.parametrize("options", [Options(), Options(kv=False), Options(anchored=True), Options(fold=True), Options(mode="partition"), Options(mode="global"), Options(parser="indexed")])
+@pytest.mark.parametrize("options", [Options(), Options(kv=False), Options(anchored=True), Options(fold=True), Options(mode="partition"), Options(mode="buffer"), Options(parser="indexed")])
 def test_edges_through_files(spark, tmp_path, where, options):
     path = tmp_path / "edges"
     spark.createDataFrame([(e,) for e in EDGES], "value string").coalesce(1).write.text(str(path))
@@ -209,7 +209,7 @@ def test_plan_shape(spark, tmp_path):
     assert plan.count("from_json(") == 1 and "Generate" in plan
     assert plan.index("Generate") < plan.rindex("Filter") and "Exchange" not in plan
     assert df.count() == 1
-    df = raw_scan(spark, path, "json", pred, SCHEMA, columns=["a", "b"])
+    df = raw_scan(spark, path, "json", pred, SCHEMA, Options(mode="buffer"), columns=["a", "b"])
     plan = physical(df)  # buffers are searched below the parser, the exact predicate stands above it
     assert plan.index("Filter") < plan.index("Generate") < plan.index("MapInArrow") and "Exchange" not in plan
     assert df.count() == 1
