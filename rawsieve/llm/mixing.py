@@ -9,7 +9,9 @@ Within a source each document has the same expected copies, target over source
 size. Documents are ordered by size and key; the running sum of expected copies,
 moved by one offset per source, gives a document one copy for each whole number
 crossed. Ordering by size makes each stretch of sizes carry its share, so the
-words taken stray from the target by about one long document.
+words taken stray from the target by about one long document. The offset is one of
+``OFFSETS`` evenly spread ones that start at random; of these the one whose words
+come nearest to the target is used.
 
 Defined results: null texts have size 0; a source of size 0 takes nothing;
 repeated rows count and are drawn as rows of their own; null sources form one
@@ -25,6 +27,7 @@ from .common import SEPARATOR_PATTERN, SEPARATORS, gapless, materialise
 
 WEIGHTS = (3, 1, 2)
 SHARE, CEILING, SEED = 1.5, 2.0, 17
+OFFSETS = 32
 
 
 def word_count(text: Column) -> Column:
@@ -60,24 +63,34 @@ def mix(docs: DataFrame, key: str = "doc_id", text: str = "text", source: str =
 
     ``slices`` deals documents of one size band into so many ranked parts; it is
     part of the order, so it is fixed by the caller and not by the cluster.
-    Without ``carry`` the sizes are written once; with it words are counted again
-    in each of three passes, so that no copy of the texts is written.
+    Sizes are written once; with ``carry`` words are counted once more where the
+    texts are ranked, so that no copy of the texts is written.
     """
     carry = [c for c in (carry or []) if c != key]
-    d = docs.select(key, *carry, F.col(source).alias("_source"), word_count(F.col(text)).alias("_size"))
-    d = d if carry else materialise(d, "mix")
-    sizes = d.groupBy(F.col("_source").alias("source")).agg(F.sum("_size").alias("source_size"))
-    shares = targets(sizes, weights, share, ceiling).withColumnRenamed("source", "_t_source")
-    digest = F.md5(F.coalesce(F.col(key).cast("string"), F.lit("\x00")))
-    d = d.withColumn("_h", digest)
     # cells in order of size: 8 to an octave, each dealt into slices of the key's digest
     octave = F.when(F.col("_size") < 8, F.col("_size")).otherwise(F.expr("8 * (length(bin(_size)) - 4) + shiftright(_size, int(length(bin(_size)) - 4))"))
-    d = d.withColumn("_band", octave.cast("int"))
-    d = d.withColumn("_slice", F.floor(F.conv(F.substring("_h", 1, 8), 16, 10).cast("double") / float(1 << 32) * slices).cast("int"))
-    d = gapless(d, ["_source"], ["_size", "_h", key], ["_band", "_slice"], "_place")
-    d = d.join(shares, F.col("_source").eqNullSafe(F.col("_t_source")))
+    part = F.floor(F.conv(F.substring("_h", 1, 8), 16, 10).cast("double") / float(1 << 32) * slices)
+
+    def sized(columns):
+        d = docs.select(key, *columns, F.col(source).alias("_source"), word_count(F.col(text)).alias("_size"))
+        d = d.withColumn("_h", F.md5(F.coalesce(F.col(key).cast("string"), F.lit("\x00"))))
+        return d.withColumn("_band", octave.cast("int")).withColumn("_slice", part.cast("int"))
+
+    def placed(d):
+        return gapless(d, ["_source"], ["_size", "_h", key], ["_band", "_slice"], "_place", counts=slim).join(shares, F.col("_source").eqNullSafe(F.col("_t_source")))
+
+    def copies(u):
+        taken = F.floor(F.col("_each") * (F.col("_place") + 1) + u) - F.floor(F.col("_each") * F.col("_place") + u)
+        return F.least(taken.cast("long"), F.lit(int(ceiling)))
+
+    slim = materialise(sized([]), "mix")
+    sizes = slim.groupBy(F.col("_source").alias("source")).agg(F.sum("_size").alias("source_size"))
     each = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
-    u = offset(F.col("_source"), seed)
-    d = d.withColumn("_copies", (F.floor(each * (F.col("_place") + 1) + u) - F.floor(each * F.col("_place") + u)).cast("long"))
-    d = d.withColumn("_copies", F.least(F.col("_copies"), F.lit(int(ceiling))))
-    return d.select(key, *carry, "_size", "source_size", "target", "_copies")
+    shares = targets(sizes, weights, share, ceiling).select(F.col("source").alias("_t_source"), "source_size", "target", each.alias("_each"))
+    u = (F.col("_try") + offset(F.col("_source"), seed)) / float(OFFSETS)
+    tried = placed(slim).withColumn("_try", F.explode(F.sequence(F.lit(0), F.lit(OFFSETS - 1)))).withColumn("_u", u)
+    words = tried.groupBy("_source", "_try", "_u", "target").agg(F.sum(copies(F.col("_u")) * F.col("_size")).alias("_words"))
+    best = words.groupBy(F.col("_source").alias("_b_source")).agg(F.min(F.struct(F.abs(F.col("_words") - F.col("target")), "_try", "_u"))["_u"].alias("_u"))
+    best = materialise(best, "offsets")
+    d = placed(sized(carry) if carry else slim).join(best, F.col("_source").eqNullSafe(F.col("_b_source")))
+    return d.withColumn("_copies", copies(F.col("_u"))).select(key, *carry, "_size", "source_size", "target", "_copies")
