@@ -30,10 +30,17 @@ def draw(digest: Column, shard: int) -> Column:
     return (number.cast("double") + 0.5) / SPAN
 
 
+def offers(digest: Column, weights: list[float], first: int = 0) -> list[Column]:
+    """(cost, shard) of the shards from ``first``; a weight of 0 closes a shard."""
+    return [F.struct((-F.log(draw(digest, s)) / w).alias("cost"), F.lit(s).alias("shard")) for s, w in enumerate(weights[first:], first) if w > 0]
+
+
 def place(digest: Column, weights: list[float]) -> Column:
-    """The shard, from 0, of a key digest; a weight of 0 closes a shard."""
-    offers = [F.struct((-F.log(draw(digest, s)) / w).alias("cost"), F.lit(s).alias("shard")) for s, w in enumerate(weights) if w > 0]
-    return F.array_min(F.array(*offers))["shard"]
+    """The shard, from 0, of a key digest."""
+    return F.array_min(F.array(*offers(digest, weights)))["shard"]
+
+
+RESULT = ("shard", "slot", "grown_shard")
 
 
 def assign(rows: DataFrame, key: str, weights: list[float], grown: list[float] | None = None,
@@ -41,12 +48,23 @@ def assign(rows: DataFrame, key: str, weights: list[float], grown: list[float] |
     """Adds shard, slot (gapless from 0 in each shard) and, for other weights ``grown``, grown_shard.
 
     Slots follow the key digest, which also deals each shard into slices that
-    are numbered apart; no task holds a shard.
+    are numbered apart; no task holds a shard. Columns of ``rows`` with one of the
+    result's names are replaced; all others pass by whatever they are called.
     """
-    d = rows.withColumn("_digest", key_digest(F.col(key)))
-    d = d.withColumn("shard", place(F.col("_digest"), weights).cast("int"))
+    kept = [c for c in rows.columns if c not in RESULT]
+    of = lambda c: F.col(f"_row.`{c}`")
+    d = rows.select(F.struct(*[F.col(f"`{c}`") for c in rows.columns]).alias("_row"))
+    d = d.withColumn("_digest", key_digest(of(key)))
+    d = d.withColumn("_best", F.array_min(F.array(*offers(F.col("_digest"), weights))))
+    d = d.withColumn("shard", F.col("_best.shard").cast("int"))
     if grown is not None:
-        d = d.withColumn("grown_shard", place(F.col("_digest"), grown).cast("int"))
+        if grown[:len(weights)] == weights:  # shards that were there make the same offers: only new ones are drawn
+            more = offers(F.col("_digest"), grown, len(weights))
+            found = F.array_min(F.array(F.col("_best"), *more))["shard"]
+        else:
+            found = place(F.col("_digest"), grown)
+        d = d.withColumn("grown_shard", found.cast("int"))
     slices = max(64, min(4096, task_count(rows)))
     d = d.withColumn("_slice", F.floor(F.conv(F.substring("_digest", 1, 8), 16, 10).cast("double") / float(1 << 32) * slices).cast("int"))
-    return gapless(d, ["shard"], ["_digest", key, *(order or [])], ["_slice"], "slot").drop("_digest", "_slice")
+    d = gapless(d, ["shard"], ["_digest", of(key), *map(of, order or [])], ["_slice"], "slot")
+    return d.select(*[of(c).alias(c) for c in kept], "shard", "slot", *(["grown_shard"] if grown is not None else []))
