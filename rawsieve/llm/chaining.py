@@ -35,6 +35,7 @@ from .kernels import U64
 K, WINDOW = 5, 4
 LEAST_WORDS, PERCENT = 50, 80
 GAP_COST, MISMATCH = 0.05, 2
+MOST_SHIFT = 25  #: words by which neighbouring diagonals of one chain may differ
 SPANS = (10, 20, 40)
 PART = 1 << 20
 
@@ -250,10 +251,17 @@ def _chain_batch(doc: np.ndarray, other: np.ndarray, x: np.ndarray, y: np.ndarra
     for a, b in zip([0, *cuts.tolist()], [*cuts.tolist(), len(doc)], strict=True):
         if b - a < 2 or x[a:b].max() - x[a:b].min() < k:
             continue
-        xs, ys = x[a:b], y[a:b]
-        for c in chains(xs, ys, k):
-            if xs[c[-1]] - xs[c[0]] >= k:
-                out.append((int(doc[a]), int(other[a]), xs[c].tolist(), ys[c].tolist()))
+        # places of a passage that a document holds twice lie on far diagonals: each is chained by itself, or
+        # the better place would take the matches of the other as its own continuation
+        off = y[a:b] - x[a:b]
+        order = np.argsort(off, kind="stable")
+        for part in np.split(order, np.flatnonzero(np.diff(off[order]) > MOST_SHIFT) + 1):
+            xs, ys = x[a:b][part], y[a:b][part]
+            if len(part) < 2 or xs.max() - xs.min() < k:
+                continue
+            for c in chains(xs, ys, k):
+                if xs[c[-1]] - xs[c[0]] >= k:
+                    out.append((int(doc[a]), int(other[a]), xs[c].tolist(), ys[c].tolist()))
     return out
 
 

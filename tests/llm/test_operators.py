@@ -2,6 +2,7 @@
 
 import collections
 import hashlib
+import math
 import random
 import re
 import wave
@@ -12,7 +13,7 @@ import pytest
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rawsieve.llm import chaining, kernels, language, minhash, mixing, packing, quality, runlength, sharding, telephony, token_counts
+from rawsieve.llm import chaining, kernels, language, meeting, minhash, mixing, packing, quality, runlength, sharding, telephony, token_counts
 from rawsieve.llm.common import components, folded, scratch
 from rawsieve.llm.queries import tokenizer_path
 
@@ -108,6 +109,40 @@ def test_language(spark, docs, empty):
 
 # --- 2 ----------------------------------------------------------------------
 
+def test_language_by_hand(spark, docs, corpus):
+    """Profiles and distances in plain Python."""
+    def grams(text):
+        out, c = [], [" "]
+        for x in text.lower():
+            x = x if x.isalpha() else " "
+            if x != " " or c[-1] != " ":
+                c.append(x)
+        c = c if c[-1] == " " else [*c, " "]
+        c = c if len(c) > 1 else [" ", " "]
+        for n in (1, 2, 3):
+            for i in range(len(c) - n + 1):
+                g = c[i:i + n]
+                if (n == 1 and g[0] != " ") or (n == 2 and g != [" ", " "]) or (n == 3 and g[1] != " "):
+                    out.append("".join(g))
+        return out
+
+    slot = {c: int(language._codes()[ord(c)]) for c in {x for r in corpus for x in (r[1] or "").lower()} | {" "}}
+    code = lambda g: ((len(g) - 1) << 30) | sum(slot.get(c, 0) << (10 * (len(g) - 1 - i)) for i, c in enumerate(g))
+    ranked = lambda texts: [k for k, _ in sorted(collections.Counter(code(g) for t in texts for g in grams(t)).items(), key=lambda x: (-x[1], x[0]))][:language.PROFILE]
+    learned = {lang: ranked([r[1] for r in corpus if r[2] == lang and r[1]]) for lang in ("en", "fr")}
+    profiles = language.train(docs)
+    assert {k: v.tolist() for k, v in profiles.items()} == learned
+    for d, p, score in rows_of(language.predict(docs, profiles)):
+        text = next(r[1] for r in corpus if r[0] == d)
+        own = ranked([text or ""])
+        if not own:
+            assert (p, score) == ("und", 0.0)
+            continue
+        away = {k: sum(min(abs(v.index(g) - i), 400) if g in v else 400 for i, g in enumerate(own)) for k, v in learned.items()}
+        best = min(sorted(away), key=away.get)
+        assert p == best and abs(score - (1 - away[best] / (400 * len(own)))) < 1e-12
+
+
 def test_companding_tables():
     mu, a = telephony.mulaw_table().astype(int), telephony.alaw_table().astype(int)
     assert mu[0x80] == 32124 and mu[0x00] == -32124 and mu[0xFF] == 0 and mu[0x7F] == 0
@@ -141,7 +176,7 @@ def test_adpcm(tmp_path):
 
 
 def test_telephony(spark, docs, empty, corpus):
-    media = telephony.store_media(docs)
+    media = telephony.resampled(telephony.store_media(docs))
     got = {r[0]: r for r in rows_of(telephony.decode_media(media))}
     for row in corpus:
         b = (row[1] or "").encode()
@@ -150,11 +185,27 @@ def test_telephony(spark, docs, empty, corpus):
         assert r[1:5] == (len(b), len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-64:]))
         assert r[5] == len(p) + 44 and r[6] == hashlib.sha256(telephony.to_wav(p)).hexdigest()
     assert got[207][1:] == got[208][1:]
-    assert telephony.decode_media(media).count() == len(corpus) and rows_of(telephony.decode_media(telephony.store_media(empty))) == []
+    assert telephony.decode_media(media).count() == len(corpus) and rows_of(telephony.decode_media(telephony.resampled(telephony.store_media(empty)))) == []
+    tag, rate, data = telephony.from_wav(media.where("doc_id = 205").first()["pcm"])
+    x = telephony.mulaw_table()[np.frombuffer(b"a b" + bytes(61), np.uint8)].astype(int)
+    assert (tag, rate) == (telephony.PCM, 4000) and list(data) == [((a + b) // 2 // 256) + 128 for a, b in zip(x[::2], x[1::2], strict=True)]
+    assert got[205][7].endswith(f";pcm={zlib.crc32(data):08x}")
+
+
+def test_pcm_sink(spark, empty):
+    """Mu-law, A-law, null and no files."""
+    path = scratch(spark, "pcm")
+    body = bytes(range(64))
+    rows = spark.createDataFrame([(1, telephony.to_wav(body)), (2, telephony.to_wav(body, telephony.ALAW)), (3, None)], "doc_id long, media binary")
+    telephony.write_pcm(rows, path)
+    got = {r["doc_id"]: r["pcm"] for r in spark.read.parquet(path).collect()}
+    for i, table in ((1, telephony.mulaw_table()), (2, telephony.alaw_table())):
+        tag, rate, data = telephony.from_wav(bytes(got[i]))
+        assert (tag, rate, len(data)) == (telephony.PCM, 16000, 4 * 64) and np.frombuffer(data, "<i2")[::2].tolist() == table[:64].tolist()
+    assert got[3] is None
     path = scratch(spark, "pcm")
-    telephony.write_pcm(media.where("doc_id = 205"), path)
-    tag, rate, data = telephony.from_wav(spark.read.parquet(path).first()["pcm"])
-    assert (tag, rate, len(data)) == (telephony.PCM, 16000, 4 * 64)
+    telephony.write_pcm(rows.limit(0), path)
+    assert spark.read.parquet(path).count() == 0
 
 
 # --- 3 ----------------------------------------------------------------------
@@ -186,7 +237,7 @@ def test_minhash(docs, empty, corpus, k):
     got = rows_of(minhash.link(docs, k))
     want = links(corpus, k)
     assert len(got) == len(corpus)
-    assert all(want[d] == (n, c) and kept == (c == d) for d, n, c, kept in got)
+    assert all(want[d] == (n, c) and kept == (c == d) for d, n, c, kept, _ in got)
     if k == 2:
         assert rows_of(minhash.link(empty, k)) == []
 
@@ -205,6 +256,22 @@ def test_minhash_heads_that_disagree(spark):
     assert rows_of(minhash._near(classes)) == [(3, 2)]
 
 
+def test_minhash_in_a_crowd(spark):
+    rng = np.random.default_rng(8)
+    some = lambda n: rng.integers(1, 2**63, n).astype(np.uint64)
+    pairs, crowd = 6, 500
+    sets, ids, want = [], [], []
+    for p in range(pairs):
+        base = some(100)  # a pair of similarity 0.83 behind a crowd of lesser ids and of 0.38 to it
+        sets += [np.concatenate([rng.permutation(base[:91])[:55], some(45)]) for _ in range(crowd)] + [base, np.concatenate([base[:91], some(9)])]
+        want.append((10**6 + 2 * p, 10**6 + 2 * p + 1))
+        ids += [*range(p * crowd, (p + 1) * crowd), *want[-1]]
+    sig = minhash.signatures(np.arange(0, 100 * len(sets) + 1, 100), np.concatenate(sets))
+    classes = spark.createDataFrame([(i, bytearray(x.tobytes())) for i, x in zip(ids, sig, strict=True)], "cls long, sig binary")
+    root = dict(rows_of(components(minhash._near(classes))))
+    assert all(root.get(a, a) == root.get(b, b) for a, b in want)
+
+
 def test_minhash_large_families(docs, corpus, monkeypatch):
     for name, v in (("FAMILY", 8), ("CHUNK", 7), ("HUBS", 2)):
         monkeypatch.setattr(minhash, name, v)
@@ -356,6 +423,59 @@ def test_spans_do_not_depend_on_the_batch():
     assert sorted(mark2[i2 >= 7].tolist()) == sorted(mark.tolist()) and (doc[i2] == doc[j2]).all()
 
 
+def test_passages_by_hand(spark):
+    """Every ungapped stretch of 50 words that is 85 % alike on some diagonal of two documents is covered, but for a fifth at its ends, and whatever is reported is alike."""
+    rng = random.Random(21)
+    some = lambda n: [f"v{rng.randrange(9000)}" for _ in range(n)]
+    pool, rows = [some(70) for _ in range(4)], []
+    for i in range(24):
+        w = some(rng.randrange(30))
+        for _ in range(rng.randrange(3)):
+            p = list(rng.choice(pool))
+            for at in rng.sample(range(70), rng.randrange(7)):
+                p[at] = some(1)[0]
+            w += p + some(rng.randrange(40))
+        rows.append((i, w))
+    found = rows_of(chaining.shared_passages(text_rows(spark, rows)))
+    text = dict(rows)
+    covered = {d: {x for r in found if r[0] == d for x in range(r[1], r[1] + r[2])} for d in text}
+    need = 0
+    for d, a in rows:
+        for o, b in rows[:d]:
+            for shift in range(-len(b) + 50, len(a) - 49):
+                i = max(0, shift)
+                eq = [a[x] == b[x - shift] for x in range(i, min(len(a), len(b) + shift))]
+                for at in range(len(eq) - 49):
+                    if sum(eq[at:at + 50]) >= 43 and eq[at] and eq[at + 49]:
+                        need += 1
+                        assert sum(i + at + x in covered[d] for x in range(50)) >= 40, (d, o, i + at)
+    assert need > 100
+    for d, at, n, o, to, m, same in found:
+        assert same >= 0.8 * max(n, m) - 1e-9 or same >= 0.8 * n
+
+
+def test_first_holders(spark, monkeypatch):
+    rng = random.Random(3)
+    items = [(rng.randrange(300), rng.randrange(2000), rng.randrange(9), rng.choice([5, 2**64 - 1, 77, *[rng.randrange(2**64) for _ in range(40)]])) for _ in range(2500)]
+    items += [(7, i, 0, 2**63 + 1) for i in range(20)] + [(7, 3, 0, 11), (2**40, 4, 1, 11)]  # one document's own hash; two far ids
+    monkeypatch.setattr(meeting, "BLOCK_ITEMS", 200)
+    rows = spark.createDataFrame([(d, a, w, h - 2**64 if h >= 2**63 else h) for d, a, w, h in items], "d long, a int, w int, h long").repartition(3)
+
+    def blocks(batches):
+        for b in batches:
+            d, a, w, h = (np.asarray(c) for c in b.columns)
+            for i in range(0, len(d), 50):
+                yield d[i:i + 50], a[i:i + 50], w[i:i + 50], h[i:i + 50].view(np.uint64)
+
+    got = rows_of(meeting.first_holders(rows.mapInArrow(meeting.packer(blocks, 3, 4), meeting.PACKED), 3, "t")[0])
+    by = collections.defaultdict(list)
+    for d, a, w, h in items:
+        by[h].append((d, a, w))
+    want = [(d, a, w, h - 2**64 if h >= 2**63 else h, *min(v)[:2]) for h, v in by.items() if len({x[0] for x in v}) > 1 for d, a, w in v]
+    assert sorted(got) == sorted(want) and any(len(v) > 50 for v in by.values())
+    assert rows_of(meeting.first_holders(rows.limit(0).mapInArrow(meeting.packer(blocks, 3), meeting.PACKED), 3, "t")[0]) == []
+
+
 def test_passage_of_later_documents(spark):
     rng = random.Random(9)
     some = lambda n: [f"v{rng.randrange(50000)}" for _ in range(n)]
@@ -423,16 +543,34 @@ def test_index():
     texts = [np.frombuffer(rng.choice(base)[rng.randrange(10):][:rng.randrange(30, 50)] + bytes(rng.choice(b"abc") for _ in range(5)), np.uint8) for _ in range(40)]
     seen = collections.Counter(t.tobytes()[i:i + 20] for t in texts for i in range(len(t) - 19))
     want = [[i for i in range(len(t) - 19) if seen[t.tobytes()[i:i + 20]] > 1] for t in texts]
-    assert [g.tolist() for g in runlength.repeated(texts, np.arange(40), 20)] == want
+    assert [[i for a, b in g for i in range(a, b + 1)] for g in runlength.repeated(texts, np.arange(40), 20)] == want
+    assert [[i for a, b in g for i in range(a, b + 1)] for g in runlength.repeated(texts, np.array([7, 3]), 20)] == [want[7], want[3]]
     index = runlength.RunLengthIndex(texts)
     assert index.runs < index.rows
 
 
-@pytest.mark.parametrize("options", [{"length": 40, "gram": 20, "core": 33}, {"length": 40, "gram": 20, "core": 33, "core_pieces": 0}, {}])
+@pytest.mark.parametrize("options", [{"length": 40, "gram": 20, "wides": (8, 3, 1)}, {"length": 40, "gram": 20, "wides": (8, 3, 1), "core_pieces": 2}, {}])
 def test_runlength(docs, corpus, options):
     assert collections.Counter(rows_of(runlength.remove_repeats(docs, **options))) == removed(corpus, options.get("length", 400))
 
 
+def test_suffix_order():
+    rng = np.random.default_rng(4)
+    for n, letters in ((1, 3), (50, 2), (700, 2), (700, 90)):
+        x = np.concatenate([rng.integers(5, 5 + letters, n), [1], rng.integers(5, 5 + letters, n // 3), [0]])
+        want = sorted(range(len(x)), key=lambda i: x[i:].tolist())
+        assert runlength.suffix_order(x, len(x)).tolist() == want
+    assert runlength.suffix_order(np.zeros(0, np.int64), 1).tolist() == []
+
+
+def test_index_decides(docs, corpus, monkeypatch):
+    """Without the index nothing but repeats inside one document is left."""
+    monkeypatch.setattr(runlength, "_indexed", lambda pieces, length: pieces.sparkSession.createDataFrame([], runlength.MATCHED))
+    with_out = sum(r[2] for r in rows_of(runlength.remove_repeats(docs)))
+    alone = sum(r[2] for r in rows_of(runlength.remove_repeats(docs.where("doc_id in (206, 210)"))))
+    assert with_out <= alone + 400
+
+
 def test_runlength_empty(empty):
     assert rows_of(runlength.remove_repeats(empty)) == []
 
@@ -488,6 +626,20 @@ def test_sharding(docs, empty, corpus):
     assert rows_of(sharding.assign(empty.select("doc_id", "text"), "doc_id", [1.0] * 24)) == []
 
 
+def test_sharding_by_hand(docs, corpus):
+    """Every draw in plain Python; a caller's columns pass whatever they are called."""
+    got = sharding.assign(docs.withColumn("_slice", F.lit("x")).withColumn("_digest", F.lit("y")), "doc_id", [1.0] * 24, [1.0] * 25)
+    assert [c for c in got.columns if c not in docs.columns] == ["_slice", "_digest", "slot", "grown_shard"]
+    digest = lambda d: hashlib.md5(str(d).encode()).hexdigest()
+    offer = lambda d, s: (-math.log((int(hashlib.md5(f"{digest(d)}:{s}".encode()).hexdigest()[:15], 16) + 0.5) / 2**60), s)
+    want = {d: (min(offer(d, s) for s in range(24))[1], min(offer(d, s) for s in range(25))[1]) for d, *_ in corpus}
+    rows = got.collect()
+    assert all((r["shard"], r["grown_shard"]) == want[r["doc_id"]] and r["_slice"] == "x" and r["_digest"] == "y" and r["h"] == "z" for r in rows)
+    for s in range(24):
+        own = sorted((r["slot"], digest(r["doc_id"])) for r in rows if r["shard"] == s)
+        assert [x for x, _ in own] == list(range(len(own))) and [x for _, x in own] == sorted(x for _, x in own)
+
+
 def test_weighted_sharding(spark):
     keys = spark.range(20000).withColumnRenamed("id", "k")
     a = sharding.assign(keys, "k", [1.0, 2.0, 1.0, 0.0], [1.0, 3.0, 1.0, 0.0]).select("k", "shard", "grown_shard")
@@ -523,7 +675,8 @@ def test_mixing(spark, docs, empty, corpus):
     for _, s, n, total, target, copies in got:
         assert total == size[s] and abs(target - want[s]) < 1e-6 * max(1, want[s]) and 0 <= copies <= 2
         taken[s] += n * copies
-    assert all(abs(taken[s] - want[s]) <= 31000 for s in want)
+    longest = {s: max(len(words(r[1])) for r in corpus if r[3] == s) for s in want}
+    assert all(abs(taken[s] - want[s]) <= (longest[s] if longest[s] > 10000 else 0.02 * want[s]) for s in want)
     assert sorted(map(str, got)) == sorted(map(str, rows_of(mixing.mix(docs, carry=docs.columns).select("doc_id", "source", "_size", "source_size", "target", "_copies"))))
     assert rows_of(mixing.mix(empty)) == []
 
@@ -531,11 +684,22 @@ def test_mixing(spark, docs, empty, corpus):
 def test_mixing_is_close(spark):
     d = spark.range(6000).selectExpr("id as doc_id", "repeat('w ', cast(10 + pmod(xxhash64(id), 200) as int)) as text", "concat('s', id % 5) as source")
     got = mixing.mix(d, carry=["source"]).groupBy("source").agg(F.sum(F.col("_copies") * F.col("_size")).alias("t"), F.first("target").alias("w")).collect()
-    assert all(abs(r["t"] / r["w"] - 1) < 0.01 for r in got)
+    assert all(abs(r["t"] / r["w"] - 1) < 0.001 for r in got)
 
 
 # --- pipeline ---------------------------------------------------------------
 
+def test_near_duplicates_of_rows_without_own_ids(spark):
+    import corpus_pipeline as cp
+
+    rng = random.Random(2)
+    x, y, z = (" ".join(f"v{rng.randrange(900)}" for _ in range(60)) for _ in range(3))
+    kept = lambda rows: sorted(rows_of(cp.near_duplicates(spark, spark.createDataFrame(rows, "doc_id long, text string"), "")), key=str)
+    assert kept([(1, x), (None, x), (None, y)]) == [(1, x), (None, y)]
+    assert kept([(1, x), (7, x), (7, y)]) == [(1, x), (7, y)]
+    assert kept([(None, z), (None, z), (3, y), (None, "")]) == sorted([(None, z), (3, y), (None, "")], key=str)
+
+
 def test_pipeline(spark, docs, empty, corpus):
     import corpus_pipeline as cp
 
