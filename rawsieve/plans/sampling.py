@@ -57,7 +57,7 @@ def partition_heads(spark: SparkSession, path: str, n: int) -> DataFrame:
     return lines.mapInArrow(run, "raw string").limit(n)
 
 
-def draw_places(files: list[tuple[str, int]], n: int = 1000, places: int = 16, each: int = 64 << 10) -> list[bytes]:
+def draw_places(files: list[tuple[str, int]], n: int = 1000, places: int = 16, each: int = 32 << 10) -> list[bytes]:
     """``n`` records at most from ``places`` stretches spread over the bytes of all files, read without a job."""
     from ..sources.buffers import chunks
 
