@@ -1,25 +1,26 @@
 """Long exact repeats by a run-length compressed Burrows-Wheeler index.
 
 Every ``LENGTH``-byte string that also starts elsewhere is found, and the bytes
-it covers are removed. Three steps narrow the corpus to what an index must see,
-each exact:
+it covers are removed. Three steps, each exact:
 
 1. Anchors. Each string has one anchor, the ``GRAM``-byte piece of least hash in
    it, so equal strings have equal anchors. Strings of one anchor lie next to
    each other and form a stretch. An anchor met once ends here; stretches that
-   are equal wherever their anchor occurs are repeats as a whole.
-2. Cores. Other stretches are cut so that the strings of a piece share a core of
-   ``CORE`` bytes. Pieces are counted by the 128-bit key of core and content,
-   first within each task, so a passage in a third of all documents is a few rows.
-3. Index. Pieces whose core has several surroundings are streamed, in blocks of
-   whole cores, through an index of the block: a suffix order is run-length
+   are equal wherever their anchor occurs go to the index as they are, neighbours joined.
+2. Cores. Other stretches are cut so that the strings of a piece share a core.
+   Pieces are counted by the 128-bit key of core and content, first within each
+   task, so a passage in a third of all documents is a few rows. A core with over
+   ``CORE_PIECES`` surroundings is cut again, into cores that are longer by some
+   of the surrounding bytes and so have fewer of them, down to whole strings.
+3. Index. Each content is brought, once or, if it lies in several places, from two of them, into a block with
+   the others of its core. A block's suffix order is run-length
    encoded, suffix positions are kept at run ends only, and the statistics of a
-   piece (the longest match of each of its suffixes elsewhere) follow the
+   text (the longest match of each of its suffixes elsewhere) follow the
    last-to-first mapping: inside a run a match grows by one, at a run's edge it
-   is measured anew against the kept position. Matches of ``LENGTH`` are marked.
+   is measured anew against the kept position. Matches of ``LENGTH`` are marked, and
+   marks of a content hold wherever it lies.
 
-A core with over ``CORE_PIECES`` surroundings is counted string by string
-instead, at most ``LENGTH - CORE + 1`` rows a piece, so no task holds such a group.
+Anchors and cores only say which texts must meet in a block; the index decides.
 
 Defined results: a null or empty text is no bytes; texts shorter than ``LENGTH``
 keep all; repeated rows are repeats of one another; an empty table gives no
@@ -29,6 +30,7 @@ rows; long texts are read in overlapping segments.
 from __future__ import annotations
 
 import hashlib
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -36,11 +38,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels
-from .common import materialise
+from .common import forget, materialise
 from .kernels import U64
 
-LENGTH, GRAM, CORE = 400, 200, 361
-CORE_PIECES, BLOCK = 1024, 1 << 20
+LENGTH, GRAM = 400, 100
+WIDES = (40, 8, 1)
+CORE_PIECES, BLOCK, TWIN_BYTES = 1024, 1 << 20, 1 << 11
 SEGMENT = 1 << 21
 _B2, _I2 = 0xD1342543DE82EF95, pow(0xD1342543DE82EF95, -1, 1 << 64)
 
@@ -170,33 +173,65 @@ class RunLengthIndex:
 
 
 def suffix_order(symbols: np.ndarray, depth: int) -> np.ndarray:
-    """Suffixes in order, by doubling; they must differ within ``depth`` symbols."""
+    """Suffixes in order, by doubling; they must differ within ``depth`` symbols.
+
+    Only suffixes that are not yet alone in their rank are sorted again.
+    """
     n = len(symbols)
-    rank, width = symbols.astype(np.int64), 1
-    order = np.argsort(rank, kind="stable")
-    while True:
-        second = np.full(n, 0, np.int64)
-        second[:n - width] = rank[width:] + 1
-        key = (rank.astype(U64) << U64(32)) | second.astype(U64)
-        order = np.argsort(key)
-        sorted_key = key[order]
-        new = np.ones(n, np.int64)
-        new[0] = 0
-        new[1:] = sorted_key[1:] != sorted_key[:-1]
-        rank = np.empty(n, np.int64)
-        rank[order] = np.cumsum(new)
+    if not n:
+        return np.zeros(0, np.int64)
+    bits = max(1, int(symbols.max()).bit_length() + 1)
+    width = min(n, max(1, 62 // bits))  # so many symbols fit into the first key
+    key = np.zeros(n, U64)
+    for j in range(width):
+        key <<= U64(bits)
+        key[:n - j] |= (symbols[j:] + 1).astype(U64)
+    order = np.argsort(key)
+    rank = np.empty(n, np.int64)
+    new = np.ones(n, bool)
+    new[1:] = key[order][1:] != key[order][:-1]
+    first = np.maximum.accumulate(np.where(new, np.arange(n), 0))  # a rank is the first place of its group
+    rank[order] = first
+    while width < depth:
+        alone = new & np.append(new[1:], True)
+        at = np.flatnonzero(~alone)  # places in the order that are still open
+        if not len(at):
+            break
+        suffix = order[at]
+        second = np.zeros(len(at), np.int64)
+        inside = suffix + width < n
+        second[inside] = rank[suffix[inside] + width] + 1
+        k = (first[at].astype(U64) << U64(32)) | second.astype(U64)
+        by = np.argsort(k)
+        order[at] = suffix[by]
+        k = k[by]
+        fresh = np.ones(len(at), bool)
+        fresh[1:] = k[1:] != k[:-1]
+        new[at] = fresh
+        first[at] = at[np.maximum.accumulate(np.where(fresh, np.arange(len(at)), 0))]
+        rank[order[at]] = first[at]
         width *= 2
-        if width >= depth or (n and rank[order[-1]] == n - 1):
-            return order
+    return order
 
 
-def repeated(texts: list[np.ndarray], which: np.ndarray, length: int = LENGTH) -> list[np.ndarray]:
-    """For each of the texts ``which``, the starts of its ``length``-byte strings that also start elsewhere in ``texts``."""
-    found: list[list[int]] = [[] for _ in which]
+def repeated(texts: list[np.ndarray], which: np.ndarray, length: int = LENGTH) -> list[list[tuple[int, int]]]:
+    """For each of the texts ``which``, the runs (first, last) of starts of its ``length``-byte strings that also start elsewhere in ``texts``."""
+    found: list[list[tuple[int, int]]] = [[] for _ in which]
+    if not len(which):
+        return found
+    sizes = np.array([len(texts[i]) for i in which])
+    base = np.cumsum(sizes) - sizes
+    long = np.zeros(int(sizes.sum()) + 1, bool)
     for live, offset, longest in RunLengthIndex(texts).statistics(which, length + 64):
-        for i in np.flatnonzero(longest >= length):
-            found[live[i]].append(offset[i])
-    return [np.array(f[::-1], np.int64) for f in found]
+        hit = longest >= length
+        long[(base[live] + offset)[hit]] = True
+    edge = np.flatnonzero(np.diff(np.concatenate([[False], long])))
+    row = np.searchsorted(base, edge, "right") - 1
+    begin, end = edge[::2], edge[1::2]
+    # a string needs ``length`` bytes behind its start, so a run never goes on into the next text
+    for i, a, e in zip(row[::2].tolist(), begin.tolist(), end.tolist(), strict=True):
+        found[i].append((a - int(base[i]), e - 1 - int(base[i])))
+    return found
 
 
 _ID = "doc_id long, th long"
@@ -254,9 +289,9 @@ def _by_document(rows: DataFrame, fields: list[str]) -> DataFrame:
     return rows.groupBy("doc_id", "th").agg(F.collect_set(F.struct(*fields)).alias("spans"))
 
 
-def _cores(docs: DataFrame, length: int, core: int) -> DataFrame:
-    """Cut each document's open stretches into pieces of one core."""
-    wide = length - core + 1  # strings of a piece
+def _cores(docs: DataFrame, length: int, wide: int) -> DataFrame:
+    """Cut each document's open stretches into pieces whose strings, ``wide`` at most, share a core."""
+    core = length - wide + 1
 
     def run(batches):
         kernels.release()
@@ -280,19 +315,62 @@ def _cores(docs: DataFrame, length: int, core: int) -> DataFrame:
                 middle = at[i] - cls * wide
                 base = offs[row[i]]
                 span = SpanHash(raw)
-                key = kernels.mix(span(base + middle, base + middle + core) + cls.astype(U64))
+                key = kernels.mix(span(base + middle, base + middle + core) + cls.astype(U64) * U64(0xD6E8FEB86659FD93) + U64(wide))
                 sh = kernels.mix(span(base + begin, base + end) + (middle - begin).astype(U64) * U64(0x9E3779B97F4A7C15) + (end - begin).astype(U64))
                 take = pa.array(row[i])
                 yield pa.RecordBatch.from_arrays(
                     [part.column("doc_id").take(take), part.column("th").take(take), pa.array(key.view(np.int64)), pa.array(sh.view(np.int64)),
-                     pa.array(begin.astype(np.int32)), pa.array((end - begin).astype(np.int32))],
-                    ["doc_id", "th", "key", "sh", "first", "size"])
+                     pa.array(begin.astype(np.int32)), pa.array((end - begin).astype(np.int32)), pa.array(middle.astype(np.int32))],
+                    ["doc_id", "th", "key", "sh", "first", "size", "at"])
+
+    return docs.mapInArrow(run, f"{_ID}, key long, sh long, first int, size int, at int").withColumn("w", F.lit(1))
 
-    return docs.mapInArrow(run, f"{_ID}, key long, sh long, first int, size int").withColumn("w", F.lit(1))
+
+def _twins(rows: DataFrame, key: str) -> DataFrame:
+    """Two places of each content that lies in several rows: those of the least and of the greatest document.
+
+    Neighbouring contents whose two places move together are one long text: (doc_id, th, first,
+    size) and the same of its twin, with the contents in it as (key, place in the text, size).
+    """
+    place = F.struct("doc_id", "th", "first")
+    two = rows.groupBy(key, "sh").agg(F.min(place).alias("a"), F.max(place).alias("b"), F.first("size").alias("size"), F.count("*").alias("n")).where("n > 1")
+    pairs = two.groupBy(F.col("a.doc_id").alias("doc_id"), F.col("a.th").alias("th"), F.col("b.doc_id").alias("twin_id"), F.col("b.th").alias("twin_th"), (F.col("b.first") - F.col("a.first")).alias("shift"))
+    held = pairs.agg(F.sort_array(F.collect_list(F.struct(F.col("a.first").alias("first"), "size", F.col(key).alias("key"), "sh"))).alias("s"))
+    names = ["doc_id", "th", "twin_id", "twin_th"]
+
+    def run(batches):
+        for batch in batches:
+            for i in range(batch.num_rows):
+                s = batch.column("s")[i].values
+                first, size = (np.asarray(s.field(f)).astype(np.int64) for f in (0, 1))
+                key_, sh = np.asarray(s.field(2)), np.asarray(s.field(3))
+                end = np.maximum.accumulate(first + size)
+                new = np.ones(len(first), bool)
+                new[1:] = first[1:] > end[:-1]
+                # and anew where a text would grow beyond its bound; contents stay whole
+                begin = 0
+                for j in range(len(first)):
+                    if new[j] or first[j] + size[j] - first[begin] > TWIN_BYTES:
+                        new[j], begin = True, j
+                cut = np.flatnonzero(new)
+                to = np.append(cut[1:], len(first))
+                b0 = first[cut]
+                sizes = np.array([int((first + size)[x:y].max()) for x, y in zip(cut, to, strict=True)]) - b0
+                members = [[{"key": int(key_[j]), "sh": int(sh[j]), "at": int(first[j] - b0[m]), "size": int(size[j])} for j in range(x, y)] for m, (x, y) in enumerate(zip(cut.tolist(), to.tolist(), strict=True))]
+                n = len(cut)
+                shift = batch.column("shift")[i].as_py()
+                cols = [pa.array([batch.column(c)[i].as_py()] * n, pa.int64()) for c in names]
+                yield pa.RecordBatch.from_arrays([*cols, pa.array(b0.astype(np.int32)), pa.array((b0 + shift).astype(np.int32)), pa.array(sizes.astype(np.int32)), pa.array(members, pa.list_(_MEMBER))], [*names, "first", "twin_first", "size", "members"])
+
+    return held.mapInArrow(run, f"{_ID}, twin_id long, twin_th long, first int, twin_first int, size int, members array<struct<key: long, sh: long, at: int, size: int>>")
+
+
+_MEMBER = pa.struct([("key", pa.int64()), ("sh", pa.int64()), ("at", pa.int32()), ("size", pa.int32())])
+PIECE = f"{_ID}, key long, asks boolean, first int, members array<struct<key: long, sh: long, at: int, size: int>>, piece binary"
 
 
 def _pieces_of(docs: DataFrame) -> DataFrame:
-    """The bytes of the listed spans, a row each."""
+    """The bytes of the listed spans, a row each. spans: (first, size, key, asks, members)."""
     def run(batches):
         kernels.release()
         for batch in batches:
@@ -302,109 +380,111 @@ def _pieces_of(docs: DataFrame) -> DataFrame:
                 counts = np.diff(np.asarray(lists.offsets))
                 s = lists.flatten()
                 row = np.repeat(np.arange(part.num_rows), counts)
-                key, alone, crowded, first, size = (s.field(i) for i in range(5))
+                first, size, key, asks, members = (s.field(i) for i in range(5))
                 a = offs[row] + np.asarray(first)
                 whole = raw.tobytes()
                 cut = [whole[x:y] for x, y in zip(a.tolist(), (a + np.asarray(size)).tolist(), strict=True)]
                 take = pa.array(row)
-                cols = [part.column("doc_id").take(take), part.column("th").take(take), key, alone, crowded, first, pa.array(cut, pa.binary())]
-                yield pa.RecordBatch.from_arrays(cols, ["doc_id", "th", "key", "alone", "crowded", "first", "piece"])
+                cols = [part.column("doc_id").take(take), part.column("th").take(take), key, asks, first, members.cast(pa.list_(_MEMBER)), pa.array(cut, pa.binary())]
+                yield pa.RecordBatch.from_arrays(cols, ["doc_id", "th", "key", "asks", "first", "members", "piece"])
 
-    return docs.mapInArrow(run, f"{_ID}, key long, alone boolean, crowded boolean, first int, piece binary")
+    return docs.mapInArrow(run, PIECE)
 
 
-def _indexed(pieces: DataFrame, length: int) -> DataFrame:
-    """Repeats among pieces, block by block of whole cores."""
-    def solve(held):
-        texts = [np.frombuffer(t, np.uint8) for t in held["piece"]]
-        which = np.flatnonzero(held["alone"])
-        if not len(which):
-            return
-        starts = repeated(texts, which, length)
-        n = np.array([len(s) for s in starts])
-        i = np.repeat(which, n)
-        if len(i):
-            s = np.concatenate(starts)
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(held["doc_id"][i]), pa.array(held["th"][i]), pa.array((held["first"][i] + s).astype(np.int32)), pa.array(np.full(len(i), length, np.int32))],
-                ["doc_id", "th", "first", "size"])
+MATCHED = f"{_ID}, first int, size int, key long, sh long"
 
-    def run(batches):
-        held, size, names = [], 0, ("doc_id", "th", "key", "alone", "first", "piece")
 
-        def joined(rows):
-            return {c: np.concatenate([np.asarray(r[c]) for r in rows]) for c in names}
+def _indexed(pieces: DataFrame, length: int) -> DataFrame:
+    """Repeats among pieces, block by block of whole keys.
 
+    A piece that asks has its strings marked: as spans of its document, or, where it has
+    members, as spans of their contents (key, sh), which other documents hold too.
+    """
+    names = [f.split()[0] for f in MATCHED.split(", ")]
+
+    def solve(rows):
+        texts = [np.frombuffer(r["piece"], np.uint8) for r in rows]
+        which = [i for i, r in enumerate(rows) if r["asks"]]
+        out = []
+        for i, runs in zip(which, repeated(texts, np.array(which), length), strict=True):
+            r = rows[i]
+            if not r["members"]:
+                out += [(r["doc_id"], r["th"], r["first"] + a, b - a + length, None, None) for a, b in runs]
+                continue
+            for m in r["members"]:
+                last = m["at"] + m["size"] - length
+                out += [(None, None, max(a, m["at"]) - m["at"], min(b, last) - max(a, m["at"]) + length, m["key"], m["sh"]) for a, b in runs if a <= last and b >= m["at"]]
+        kinds = (pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64())
+        cols = list(zip(*out, strict=True)) if out else [()] * 6
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names)
+
+    def run(batches):
+        held, size, now = [], 0, None
         for batch in batches:
-            cols = {c: batch.column(c).to_numpy(zero_copy_only=False) for c in names}
-            cuts = np.flatnonzero(cols["key"][1:] != cols["key"][:-1]) + 1
-            at = 0
-            for to in [*cuts.tolist(), batch.num_rows]:  # a row group of one core, or the rest of the batch
-                if at == to:
-                    continue
-                if held and size >= BLOCK and cols["key"][at] != held[-1]["key"][-1]:
-                    yield from solve(joined(held))
-                    held, size = [], 0
-                held.append({c: v[at:to] for c, v in cols.items()})
-                size += sum(map(len, cols["piece"][at:to]))
-                at = to
+            for at in range(0, batch.num_rows, 256):
+                for r in batch.slice(at, 256).to_pylist():
+                    if held and size >= BLOCK and r["key"] != now:
+                        yield solve(held)
+                        held, size = [], 0
+                    held.append(r)
+                    size, now = size + len(r["piece"]), r["key"]
         if held:
-            yield from solve(joined(held))
+            yield solve(held)
 
-    dealt = pieces.repartition("key").sortWithinPartitions("key")
-    return dealt.mapInArrow(run, f"{_ID}, first int, size int")
+    # blocks need processor time by their bytes, so their number follows the bytes, not the size of shuffle files
+    total = pieces.agg(F.sum(F.octet_length("piece"))).first()[0] or 0
+    parts = max(1, -(-total // (4 * BLOCK)), min(-(-total // (BLOCK // 8)), pieces.sparkSession.sparkContext.defaultParallelism))
+    return pieces.repartition(int(parts), "key").sortWithinPartitions("key").mapInArrow(run, MATCHED)
 
 
-def _counted(pieces: DataFrame, length: int) -> DataFrame:
-    """The same for cores with very many surroundings: their strings are counted one by one."""
-    def run(batches):
-        for batch in batches:
-            texts = batch.column("piece").to_pylist()
-            if not texts:
-                continue
-            raw = np.frombuffer(b"".join(texts), np.uint8)
-            sizes = np.array([len(t) for t in texts])
-            n = sizes - length + 1
-            i = np.repeat(np.arange(len(n)), n)
-            s = np.arange(len(i)) - np.repeat(np.cumsum(n) - n, n)
-            a = (np.cumsum(sizes) - sizes)[i] + s
-            span = SpanHash(raw)(a, a + length)
-            other = kernels.mix(kernels.byte_grams(raw, length)[a])
-            take = pa.array(i)
-            yield pa.RecordBatch.from_arrays(
-                [batch.column("doc_id").take(take), batch.column("th").take(take), pa.array((np.asarray(batch.column("first"))[i] + s).astype(np.int32)),
-                 pa.array(span.view(np.int64)), pa.array(other.view(np.int64))], ["doc_id", "th", "first", "g", "g2"])
-
-    strings = pieces.select("doc_id", "th", "first", "piece").mapInArrow(run, f"{_ID}, first int, g long, g2 long")
-    seen = strings.groupBy("g", "g2").agg(F.count("*").alias("_n")).where("_n > 1").select(F.col("g").alias("_g"), F.col("g2").alias("_g2"))
-    return (strings.join(seen, (F.col("g") == F.col("_g")) & (F.col("g2") == F.col("_g2")))
-            .select("doc_id", "th", "first", F.lit(length).cast("int").alias("size")))
-
-
-def repeat_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, core: int = CORE, core_pieces: int = CORE_PIECES) -> DataFrame:
+def _for_documents(known: DataFrame, rows: DataFrame, fields: list[str]) -> DataFrame:
+    """The texts of the documents that ``rows`` name, each with its rows as ``spans``."""
+    held = _by_document(rows, fields).withColumnRenamed("doc_id", "_d").withColumnRenamed("th", "_t")
+    return known.join(held, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("th") == F.col("_t"))).select("doc_id", "th", "text", "spans")
+
+
+def repeat_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, wides=WIDES, core_pieces: int = CORE_PIECES) -> DataFrame:
     """(doc_id, th, first, size): spans of bytes that long repeats cover; they may overlap."""
     known = _with_id(docs)
     anchors = materialise(_anchors(known, length, gram), "stretches")
-    sure = anchors.where("h is null").withColumn("same", F.lit(True))
-    j = materialise(_repeats(anchors.where("h is not null"), "h").unionByName(sure), "anchors")
-    spans = j.where("same").select("doc_id", "th", "first", "size")
-    spans = spans.union(j.where("not same and w > 1").select("doc_id", "th", "first", "size"))
-    open_docs = _by_document(j.where("not same"), ["first", "size", "at"]).withColumnRenamed("doc_id", "_d").withColumnRenamed("th", "_t")
-    joined = known.join(open_docs, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("th") == F.col("_t"))).select("doc_id", "th", "text", "spans")
-    cores = materialise(_repeats(_cores(joined, length, core), "key"), "cores")
-    spans = spans.union(cores.where("same").select("doc_id", "th", "first", "size"))
-    # of the rest, one row for each core and content
-    some = cores.where("not same").groupBy("key", "sh").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "th", "first", "size")).alias("m"))
-    distinct = materialise(some, "pieces")
-    twice = distinct.where("n > 1").select(F.col("key").alias("_k"), F.col("sh").alias("_s"))
-    spans = spans.union(cores.where("not same").join(twice, (F.col("key") == F.col("_k")) & (F.col("sh") == F.col("_s")), "left_semi").select("doc_id", "th", "first", "size"))
-    crowd = distinct.groupBy("key").agg((F.count("*") > core_pieces).alias("crowded")).withColumnRenamed("key", "_k")
-    chosen = distinct.join(crowd, F.col("key") == F.col("_k")).select("key", (F.col("n") == 1).alias("alone"), "crowded", "m.*")
-    wanted = _by_document(chosen, ["key", "alone", "crowded", "first", "size"]).withColumnRenamed("doc_id", "_d").withColumnRenamed("th", "_t")
-    texts = known.join(wanted, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("th") == F.col("_t"))).select("doc_id", "th", "text", "spans")
-    pieces = materialise(_pieces_of(texts), "piece-bytes")
-    spans = spans.union(_indexed(pieces.where("not crowded"), length))
-    return spans.union(_counted(pieces.where("crowded"), length))
+    spans = [anchors.where("h is null").select("doc_id", "th", "first", "size")]
+    rows = materialise(_repeats(anchors.where("h is not null"), "h"), "anchors").withColumn("key", F.col("h"))
+    settled, wanted = [], []  # contents whose key has no other; pieces for the index
+    none = F.lit(None).cast("array<struct<key: long, sh: long, at: int, size: int>>")
+    ask = ["first", "size", "key", "asks", "members"]
+    settled.append(rows.where("same"))
+    open_rows = rows.where("not same").select("doc_id", "th", "first", "size", "at")
+    spans.append(rows.where("w > 1").select("doc_id", "th", "first", "size"))
+    for i, wide in enumerate(wides):
+        if i and open_rows.isEmpty():
+            break
+        cores = materialise(_repeats(_cores(_for_documents(known, open_rows, ["first", "size", "at"]), length, wide), "key"), f"cores-{wide}")
+        settled.append(cores.where("same"))
+        mixed = cores.where("not same")
+        place = F.struct("doc_id", "th", "first", "size")
+        contents = materialise(mixed.groupBy("key", "sh").agg(F.count("*").alias("n"), F.min(place).alias("a"), F.max(place).alias("b")), f"contents-{wide}")
+        crowd = contents.groupBy("key").agg(F.count("*").alias("_c")).where(F.col("_c") > core_pieces).select(F.col("key").alias("_k"))
+        fits = contents.join(crowd, F.col("key") == F.col("_k"), "left_anti")
+        member = F.when(F.col("n") > 1, F.array(F.struct("key", "sh", F.lit(0).alias("at"), F.col("a.size").alias("size"))))
+        wanted.append(fits.select("a.doc_id", "a.th", "a.first", "a.size", "key", F.lit(True).alias("asks"), member.alias("members")))
+        wanted.append(fits.where("n > 1").select("b.doc_id", "b.th", "b.first", "b.size", "key", F.lit(False).alias("asks"), none.alias("members")))
+        settled_here = mixed.join(fits.where("n > 1").select(F.col("key").alias("_k"), F.col("sh").alias("_s")), (F.col("key") == F.col("_k")) & (F.col("sh") == F.col("_s")), "left_semi")
+        settled.append(settled_here.withColumn("same", F.lit(False)))
+        open_rows = mixed.join(crowd, F.col("key") == F.col("_k"), "left_semi").select("doc_id", "th", "first", "size", "at")
+    shared = ["doc_id", "th", "key", "sh", "first", "size", "w", "same"]
+    settled = reduce(DataFrame.union, [s.select(*shared) for s in settled])
+    twins = materialise(_twins(settled.where("same"), "key"), "twins")
+    block = F.xxhash64("doc_id", "th", "twin_id", "twin_th", "first")
+    wanted.append(twins.select("doc_id", "th", "first", "size", block.alias("key"), F.lit(True).alias("asks"), "members"))
+    wanted.append(twins.select(F.col("twin_id").alias("doc_id"), F.col("twin_th").alias("th"), F.col("twin_first").alias("first"), "size", block.alias("key"), F.lit(False).alias("asks"), none.alias("members")))
+    pieces = materialise(_pieces_of(_for_documents(known, reduce(DataFrame.union, wanted), ask)), "piece-bytes")
+    found = materialise(_indexed(pieces, length), "matched")
+    forget(pieces)
+    spans.append(found.where("key is null").select("doc_id", "th", "first", "size"))
+    content = found.where("key is not null").select(F.col("key").alias("_k"), F.col("sh").alias("_s"), F.col("first").alias("_at"), F.col("size").alias("_n"))
+    held = settled.join(content, (F.col("key") == F.col("_k")) & (F.col("sh") == F.col("_s")))
+    spans.append(held.select("doc_id", "th", (F.col("first") + F.col("_at")).alias("first"), F.col("_n").alias("size")))
+    return reduce(DataFrame.union, spans)
 
 
 def remove_repeats(docs: DataFrame, length: int = LENGTH, **options) -> DataFrame:
