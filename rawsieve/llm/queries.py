@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import chaining, language, minhash, mixing, packing, quality, runlength, sharding, telephony, token_counts
-from .common import scratch, table
+from .common import materialise, scratch, table
 
 
 def tokenizer_path(name: str) -> str:
@@ -24,12 +24,13 @@ def op1_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_telephony(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return telephony.decode_media(telephony.store_media(table(spark, sf_dir, "documents")))
+    media = telephony.resampled(telephony.store_media(table(spark, sf_dir, "documents")))
+    return telephony.decode_media(materialise(media, "media", compression="zstd"))
 
 
 def op3_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Two-word shingles, as the query's contract fixes them."""
-    return minhash.link(table(spark, sf_dir, "documents"), k=2, percent=80)
+    return minhash.link(table(spark, sf_dir, "documents"), k=2, percent=80).drop("text_digest")
 
 
 def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -83,9 +84,13 @@ g AS (SELECT source, source_size, CASE WHEN fk IS NULL OR k < fk THEN cap ELSE f
       ('0x' || substr(md5('17:' || coalesce(source, chr(0))), 1, 12))::UBIGINT::DOUBLE / 281474976710656.0 AS u FROM l LEFT JOIN f ON true),
 b AS (SELECT *, CASE WHEN size < 8 THEN size ELSE 8 * (length(bin(size)) - 4) + (size >> (length(bin(size)) - 4)::BIGINT) END AS band,
       floor(('0x' || substr(h, 1, 8))::UBIGINT::DOUBLE / 4294967296.0 * 256) AS slice FROM d),
-p AS (SELECT *, row_number() OVER (PARTITION BY source ORDER BY band, slice, size, h, doc_id) - 1 AS place FROM b)
-SELECT doc_id, size, source_size, target, CASE WHEN source_size > 0 THEN least(2, floor(target / source_size * (place + 1) + u) - floor(target / source_size * place + u))::BIGINT * size ELSE 0 END AS taken
-FROM p JOIN g ON p.source IS NOT DISTINCT FROM g.source
+p AS (SELECT *, row_number() OVER (PARTITION BY source ORDER BY band, slice, size, h, doc_id) - 1 AS place FROM b),
+e AS (SELECT p.*, source_size, target, u, CASE WHEN source_size > 0 THEN target / source_size ELSE 0 END AS each_ FROM p JOIN g ON p.source IS NOT DISTINCT FROM g.source),
+o AS (SELECT unnest(range(32)) AS k),
+c AS (SELECT source, k, target, (k + u) / 32.0 AS v, sum(least(2, floor(each_ * (place + 1) + (k + u) / 32.0) - floor(each_ * place + (k + u) / 32.0)) * size) AS words FROM e, o GROUP BY ALL),
+n AS (SELECT source, v, row_number() OVER (PARTITION BY source ORDER BY abs(words - target), k) AS r FROM c)
+SELECT doc_id, size, source_size, target, least(2, floor(each_ * (place + 1) + v) - floor(each_ * place + v))::BIGINT * size AS taken
+FROM e JOIN n ON e.source IS NOT DISTINCT FROM n.source AND r = 1
 """
 _LEAST = ", ".join(f"('{m}', {str(low).lower()}, {least})" for m, (low, _, least) in quality.MEASURES.items())
 _JUDGED = rf"""
@@ -124,4 +129,15 @@ m AS (SELECT x, min(y) AS y FROM r GROUP BY 1)
 SELECT d.doc_id, coalesce(n, 0)::BIGINT AS n_shingles, least(d.doc_id, coalesce(y, d.doc_id)) AS component_id, d.doc_id = least(d.doc_id, coalesce(y, d.doc_id)) AS kept
 FROM d LEFT JOIN n ON d.doc_id = n.doc_id LEFT JOIN m ON d.doc_id = m.x
 """
-ORACLES: dict[str, str] = {"op3_minhash": _LINKED, "op6_quality": _JUDGED, "op10_mixing": _MIXED}
+_CRC = "list_reduce([x, 0, 0, 0, 0, 0, 0, 0, 0], lambda c, i: CASE WHEN c & 1 = 1 THEN xor(c >> 1, 3988292384) ELSE c >> 1 END)"
+_SHARDED = rf"""
+WITH d AS (SELECT doc_id, coalesce(text, '') AS t, md5(coalesce(doc_id::VARCHAR, chr(0))) AS h FROM documents),
+k AS (SELECT list_transform(range(256), lambda x: {_CRC}) AS k),
+b AS (SELECT doc_id, h, strlen(t)::BIGINT AS n, t, list_prepend(4294967295::BIGINT, list_transform(regexp_extract_all(hex(encode(t)), '..'), lambda x: ('0x' || x)::BIGINT)) AS b FROM d),
+c AS (SELECT doc_id, h, n + 8 AS size, xor(list_reduce(b, lambda c, x: xor(c >> 8, k[(xor(c, x) & 255) + 1])), 4294967295)::BIGINT AS text_crc32 FROM b, k),
+o AS (SELECT DISTINCT h, s, -ln((('0x' || substr(md5(h || ':' || s), 1, 15))::UBIGINT::DOUBLE + 0.5) / 1152921504606846976.0) AS cost FROM c, (SELECT unnest(range(25)) AS s)),
+p AS (SELECT h, arg_min(s, cost) FILTER (s < 24) AS shard, arg_min(s, cost) AS grown FROM o GROUP BY 1)
+SELECT doc_id, size, text_crc32, 'key' AS law, shard::INT AS shard, row_number() OVER (PARTITION BY shard ORDER BY h, doc_id NULLS FIRST, text_crc32) - 1 AS slot, grown::INT AS grown_shard
+FROM c JOIN p USING (h)
+"""
+ORACLES: dict[str, str] = {"op9_sharding": _SHARDED, "op3_minhash": _LINKED, "op6_quality": _JUDGED, "op10_mixing": _MIXED}
