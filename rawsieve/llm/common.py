@@ -111,7 +111,8 @@ def components(edges: DataFrame, label: str = "cc", most_rounds: int = 60) -> Da
         small = (large.join(down, "u").select(F.explode(F.array(F.struct(F.col("v").alias("u"), F.col("m").alias("v")),
                                                               F.struct(F.col("u").alias("u"), F.col("m").alias("v")))).alias("p"))
                  .select("p.*").where("u <> v").distinct())
-        e = materialise(small, label)
+        before, e = e, materialise(small, label)
+        forget(before)
         state = tuple(e.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
         if state == last:
             break

@@ -7,8 +7,9 @@ minhashes give 100 tables of four. At similarity 0.8 a pair misses every table
 with a chance below 1e-4.
 
 Equal sets are one class from the start, so groups of copies cost one row. In a
-table each bucket names its least class once; members meet it through a join,
-never one another. Pairs whose signatures agree on half of the minhashes tie
+table each bucket names its least class; members meet it through a join, never one
+another, and those that disagree with it go on without it, round by round. Pairs
+whose signatures agree on half of the minhashes tie
 classes into families, and links are confirmed inside a family on full sets:
 all pairs of a family of up to ``FAMILY`` classes in one task, with pairs that
 are already connected skipped; larger families first against a few hubs, in
@@ -17,8 +18,8 @@ its members, in blocks of chunk pairs. Blocks return only links that connect.
 
 Defined results: a null or empty text, or one without words, has no shingles and
 is linked with nothing; a text with fewer than k words is one shingle; repeated
-rows are linked; rows without an id are linked but never chosen; an empty table
-gives no rows.
+rows are linked; a row without an id is linked with texts of the same shingles and
+never chosen if one of them has an id; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -29,11 +30,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels
-from .common import components, materialise
+from .common import components, forget, materialise
 from .kernels import U64
 
 SUBKEYS, DEPTH = 10, 2
-FAMILY, CHUNK, HUBS = 1500, 1000, 48
+FAMILY, CHUNK, HUBS, CROWD = 1500, 1000, 48, 3
 AGREE = 0.5
 _N = 2 * SUBKEYS * DEPTH
 _RNG = np.random.default_rng(77)
@@ -93,11 +94,11 @@ def _signed(docs: DataFrame, k: int) -> DataFrame:
                 bounds, h = shingle_sets(*kernels.buffers(part.column("text")), k)
                 d1, d2 = digests(bounds, h)
                 sig = signatures(bounds, h)
-                cols = [part.column("doc_id"), pa.array(np.diff(bounds).astype(np.int64)), pa.array(d1), pa.array(d2),
+                cols = [part.column("doc_id"), part.column("text_digest"), pa.array(np.diff(bounds).astype(np.int64)), pa.array(d1), pa.array(d2),
                         pa.array([s.tobytes() for s in sig], pa.binary())]
-                yield pa.RecordBatch.from_arrays(cols, ["doc_id", "n", "d1", "d2", "sig"])
+                yield pa.RecordBatch.from_arrays(cols, ["doc_id", "text_digest", "n", "d1", "d2", "sig"])
 
-    return docs.mapInArrow(run, "doc_id long, n long, d1 long, d2 long, sig binary")
+    return docs.mapInArrow(run, "doc_id long, text_digest long, n long, d1 long, d2 long, sig binary")
 
 
 def _keys(classes: DataFrame) -> DataFrame:
@@ -113,16 +114,16 @@ def _keys(classes: DataFrame) -> DataFrame:
     return classes.select("cls", "sig").mapInArrow(run, "key long, cls long")
 
 
-def _agreeing(pairs: DataFrame) -> DataFrame:
+def _judged(pairs: DataFrame) -> DataFrame:
+    """Whether the signatures of each pair agree on enough minhashes."""
     def run(batches):
         for batch in batches:
             if not batch.num_rows:
                 continue
             a, b = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint32).reshape(-1, _N) for c in ("sig_a", "sig_b"))
-            keep = pa.array((a == b).mean(1) >= AGREE)
-            yield pa.RecordBatch.from_arrays([batch.column("src").filter(keep), batch.column("dst").filter(keep)], ["src", "dst"])
+            yield pa.RecordBatch.from_arrays([batch.column("src"), batch.column("dst"), pa.array((a == b).mean(1) >= AGREE)], ["src", "dst", "agree"])
 
-    return pairs.mapInArrow(run, "src long, dst long")
+    return pairs.mapInArrow(run, "src long, dst long, agree boolean")
 
 
 def connecting(sets: list[np.ndarray], labels: np.ndarray, queries: np.ndarray, percent: int) -> list[tuple[int, int]]:
@@ -243,30 +244,46 @@ def _with_sets(docs: DataFrame, members: DataFrame, k: int) -> DataFrame:
 def _near(classes: DataFrame) -> DataFrame:
     """(src, dst) of classes that share a table and agree. classes: (cls, sig).
 
-    In each bucket all meet its least class; those that do not agree with it meet the
-    least among themselves, until each has met one that agrees or is alone. A bucket
-    loses its head each round, so the rounds end.
+    In each bucket all meet its least class. Those that do not agree with it meet the
+    least among themselves in the next round, and so on until each has met one that
+    agrees or is alone. Of a bucket with over ``CROWD`` members the rejected are dealt
+    anew by one more minhash, which the bucket's key names: unrelated members part, a
+    pair at 0.8 stays together with that chance in each of its many tables, and so
+    rounds grow with the logarithm of a bucket.
     """
     a = classes.select(F.col("cls").alias("_a"), F.col("sig").alias("sig_a"))
     b = classes.select(F.col("cls").alias("_b"), F.col("sig").alias("sig_b"))
-    keys, near = _keys(classes), None
+    keys, near, turn, verdicts = _keys(classes), None, 0, []
     while True:
-        centres = keys.groupBy("key").agg(F.min("cls").alias("dst"), F.count("*").alias("_n")).where("_n > 1").select(F.col("key").alias("_k"), "dst")
+        centres = keys.groupBy("key").agg(F.min("cls").alias("dst"), F.count("*").alias("_n")).where("_n > 1").select(F.col("key").alias("_k"), "dst", F.col("_n").alias("size"))
         centres = materialise(centres, "centres")  # plain exchanges below: a hot key can be split
-        held = keys.join(centres, F.col("key") == F.col("_k")).where("cls <> dst").select("key", F.col("cls").alias("src"), "dst")
+        held = keys.join(centres, F.col("key") == F.col("_k")).where("cls <> dst").select("key", F.col("cls").alias("src"), "dst", "size")
         held = materialise(held, "held")
         met = held.select("src", "dst").distinct()
-        agreed = materialise(_agreeing(met.join(a, F.col("src") == F.col("_a")).join(b, F.col("dst") == F.col("_b")).select("src", "dst", "sig_a", "sig_b")), "near")
+        judged = materialise(_judged(met.join(a, F.col("src") == F.col("_a")).join(b, F.col("dst") == F.col("_b")).select("src", "dst", "sig_a", "sig_b")), "near")
+        verdicts.append(judged)
+        agreed = judged.where("agree").select("src", "dst")
         near = agreed if near is None else near.union(agreed)
-        keys = materialise(held.join(agreed, ["src", "dst"], "left_anti").select("key", F.col("src").alias("cls")), "rejected")
-        if keys.isEmpty():
-            return near.distinct()
+        away = judged.where("not agree").select(F.col("src").alias("_s"), F.col("dst").alias("_d"))
+        if away.isEmpty():
+            found = materialise(near.distinct(), "near-pairs")
+            forget(held, centres, *verdicts, *([keys] if turn else []))
+            return found
+        place = F.pmod(F.xxhash64("key", F.lit(turn)), F.lit(_N)).cast("int")
+        deeper = F.when(F.col("size") > CROWD, F.xxhash64("key", F.substring(F.col("sig_a"), 4 * place + 1, F.lit(4)))).otherwise(F.col("key"))
+        rejected = held.join(away, (F.col("src") == F.col("_s")) & (F.col("dst") == F.col("_d")))
+        before, keys = keys, materialise(rejected.join(a, F.col("src") == F.col("_a")).select(deeper.alias("key"), F.col("src").alias("cls")), "rejected")
+        forget(held, centres, *([before] if turn else []))
+        turn += 1
 
 
 def link(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
-    """(doc_id, n_shingles, component_id, kept) of every document; defaults are five words and 0.8."""
+    """(doc_id, n_shingles, component_id, kept, text_digest) of every document; defaults are five words and 0.8.
+
+    The digest of the text tells rows that share an id apart.
+    """
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    signed = materialise(_signed(rows, k), "signatures")
+    signed = materialise(_signed(rows.withColumn("text_digest", F.xxhash64("text")), k), "signatures")
     classes = materialise(signed.where("n > 0").groupBy("d1", "d2").agg(F.min("doc_id").alias("cls"), F.min("sig").alias("sig")).where("cls is not null"), "classes")
     near = _near(classes)
     families = components(near, "families")
@@ -277,9 +294,10 @@ def link(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     large = sets.where(F.col("size") > FAMILY)
     edges = materialise(small, "links")
     if not large.isEmpty():
-        edges = edges.union(_large_families(large, percent))
+        edges = materialise(edges.union(_large_families(large, percent)), "all-links")
+    forget(sets)
     roots = components(edges, "linked").select(F.col("node").alias("_node"), "root")
     named = classes.join(roots, F.col("cls") == F.col("_node"), "left").select(F.col("d1").alias("_d1"), F.col("d2").alias("_d2"), F.coalesce("root", "cls").alias("found"))
     out = signed.join(named, (F.col("d1") == F.col("_d1")) & (F.col("d2") == F.col("_d2")) & (F.col("n") > 0), "left")
     out = out.withColumn("component_id", F.coalesce("found", "doc_id"))
-    return out.select("doc_id", F.col("n").alias("n_shingles"), "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"))
+    return out.select("doc_id", F.col("n").alias("n_shingles"), "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"), "text_digest")

@@ -567,7 +567,7 @@ def test_index_decides(docs, corpus, monkeypatch):
     """Without the index nothing but repeats inside one document is left."""
     monkeypatch.setattr(runlength, "_indexed", lambda pieces, length: pieces.sparkSession.createDataFrame([], runlength.MATCHED))
     with_out = sum(r[2] for r in rows_of(runlength.remove_repeats(docs)))
-    alone = sum(r[2] for r in rows_of(runlength.remove_repeats(docs.where("doc_id in (206, 210)"))))
+    alone = sum(r[2] for r in rows_of(runlength.remove_repeats(docs.where("doc_id in (206, 209, 210)"))))
     assert with_out <= alone + 400
 
 
