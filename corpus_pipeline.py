@@ -30,9 +30,11 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     """One document of each group of similarity 0.8 on five-word shingles: the least id."""
     reach(spark)
     keep = ["doc_id", "text"]
-    kept = minhash.link(docs).where("kept").select(F.col("doc_id").alias("_kept_id")).distinct()
-    rows = folded(docs, keep).join(kept, F.col("doc_id").eqNullSafe(F.col("_kept_id")), "left_semi")
-    once = Window.partitionBy("doc_id", F.xxhash64("text")).orderBy(F.lit(1))
+    kept = minhash.link(docs).where("kept").select(F.col("doc_id").alias("_kept_id"), F.col("text_digest").alias("_kept_digest")).distinct()
+    rows = folded(docs, keep).withColumn("_digest", F.xxhash64(F.coalesce("text", F.lit(""))))
+    # an id alone may be null or name several texts
+    rows = rows.join(kept, F.col("doc_id").eqNullSafe(F.col("_kept_id")) & (F.col("_digest") == F.col("_kept_digest")), "left_semi")
+    once = Window.partitionBy("doc_id", "_digest").orderBy(F.lit(1))
     return unfolded(rows.withColumn("_copy", F.row_number().over(once)).where("_copy = 1"), docs.columns, keep)
 
 
