@@ -12,9 +12,9 @@ it covers are removed. Three steps, each exact:
    task, so a passage in a third of all documents is a few rows. A core with over
    ``CORE_PIECES`` surroundings is cut again, into cores that are longer by some
    of the surrounding bytes and so have fewer of them, down to whole strings.
-3. Index. Each content is brought, once or, if it lies in several places, from two of them, into a block with
+3. Index. Each content is brought once, with its weight, into a block with
    the others of its core. A block's suffix order is run-length
-   encoded, suffix positions are kept at run ends only, and the statistics of a
+   encoded (equal texts only lengthen runs), suffix positions are kept at run ends only, and the statistics of a
    text (the longest match of each of its suffixes elsewhere) follow the
    last-to-first mapping: inside a run a match grows by one, at a run's edge it
    is measured anew against the kept position. Matches of ``LENGTH`` are marked, and
@@ -43,7 +43,7 @@ from .kernels import U64
 
 LENGTH, GRAM = 400, 100
 WIDES = (40, 8, 1)
-CORE_PIECES, BLOCK, TWIN_BYTES = 1024, 1 << 20, 1 << 11
+CORE_PIECES, BLOCK, TEXT_BYTES = 1024, 1 << 20, 1 << 13
 SEGMENT = 1 << 21
 _B2, _I2 = 0xD1342543DE82EF95, pow(0xD1342543DE82EF95, -1, 1 << 64)
 
@@ -89,10 +89,15 @@ def stretches(raw: np.ndarray, offs: np.ndarray, length: int = LENGTH, gram: int
 
 
 class RunLengthIndex:
-    """Run-compressed Burrows-Wheeler transform of byte strings, with suffix positions kept at run ends."""
+    """Run-compressed Burrows-Wheeler transform of byte strings, with suffix positions kept at run ends.
 
-    def __init__(self, texts: list[np.ndarray]):
+    A text may stand for several equal ones: its ``weight``. Equal texts lie side by side in
+    the transform and only lengthen its runs, so they are held as one.
+    """
+
+    def __init__(self, texts: list[np.ndarray], weights: np.ndarray | None = None):
         n = len(texts)
+        self.weights = np.ones(n, np.int64) if weights is None else np.asarray(weights, np.int64)
         sizes = np.array([len(t) for t in texts], np.int64)
         self.close = np.cumsum(sizes + 1) - 1  # place of each text's closing mark; marks are all different
         symbols = np.full(int(sizes.sum()) + n, 0, np.int64)
@@ -214,15 +219,25 @@ def suffix_order(symbols: np.ndarray, depth: int) -> np.ndarray:
     return order
 
 
-def repeated(texts: list[np.ndarray], which: np.ndarray, length: int = LENGTH) -> list[list[tuple[int, int]]]:
-    """For each of the texts ``which``, the runs (first, last) of starts of its ``length``-byte strings that also start elsewhere in ``texts``."""
+def repeated(texts: list[np.ndarray], which: np.ndarray, length: int = LENGTH, weights: np.ndarray | None = None) -> list[list[tuple[int, int]]]:
+    """For each of the texts ``which``, the runs (first, last) of starts of its ``length``-byte strings that also start elsewhere."""
     found: list[list[tuple[int, int]]] = [[] for _ in which]
     if not len(which):
         return found
+    which = np.asarray(which, np.int64)
+    index = RunLengthIndex(texts, weights)
     sizes = np.array([len(texts[i]) for i in which])
+    # the next row of a text of weight is its own copy, which matches to the end
+    heavy = index.weights[which] > 1
+    for i in np.flatnonzero(heavy & (sizes >= length)).tolist():
+        found[i].append((0, int(sizes[i]) - length))
+    alone = np.flatnonzero(~heavy)
+    if not len(alone):
+        return found
+    sizes = sizes[alone]
     base = np.cumsum(sizes) - sizes
     long = np.zeros(int(sizes.sum()) + 1, bool)
-    for live, offset, longest in RunLengthIndex(texts).statistics(which, length + 64):
+    for live, offset, longest in index.statistics(which[alone], length + 64):
         hit = longest >= length
         long[(base[live] + offset)[hit]] = True
     edge = np.flatnonzero(np.diff(np.concatenate([[False], long])))
@@ -230,7 +245,7 @@ def repeated(texts: list[np.ndarray], which: np.ndarray, length: int = LENGTH) -
     begin, end = edge[::2], edge[1::2]
     # a string needs ``length`` bytes behind its start, so a run never goes on into the next text
     for i, a, e in zip(row[::2].tolist(), begin.tolist(), end.tolist(), strict=True):
-        found[i].append((a - int(base[i]), e - 1 - int(base[i])))
+        found[alone[i]].append((a - int(base[i]), e - 1 - int(base[i])))
     return found
 
 
@@ -274,14 +289,15 @@ def _anchors(docs: DataFrame, length: int, gram: int) -> DataFrame:
     return docs.mapInArrow(run, f"{_ID}, h long, sh long, first int, size int, at int, w int")
 
 
-def _repeats(rows: DataFrame, key: str) -> DataFrame:
-    """Rows whose key occurs again, with whether all of its occurrences have one content.
+def _repeats(rows: DataFrame, key: str, held: list) -> DataFrame:
+    """Rows whose key occurs again, with whether all of its occurrences have one content; ``held`` takes the table of counts.
 
     The counts are written before they are joined: with plain exchanges on both
     sides, adaptive execution can split a hot key.
     """
     n = rows.where(F.col(key).isNotNull()).groupBy(key).agg(F.sum("w").alias("_n"), F.min("sh").alias("_lo"), F.max("sh").alias("_hi")).where("_n > 1")
     n = materialise(n.select(F.col(key).alias("_k"), (F.col("_lo") == F.col("_hi")).alias("same")), "counts")
+    held.append(n)
     return rows.join(n, F.col(key) == F.col("_k")).drop("_k")
 
 
@@ -326,17 +342,14 @@ def _cores(docs: DataFrame, length: int, wide: int) -> DataFrame:
     return docs.mapInArrow(run, f"{_ID}, key long, sh long, first int, size int, at int").withColumn("w", F.lit(1))
 
 
-def _twins(rows: DataFrame, key: str) -> DataFrame:
-    """Two places of each content that lies in several rows: those of the least and of the greatest document.
+def _settled(rows: DataFrame) -> DataFrame:
+    """Texts of contents that lie in several places and whose key has no other content.
 
-    Neighbouring contents whose two places move together are one long text: (doc_id, th, first,
-    size) and the same of its twin, with the contents in it as (key, place in the text, size).
+    Of each content the place in the least document is taken; neighbours in it are
+    one text: (doc_id, th, first, size) with the contents in it as (key, sh, place, size).
     """
-    place = F.struct("doc_id", "th", "first")
-    two = rows.groupBy(key, "sh").agg(F.min(place).alias("a"), F.max(place).alias("b"), F.first("size").alias("size"), F.count("*").alias("n")).where("n > 1")
-    pairs = two.groupBy(F.col("a.doc_id").alias("doc_id"), F.col("a.th").alias("th"), F.col("b.doc_id").alias("twin_id"), F.col("b.th").alias("twin_th"), (F.col("b.first") - F.col("a.first")).alias("shift"))
-    held = pairs.agg(F.sort_array(F.collect_list(F.struct(F.col("a.first").alias("first"), "size", F.col(key).alias("key"), "sh"))).alias("s"))
-    names = ["doc_id", "th", "twin_id", "twin_th"]
+    one = rows.groupBy("key", "sh").agg(F.min(F.struct("doc_id", "th", "first")).alias("a"), F.first("size").alias("size"), F.count("*").alias("n")).where("n > 1")
+    held = one.groupBy(F.col("a.doc_id").alias("doc_id"), F.col("a.th").alias("th")).agg(F.sort_array(F.collect_list(F.struct(F.col("a.first").alias("first"), "size", "key", "sh"))).alias("s"))
 
     def run(batches):
         for batch in batches:
@@ -350,27 +363,24 @@ def _twins(rows: DataFrame, key: str) -> DataFrame:
                 # and anew where a text would grow beyond its bound; contents stay whole
                 begin = 0
                 for j in range(len(first)):
-                    if new[j] or first[j] + size[j] - first[begin] > TWIN_BYTES:
+                    if new[j] or first[j] + size[j] - first[begin] > TEXT_BYTES:
                         new[j], begin = True, j
                 cut = np.flatnonzero(new)
                 to = np.append(cut[1:], len(first))
-                b0 = first[cut]
-                sizes = np.array([int((first + size)[x:y].max()) for x, y in zip(cut, to, strict=True)]) - b0
-                members = [[{"key": int(key_[j]), "sh": int(sh[j]), "at": int(first[j] - b0[m]), "size": int(size[j])} for j in range(x, y)] for m, (x, y) in enumerate(zip(cut.tolist(), to.tolist(), strict=True))]
-                n = len(cut)
-                shift = batch.column("shift")[i].as_py()
-                cols = [pa.array([batch.column(c)[i].as_py()] * n, pa.int64()) for c in names]
-                yield pa.RecordBatch.from_arrays([*cols, pa.array(b0.astype(np.int32)), pa.array((b0 + shift).astype(np.int32)), pa.array(sizes.astype(np.int32)), pa.array(members, pa.list_(_MEMBER))], [*names, "first", "twin_first", "size", "members"])
+                sizes = np.array([int((first + size)[x:y].max()) for x, y in zip(cut, to, strict=True)]) - first[cut]
+                members = [[{"key": int(key_[j]), "sh": int(sh[j]), "at": int(first[j] - first[x]), "size": int(size[j])} for j in range(x, y)] for x, y in zip(cut.tolist(), to.tolist(), strict=True)]
+                ids = [pa.array([batch.column(c)[i].as_py()] * len(cut), pa.int64()) for c in ("doc_id", "th")]
+                yield pa.RecordBatch.from_arrays([*ids, pa.array(first[cut].astype(np.int32)), pa.array(sizes.astype(np.int32)), pa.array(members, pa.list_(_MEMBER))], ["doc_id", "th", "first", "size", "members"])
 
-    return held.mapInArrow(run, f"{_ID}, twin_id long, twin_th long, first int, twin_first int, size int, members array<struct<key: long, sh: long, at: int, size: int>>")
+    return held.mapInArrow(run, f"{_ID}, first int, size int, members array<struct<key: long, sh: long, at: int, size: int>>")
 
 
 _MEMBER = pa.struct([("key", pa.int64()), ("sh", pa.int64()), ("at", pa.int32()), ("size", pa.int32())])
-PIECE = f"{_ID}, key long, asks boolean, first int, members array<struct<key: long, sh: long, at: int, size: int>>, piece binary"
+PIECE = f"{_ID}, key long, first int, members array<struct<key: long, sh: long, at: int, size: int>>, piece binary"
 
 
 def _pieces_of(docs: DataFrame) -> DataFrame:
-    """The bytes of the listed spans, a row each. spans: (first, size, key, asks, members)."""
+    """The bytes of the listed spans, a row each. spans: (first, size, key, members)."""
     def run(batches):
         kernels.release()
         for batch in batches:
@@ -380,13 +390,13 @@ def _pieces_of(docs: DataFrame) -> DataFrame:
                 counts = np.diff(np.asarray(lists.offsets))
                 s = lists.flatten()
                 row = np.repeat(np.arange(part.num_rows), counts)
-                first, size, key, asks, members = (s.field(i) for i in range(5))
+                first, size, key, members = (s.field(i) for i in range(4))
                 a = offs[row] + np.asarray(first)
                 whole = raw.tobytes()
                 cut = [whole[x:y] for x, y in zip(a.tolist(), (a + np.asarray(size)).tolist(), strict=True)]
                 take = pa.array(row)
-                cols = [part.column("doc_id").take(take), part.column("th").take(take), key, asks, first, members.cast(pa.list_(_MEMBER)), pa.array(cut, pa.binary())]
-                yield pa.RecordBatch.from_arrays(cols, ["doc_id", "th", "key", "asks", "first", "members", "piece"])
+                cols = [part.column("doc_id").take(take), part.column("th").take(take), key, first, members.cast(pa.list_(_MEMBER)), pa.array(cut, pa.binary())]
+                yield pa.RecordBatch.from_arrays(cols, ["doc_id", "th", "key", "first", "members", "piece"])
 
     return docs.mapInArrow(run, PIECE)
 
@@ -397,17 +407,15 @@ MATCHED = f"{_ID}, first int, size int, key long, sh long"
 def _indexed(pieces: DataFrame, length: int) -> DataFrame:
     """Repeats among pieces, block by block of whole keys.
 
-    A piece that asks has its strings marked: as spans of its document, or, where it has
-    members, as spans of their contents (key, sh), which other documents hold too.
+    Strings of a piece are marked as spans of its document, or, where it has members and so
+    stands for several equal texts, as spans of their contents (key, sh), which lie in other places too.
     """
     names = [f.split()[0] for f in MATCHED.split(", ")]
 
     def solve(rows):
         texts = [np.frombuffer(r["piece"], np.uint8) for r in rows]
-        which = [i for i, r in enumerate(rows) if r["asks"]]
         out = []
-        for i, runs in zip(which, repeated(texts, np.array(which), length), strict=True):
-            r = rows[i]
+        for r, runs in zip(rows, repeated(texts, np.arange(len(rows)), length, np.array([2 if r["members"] else 1 for r in rows])), strict=True):
             if not r["members"]:
                 out += [(r["doc_id"], r["th"], r["first"] + a, b - a + length, None, None) for a, b in runs]
                 continue
@@ -446,45 +454,42 @@ def _for_documents(known: DataFrame, rows: DataFrame, fields: list[str]) -> Data
 def repeat_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, wides=WIDES, core_pieces: int = CORE_PIECES) -> DataFrame:
     """(doc_id, th, first, size): spans of bytes that long repeats cover; they may overlap."""
     known = _with_id(docs)
-    anchors = materialise(_anchors(known, length, gram), "stretches")
+    held = []  # tables that go when the spans are written
+    keep = lambda df, label: held.append(materialise(df, label)) or held[-1]
+    anchors = keep(_anchors(known, length, gram), "stretches")
     spans = [anchors.where("h is null").select("doc_id", "th", "first", "size")]
-    rows = materialise(_repeats(anchors.where("h is not null"), "h"), "anchors").withColumn("key", F.col("h"))
-    settled, wanted = [], []  # contents whose key has no other; pieces for the index
+    rows = keep(_repeats(anchors.where("h is not null"), "h", held), "anchors").withColumn("key", F.col("h"))
+    settled, wanted = [rows.where("same")], []  # contents whose key has no other; pieces for the index
     none = F.lit(None).cast("array<struct<key: long, sh: long, at: int, size: int>>")
-    ask = ["first", "size", "key", "asks", "members"]
-    settled.append(rows.where("same"))
     open_rows = rows.where("not same").select("doc_id", "th", "first", "size", "at")
     spans.append(rows.where("w > 1").select("doc_id", "th", "first", "size"))
     for i, wide in enumerate(wides):
         if i and open_rows.isEmpty():
             break
-        cores = materialise(_repeats(_cores(_for_documents(known, open_rows, ["first", "size", "at"]), length, wide), "key"), f"cores-{wide}")
+        cores = keep(_repeats(_cores(_for_documents(known, open_rows, ["first", "size", "at"]), length, wide), "key", held), f"cores-{wide}")
         settled.append(cores.where("same"))
         mixed = cores.where("not same")
-        place = F.struct("doc_id", "th", "first", "size")
-        contents = materialise(mixed.groupBy("key", "sh").agg(F.count("*").alias("n"), F.min(place).alias("a"), F.max(place).alias("b")), f"contents-{wide}")
+        contents = keep(mixed.groupBy("key", "sh").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "th", "first", "size")).alias("a")), f"contents-{wide}")
         crowd = contents.groupBy("key").agg(F.count("*").alias("_c")).where(F.col("_c") > core_pieces).select(F.col("key").alias("_k"))
         fits = contents.join(crowd, F.col("key") == F.col("_k"), "left_anti")
         member = F.when(F.col("n") > 1, F.array(F.struct("key", "sh", F.lit(0).alias("at"), F.col("a.size").alias("size"))))
-        wanted.append(fits.select("a.doc_id", "a.th", "a.first", "a.size", "key", F.lit(True).alias("asks"), member.alias("members")))
-        wanted.append(fits.where("n > 1").select("b.doc_id", "b.th", "b.first", "b.size", "key", F.lit(False).alias("asks"), none.alias("members")))
-        settled_here = mixed.join(fits.where("n > 1").select(F.col("key").alias("_k"), F.col("sh").alias("_s")), (F.col("key") == F.col("_k")) & (F.col("sh") == F.col("_s")), "left_semi")
-        settled.append(settled_here.withColumn("same", F.lit(False)))
+        wanted.append(fits.select("a.doc_id", "a.th", "a.first", "a.size", "key", member.alias("members")))
+        several = fits.where("n > 1").select(F.col("key").alias("_k"), F.col("sh").alias("_s"))
+        settled.append(mixed.join(several, (F.col("key") == F.col("_k")) & (F.col("sh") == F.col("_s")), "left_semi").withColumn("same", F.lit(False)))
         open_rows = mixed.join(crowd, F.col("key") == F.col("_k"), "left_semi").select("doc_id", "th", "first", "size", "at")
-    shared = ["doc_id", "th", "key", "sh", "first", "size", "w", "same"]
-    settled = reduce(DataFrame.union, [s.select(*shared) for s in settled])
-    twins = materialise(_twins(settled.where("same"), "key"), "twins")
-    block = F.xxhash64("doc_id", "th", "twin_id", "twin_th", "first")
-    wanted.append(twins.select("doc_id", "th", "first", "size", block.alias("key"), F.lit(True).alias("asks"), "members"))
-    wanted.append(twins.select(F.col("twin_id").alias("doc_id"), F.col("twin_th").alias("th"), F.col("twin_first").alias("first"), "size", block.alias("key"), F.lit(False).alias("asks"), none.alias("members")))
-    pieces = materialise(_pieces_of(_for_documents(known, reduce(DataFrame.union, wanted), ask)), "piece-bytes")
-    found = materialise(_indexed(pieces, length), "matched")
+    settled = reduce(DataFrame.union, [s.select("doc_id", "th", "key", "sh", "first", "size", "same") for s in settled])
+    texts = _settled(settled.where("same"))
+    wanted.append(texts.select("doc_id", "th", "first", "size", F.xxhash64("doc_id", "th", "first").alias("key"), F.coalesce("members", none).alias("members")))
+    pieces = materialise(_pieces_of(_for_documents(known, reduce(DataFrame.union, wanted), ["first", "size", "key", "members"])), "piece-bytes")
+    found = keep(_indexed(pieces, length), "matched")
     forget(pieces)
     spans.append(found.where("key is null").select("doc_id", "th", "first", "size"))
     content = found.where("key is not null").select(F.col("key").alias("_k"), F.col("sh").alias("_s"), F.col("first").alias("_at"), F.col("size").alias("_n"))
-    held = settled.join(content, (F.col("key") == F.col("_k")) & (F.col("sh") == F.col("_s")))
-    spans.append(held.select("doc_id", "th", (F.col("first") + F.col("_at")).alias("first"), F.col("_n").alias("size")))
-    return reduce(DataFrame.union, spans)
+    met = settled.join(content, (F.col("key") == F.col("_k")) & (F.col("sh") == F.col("_s")))
+    spans.append(met.select("doc_id", "th", (F.col("first") + F.col("_at")).alias("first"), F.col("_n").alias("size")))
+    out = materialise(reduce(DataFrame.union, spans), "spans")
+    forget(*held)
+    return out
 
 
 def remove_repeats(docs: DataFrame, length: int = LENGTH, **options) -> DataFrame:
