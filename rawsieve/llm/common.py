@@ -117,6 +117,8 @@ def components(edges: DataFrame, label: str = "cc", most_rounds: int = 60) -> Da
         if state == last:
             break
         last = state
+    else:
+        raise RuntimeError(f"components: no fixed point after {most_rounds} rounds")
     roots = e.groupBy("u").agg(F.min("v").alias("root")).select(F.col("u").alias("node"), "root")
     return roots.union(roots.select(F.col("root").alias("node"), "root").distinct())
 

@@ -89,6 +89,8 @@ def test_components(spark):
     got = dict(rows_of(components(spark.createDataFrame(edges, "src long, dst long"))))
     assert got == {5: 1, 4: 1, 3: 1, 1: 1, 9: 8, 8: 8, 20: 20, 30: 20, 40: 20, 50: 20, 60: 20}
     assert rows_of(components(spark.createDataFrame([], "src long, dst long"))) == []
+    with pytest.raises(RuntimeError):
+        components(spark.createDataFrame(edges, "src long, dst long"), most_rounds=1)
 
 
 # --- 1 ----------------------------------------------------------------------
