@@ -298,7 +298,8 @@ def _repeats(rows: DataFrame, key: str, held: list) -> DataFrame:
     n = rows.where(F.col(key).isNotNull()).groupBy(key).agg(F.sum("w").alias("_n"), F.min("sh").alias("_lo"), F.max("sh").alias("_hi")).where("_n > 1")
     n = materialise(n.select(F.col(key).alias("_k"), (F.col("_lo") == F.col("_hi")).alias("same")), "counts")
     held.append(n)
-    return rows.join(n, F.col(key) == F.col("_k")).drop("_k")
+    # counts grow with the corpus, so they are never broadcast
+    return rows.join(n.hint("merge"), F.col(key) == F.col("_k")).drop("_k")
 
 
 def _by_document(rows: DataFrame, fields: list[str]) -> DataFrame:
@@ -448,7 +449,7 @@ def _indexed(pieces: DataFrame, length: int) -> DataFrame:
 def _for_documents(known: DataFrame, rows: DataFrame, fields: list[str]) -> DataFrame:
     """The texts of the documents that ``rows`` name, each with its rows as ``spans``."""
     held = _by_document(rows, fields).withColumnRenamed("doc_id", "_d").withColumnRenamed("th", "_t")
-    return known.join(held, F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("th") == F.col("_t"))).select("doc_id", "th", "text", "spans")
+    return known.join(held.hint("merge"), F.col("doc_id").eqNullSafe(F.col("_d")) & (F.col("th") == F.col("_t"))).select("doc_id", "th", "text", "spans")
 
 
 def repeat_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, wides=WIDES, core_pieces: int = CORE_PIECES) -> DataFrame:
@@ -463,19 +464,19 @@ def repeat_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, wides=
     none = F.lit(None).cast("array<struct<key: long, sh: long, at: int, size: int>>")
     open_rows = rows.where("not same").select("doc_id", "th", "first", "size", "at")
     spans.append(rows.where("w > 1").select("doc_id", "th", "first", "size"))
-    for i, wide in enumerate(wides):
-        if i and open_rows.isEmpty():
-            break
+    for wide in wides:
         cores = keep(_repeats(_cores(_for_documents(known, open_rows, ["first", "size", "at"]), length, wide), "key", held), f"cores-{wide}")
         settled.append(cores.where("same"))
         mixed = cores.where("not same")
         contents = keep(mixed.groupBy("key", "sh").agg(F.count("*").alias("n"), F.min(F.struct("doc_id", "th", "first", "size")).alias("a")), f"contents-{wide}")
-        crowd = contents.groupBy("key").agg(F.count("*").alias("_c")).where(F.col("_c") > core_pieces).select(F.col("key").alias("_k"))
-        fits = contents.join(crowd, F.col("key") == F.col("_k"), "left_anti")
+        crowd = keep(contents.groupBy("key").agg(F.count("*").alias("_c")).where(F.col("_c") > core_pieces).select(F.col("key").alias("_k")), f"crowd-{wide}")
+        crowded = not crowd.isEmpty()
+        fits = contents.join(crowd, F.col("key") == F.col("_k"), "left_anti") if crowded else contents
         member = F.when(F.col("n") > 1, F.array(F.struct("key", "sh", F.lit(0).alias("at"), F.col("a.size").alias("size"))))
         wanted.append(fits.select("a.doc_id", "a.th", "a.first", "a.size", "key", member.alias("members")))
-        several = fits.where("n > 1").select(F.col("key").alias("_k"), F.col("sh").alias("_s"))
-        settled.append(mixed.join(several, (F.col("key") == F.col("_k")) & (F.col("sh") == F.col("_s")), "left_semi").withColumn("same", F.lit(False)))
+        settled.append(mixed)  # those of contents met once find no match below
+        if not crowded:
+            break
         open_rows = mixed.join(crowd, F.col("key") == F.col("_k"), "left_semi").select("doc_id", "th", "first", "size", "at")
     settled = reduce(DataFrame.union, [s.select("doc_id", "th", "key", "sh", "first", "size", "same") for s in settled])
     texts = _settled(settled.where("same"))
@@ -485,7 +486,7 @@ def repeat_spans(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, wides=
     forget(pieces)
     spans.append(found.where("key is null").select("doc_id", "th", "first", "size"))
     content = found.where("key is not null").select(F.col("key").alias("_k"), F.col("sh").alias("_s"), F.col("first").alias("_at"), F.col("size").alias("_n"))
-    met = settled.join(content, (F.col("key") == F.col("_k")) & (F.col("sh") == F.col("_s")))
+    met = settled.join(content.hint("merge"), (F.col("key") == F.col("_k")) & (F.col("sh") == F.col("_s")))
     spans.append(met.select("doc_id", "th", (F.col("first") + F.col("_at")).alias("first"), F.col("_n").alias("size")))
     out = materialise(reduce(DataFrame.union, spans), "spans")
     forget(*held)
