@@ -43,7 +43,7 @@ from .kernels import U64
 
 LENGTH, GRAM = 400, 100
 WIDES = (40, 8, 1)
-CORE_PIECES, BLOCK, TEXT_BYTES = 1024, 1 << 20, 1 << 13
+CORE_PIECES, BLOCK, TEXT_BYTES = 4096, 1 << 20, 1 << 13
 SEGMENT = 1 << 21
 _B2, _I2 = 0xD1342543DE82EF95, pow(0xD1342543DE82EF95, -1, 1 << 64)
 
