@@ -16,9 +16,13 @@ from ..plans.planner import plan_cascade
 from ..plans.predicates import Pred
 from ..schemas import struct as struct_of
 from ..session import scratch
+from ..sources import buffers, folded
 
 
 def lines_stream(spark: SparkSession, path: str, files_per_batch: int = 1) -> DataFrame:
+    if folded.is_folded(path):
+        files = spark.readStream.format("binaryFile").schema("path string, modificationTime timestamp, length long, content binary").option("maxFilesPerTrigger", files_per_batch).load(path)
+        return files.select("path").mapInArrow(buffers.folded_lines, "raw string")
     return spark.readStream.option("maxFilesPerTrigger", files_per_batch).option("lineSep", "\n").text(path).withColumnRenamed("value", "raw")
 
 
