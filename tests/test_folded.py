@@ -98,3 +98,21 @@ def test_small_on_disk(spark):
     path = encode.raw(spark, SMALL, "feed")
     files = file_sizes(spark, path)
     assert sum(os.path.getsize(local_path(f)) for f, _ in files) * 10 < sum(n for _, n in files)
+
+
+def test_only_stored_columns_are_shuffled(spark):
+    """Stamps and flags are made behind the shuffle, of the stored columns that they come from."""
+    _, rows = encode._events_with_refs(spark, SMALL, "json")
+    want, seen = {"event_id", "ts", "user_id", "event_type", "value", "k", "doc_id", "part", "start", "size", "source", "lang"}, []
+
+    def walk(node):
+        below = node.children()
+        if node.nodeName() in ("RepartitionByExpression", "Join"):
+            for i in range(below.size()):
+                out = below.apply(i).output()
+                seen.append({out.apply(k).name() for k in range(out.size())})
+        for i in range(below.size()):
+            walk(below.apply(i))
+
+    walk(rows._jdf.queryExecution().optimizedPlan())
+    assert len(seen) == 3 and all(x <= want for x in seen)
