@@ -10,7 +10,7 @@ from rawsieve.streaming import scan
 from tests.conftest import SMALL
 
 ON_FEED = [
-    "w_mb3", "st_batch", "w_mb3_rare", "w_mb4", "w_res", "x_files", "x_global", "x_partition", "x_recalibrate", "x_trace", "w_mb1",
+    "w_mb3", "st_batch", "w_mb3_rare", "w_mb4", "w_res", "x_files", "x_global", "x_partition", "x_recalibrate", "x_trace", "w_mb1", "w_mb2",
 ]
 
 
